@@ -8,7 +8,9 @@ from pyspark.sql import DataFrame, SparkSession
 
 from subsetsum.llm.bpe import encode_documents
 from subsetsum.llm.common import read_table
+from subsetsum.llm.langid import identify
 from subsetsum.llm.packing import pack_documents
+from subsetsum.llm.pii import find_personal_data
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -21,8 +23,16 @@ def op5_trie_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(read_table(spark, sf_dir, "documents"))
 
 
+def op4_offset_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return find_personal_data(read_table(spark, sf_dir, "documents"))
+
+
+def op10_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return identify(read_table(spark, sf_dir, "documents"))
+
+
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op2_best_fit_packing, op5_trie_bpe)}
+    return {f.__name__: f for f in (op2_best_fit_packing, op4_offset_pii, op5_trie_bpe, op10_string_kernel_language)}
 
 
 def oracle_sql() -> dict[str, str]:
