@@ -70,3 +70,12 @@ def unit_hash(*cols: Column | str, seed: int = 0) -> Column:
     """Uniform number in [0, 1) that depends on the given columns only."""
     h = F.xxhash64(*[F.col(c) if isinstance(c, str) else c for c in cols], F.lit(seed))
     return F.pmod(h, F.lit(1 << 40)) / F.lit(float(1 << 40))
+
+
+def discard(df: DataFrame) -> None:
+    """Delete the scratch table behind ``df``, once nothing reads it any more."""
+    path = df.inputFiles()[0].rsplit("/", 1)[0] if df.inputFiles() else None
+    if path and "/subsetsum-" in path:
+        spark = df.sparkSession
+        target = spark._jvm.org.apache.hadoop.fs.Path(path)
+        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)

@@ -11,6 +11,7 @@ from subsetsum.llm.common import read_table
 from subsetsum.llm.langid import identify
 from subsetsum.llm.packing import pack_documents
 from subsetsum.llm.pii import find_personal_data
+from subsetsum.llm.pq import near_duplicates
 
 Query = Callable[[SparkSession, str], DataFrame]
 
@@ -27,12 +28,16 @@ def op4_offset_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_personal_data(read_table(spark, sf_dir, "documents"))
 
 
+def op7_pq_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return near_duplicates(read_table(spark, sf_dir, "embeddings"))
+
+
 def op10_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(read_table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op2_best_fit_packing, op4_offset_pii, op5_trie_bpe, op10_string_kernel_language)}
+    return {f.__name__: f for f in (op2_best_fit_packing, op4_offset_pii, op5_trie_bpe, op7_pq_near_duplicates, op10_string_kernel_language)}
 
 
 def oracle_sql() -> dict[str, str]:
