@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from subsetsum.llm.bpe import encode_documents
 from subsetsum.llm.common import read_table
+from subsetsum.llm.jaccard import join_sets
 from subsetsum.llm.langid import identify
 from subsetsum.llm.packing import pack_documents
 from subsetsum.llm.pii import find_personal_data
@@ -24,6 +25,10 @@ def op5_trie_bpe(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(read_table(spark, sf_dir, "documents"))
 
 
+def op3_ngram_jaccard_join(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return join_sets(read_table(spark, sf_dir, "documents"))
+
+
 def op4_offset_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_personal_data(read_table(spark, sf_dir, "documents"))
 
@@ -37,7 +42,7 @@ def op10_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op2_best_fit_packing, op4_offset_pii, op5_trie_bpe, op7_pq_near_duplicates, op10_string_kernel_language)}
+    return {f.__name__: f for f in (op2_best_fit_packing, op3_ngram_jaccard_join, op4_offset_pii, op5_trie_bpe, op7_pq_near_duplicates, op10_string_kernel_language)}
 
 
 def oracle_sql() -> dict[str, str]:
