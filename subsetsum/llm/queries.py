@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 
 from subsetsum.llm.bpe import encode_documents
 from subsetsum.llm.common import read_table
+from subsetsum.llm.editjoin import line_report
 from subsetsum.llm.jaccard import join_sets
 from subsetsum.llm.langid import identify
 from subsetsum.llm.packing import pack_documents
@@ -37,12 +38,16 @@ def op7_pq_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read_table(spark, sf_dir, "embeddings"))
 
 
+def op9_segment_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return line_report(read_table(spark, sf_dir, "documents"))
+
+
 def op10_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
     return identify(read_table(spark, sf_dir, "documents"))
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op2_best_fit_packing, op3_ngram_jaccard_join, op4_offset_pii, op5_trie_bpe, op7_pq_near_duplicates, op10_string_kernel_language)}
+    return {f.__name__: f for f in (op2_best_fit_packing, op3_ngram_jaccard_join, op4_offset_pii, op5_trie_bpe, op7_pq_near_duplicates, op9_segment_line_dedup, op10_string_kernel_language)}
 
 
 def oracle_sql() -> dict[str, str]:
