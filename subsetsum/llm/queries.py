@@ -8,6 +8,7 @@ from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
 
 from subsetsum.llm.bpe import encode_documents
+from subsetsum.llm.chat import format_chats
 from subsetsum.llm.common import read_table
 from subsetsum.llm.editjoin import line_report
 from subsetsum.llm.jaccard import join_sets
@@ -42,6 +43,10 @@ def op4_offset_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
     return find_personal_data(read_table(spark, sf_dir, "documents"))
 
 
+def op6_chat_format(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return format_chats(read_table(spark, sf_dir, "conversations")).select("conv_id", "turn", "role_pred", F.sha2("rendered", 256).alias("rendered_sha256"))
+
+
 def op7_pq_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return near_duplicates(read_table(spark, sf_dir, "embeddings"))
 
@@ -62,7 +67,7 @@ def op10_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def queries() -> dict[str, Query]:
-    return {f.__name__: f for f in (op1_license_scan, op2_best_fit_packing, op3_ngram_jaccard_join, op4_offset_pii, op5_trie_bpe, op7_pq_near_duplicates, op8_multi_index_top_k, op9_segment_line_dedup, op10_string_kernel_language)}
+    return {f.__name__: f for f in (op1_license_scan, op2_best_fit_packing, op3_ngram_jaccard_join, op4_offset_pii, op5_trie_bpe, op6_chat_format, op7_pq_near_duplicates, op8_multi_index_top_k, op9_segment_line_dedup, op10_string_kernel_language)}
 
 
 #: Ten nearest by Hamming distance of sign codes, then id.
