@@ -47,7 +47,7 @@ class TrieEncoder:
     Words met before are kept in tables of about ``cache_words`` entries: memory is bounded and results don't depend on it.
     """
 
-    def __init__(self, path: str, cache_words: int = 250_000):
+    def __init__(self, path: str, cache_words: int = 400_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
@@ -66,27 +66,16 @@ class TrieEncoder:
                 made.add(k)
                 self.left_edge[k] = [*self.left_edge[i][:-1], (i, rank), (k, NEVER)]
                 self.right_edge[k] = [*self.right_edge[j][:-1], (j, rank), (k, NEVER)]
-        #: Forward trie of the tokens that the merges do make: child by symbol, a token's id under 0, a word-ending one under symbol + mark.
-        self.root: dict = {}
-        for i in made:
-            name = self.names[i]
-            base = name.removesuffix(END) or name
-            node = self.root
-            for c in base[:-1]:
-                node = node.setdefault(c, {})
-            if base == name:
-                node.setdefault(base[-1], {})[0] = i
-            else:
-                node[base[-1] + END] = i
+        self.sizes = {i: len(t.removesuffix(END) or t) for i, t in self.names.items()}
+        self.build_matcher(made)
         self.special = {t["content"]: t["id"] for t in spec["added_tokens"]}
         self.names.update({i: t for t, i in self.special.items()})
         self.special_split = regex.compile("(" + "|".join(map(regex.escape, sorted(self.special, key=len, reverse=True))) + ")")
         split = next(p["pattern"]["Regex"] for p in spec["pre_tokenizer"]["pretokenizers"] if p["type"] == "Split")
         self.words = regex.compile(split)
         self.spaces = regex.compile(r"\s+")
-        self.table = byte_symbols()
-        self.sizes = {i: len(t.removesuffix(END) or t) for i, t in self.names.items()}
-        self.pairs: dict[tuple[int, int], bool] = {}
+        self.table = {b: c for b, c in enumerate(byte_symbols())}
+        self.pairs: dict[int, bool] = {}
         self.cache_words = cache_words
         self.path = path
         self.library = None
@@ -95,11 +84,53 @@ class TrieEncoder:
         self.older: dict[str, bytes] = {}
         self.known: dict[str, bytes] = {}
 
+    # -- words -------------------------------------------------------------------------------------------------
+    def build_matcher(self, made: set[int]) -> None:
+        """Aho-Corasick automaton of the tokens that the merges do make: for a path, the tokens that end it, longest first.
+
+        A word's last symbol carries the end mark and is a symbol of its own.
+        """
+        goto: list[dict[str, int]] = [{}]
+        outs: list[tuple[tuple[int, int], ...]] = [()]
+        for i in sorted(made):
+            name = self.names[i]
+            base = name.removesuffix(END) or name
+            at = 0
+            for c in (base if base == name else [*base[:-1], base[-1] + END]):
+                if c not in goto[at]:
+                    goto[at][c] = len(goto)
+                    goto.append({})
+                    outs.append(())
+                at = goto[at][c]
+            outs[at] = ((len(base), i),)
+        fail = [0] * len(goto)
+        queue = list(goto[0].values())
+        for at in queue:
+            for c, child in goto[at].items():
+                queue.append(child)
+                back = fail[at]
+                while back and c not in goto[back]:
+                    back = fail[back]
+                fail[child] = goto[back].get(c, 0)
+                outs[child] += outs[fail[child]]
+        self.goto, self.outs, self.fail = goto, outs, fail
+
+    def step(self, at: int, c: str) -> int:
+        """Transition by way of the failure links, kept for the next time."""
+        back = at
+        while back and c not in self.goto[back]:
+            back = self.fail[back]
+        to = self.goto[back].get(c)
+        if to is None:
+            raise ValueError(f"no token holds {c!r}")
+        self.goto[at][c] = to
+        return to
+
     # -- words -------------------------------------------------------------------------------------------------
     def symbols(self, word: str) -> str:
         if word.isascii() and word.isprintable():
             return word
-        return "".join(map(self.table.__getitem__, word.encode("utf-8", "surrogatepass")))
+        return word.encode("utf-8", "surrogatepass").decode("latin-1").translate(self.table)
 
     def apart(self, left: int, right: int, below: int = NEVER) -> bool:
         """Whether no merge of rank under ``below`` crosses the border of ``left`` and ``right``.
@@ -121,61 +152,56 @@ class TrieEncoder:
             else:
                 j += 1
 
-    def fits(self, left: int, right: int) -> bool:
-        key = (left, right)
-        got = self.pairs.get(key)
-        if got is None:
-            if len(self.pairs) > 400_000:
-                self.pairs.clear()
-            got = self.pairs[key] = self.apart(left, right)
-        return got
-
     def encode_words(self, words: Iterable[str]) -> dict[str, bytes]:
-        """Tokens of each distinct word (given in byte symbols).
+        """Ids of each distinct word (given in byte symbols).
 
         Sorted words are the depth-first order of their trie: what the stack holds up to the prefix shared with the
-        word before stays, the rest is one new branch. A node holds the tokens still open at it, as (start, place in
-        the token trie), and the last token of its prefix.
+        word before stays, the rest is one new branch. A trie node holds its place in the token automaton and the
+        last token of its prefix.
         """
         out: dict[str, bytes] = {}
-        root, fits, size, pack = self.root, self.fits, self.sizes, struct.Struct("<I").pack
-        opened: list[list[tuple[int, dict]]] = [[]]
-        last = [-1]
+        goto, outs, size, step, apart = self.goto, self.outs, self.sizes, self.step, self.apart
+        if len(self.pairs) > 1_000_000:
+            self.pairs.clear()
+        pairs = self.pairs
+        one = struct.Struct("<I").pack
+        places, last = [0], [-1]
         before = ""
         for w in sorted(words):
             n, k = len(w) - 1, 0
             most = min(n, len(last) - 1)
             while k < most and w[k] == before[k]:
                 k += 1
-            del opened[k + 1 :], last[k + 1 :]
-            for i in range(k, n):
-                c = w[i]
-                now, token = [], -1
-                for start, node in (*opened[i], (i, root)):
-                    node = node.get(c)
-                    if node is not None:
-                        now.append((start, node))
-                        if token < 0:
-                            t = node.get(0)
-                            if t is not None and (start == 0 or fits(last[start], t)):
-                                token = t
-                opened.append(now)
-                last.append(token)
+            del places[k + 1 :], last[k + 1 :]
+            at = places[k]
+            for i in range(k, n + 1):
+                c = w[i] if i < n else w[i] + END
+                to = goto[at].get(c)
+                at = step(at, c) if to is None else to
+                for length, token in outs[at]:
+                    start = i + 1 - length
+                    if not start:
+                        break
+                    key = last[start] << 32 | token
+                    fits = pairs.get(key)
+                    if fits is None:
+                        fits = pairs[key] = apart(last[start], token)
+                    if fits:
+                        break
+                if i < n:
+                    places.append(at)
+                    last.append(token)
             before = w
-            c = w[n] + END
-            for start, node in (*opened[n], (n, root)):
-                t = node.get(c)
-                if t is not None and (start == 0 or fits(last[start], t)):
-                    break
-            else:
-                raise ValueError(f"no token ends {w!r}")
-            tokens = [t]
+            if not start:
+                out[w] = one(token)
+                continue
+            tokens = [token]
             while start:
-                t = last[start]
-                tokens.append(t)
-                start -= size[t]
+                token = last[start]
+                tokens.append(token)
+                start -= size[token]
             tokens.reverse()
-            out[w] = pack(*tokens) if len(tokens) < 2 else struct.pack(f"<{len(tokens)}I", *tokens)
+            out[w] = struct.pack(f"<{len(tokens)}I", *tokens)
         return out
 
     # -- chunks of text between white space --------------------------------------------------------------------
@@ -203,7 +229,7 @@ class TrieEncoder:
 
     def split_words(self, text: str) -> list[str]:
         """The file's word pattern."""
-        if text.isalpha() and text.isascii():
+        if text.isalpha() and not any(unicodedata.category(c) == "Cn" for c in text):
             return [text]
         if not text.isascii() and any(unicodedata.category(c) == "Cn" for c in text):
             masked = "".join("!" if unicodedata.category(c) == "Cn" and self.is_symbol(c) else c for c in text)
@@ -224,6 +250,16 @@ class TrieEncoder:
             if got is not None:
                 ids[c] = got
                 continue
+            low = c.lower()
+            if low.isascii():
+                if low.isalpha():
+                    split[c] = [low]
+                    words.add(low)
+                    continue
+                if low.isprintable() and "<|" not in low:
+                    split[c] = parts = self.words.findall(low)
+                    words.update(parts)
+                    continue
             parts: list[str | int] = []
             for piece in self.special_split.split(c) if "<|" in c else (c,):
                 if piece in self.special:
@@ -234,7 +270,10 @@ class TrieEncoder:
             words.update(p for p in parts if p.__class__ is str)
         known.update(self.encode_words(words.difference(known)))
         for c, parts in split.items():
-            ids[c] = b"".join([known[p] if p.__class__ is str else p.to_bytes(4, "little") for p in parts])
+            if len(parts) == 1 and parts[0].__class__ is str:
+                ids[c] = known[parts[0]]
+            else:
+                ids[c] = b"".join([known[p] if p.__class__ is str else p.to_bytes(4, "little") for p in parts])
 
     def chunks(self, text: str) -> list[str]:
         if any(c in text for c in NOT_SPACE):
