@@ -6,6 +6,9 @@ few of each (their prefix), and two shingles if the prefix is one longer. Small
 longer prefix, large sets each shingle of the prefix, whose inverted lists are scanned; the size at which one becomes
 cheaper than the other is found from the sizes of all sets and the mean length of the lists. Sets between 3/4 of that
 size and that size publish both ways, so no pair across it is missed.
+
+What is shuffled for every set is its first shingles by hash, once, to find which keys are shared and which shingles are heavy; all
+else concerns shared keys only. A set with too few rare shingles among its first ones gets its prefix from the text.
 """
 
 from __future__ import annotations
@@ -18,12 +21,12 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import map_batches, materialize
-from subsetsum.llm.linking import linked_components, shared_lists
+from subsetsum.llm.common import discard, map_batches, materialize
+from subsetsum.llm.linking import array_rows, bloom_filter, key_counts, linked_components, list_rows, may_hold
 
 WORDS = 5
 PERCENT = 75
-BITS = 1024
+MIN_BITS = 256
 #: Sizes that are weighed as border between small and large sets.
 BORDERS = (0, 4, 8, 12, 16, 24, 32, 48, 64)
 _CACHE: dict[bytes, int] = {}
@@ -62,10 +65,23 @@ def prefix_length(size: int, percent: int = PERCENT) -> int:
     return size - needed(size, percent) + 1
 
 
-def parity_bits(tokens: np.ndarray) -> bytes:
-    """Parity of the number of elements at each of BITS places: two sets differ in at least as many elements as bitmaps in bits."""
-    n = np.bincount((tokens.view(np.uint64) >> np.uint64(40)).astype(np.int64) & (BITS - 1), minlength=BITS)
-    return np.packbits((n & 1).astype(np.uint8)).tobytes()
+def parity_bits(tokens: np.ndarray) -> np.ndarray:
+    """Bitmap, as longs, of the parity of the number of elements at each place; two sets differ in at least as many elements as bitmaps in bits.
+
+    It has a place for each element or more, as a power of two; a longer one folds onto a shorter one.
+    """
+    bits = max(MIN_BITS, 1 << max(0, len(tokens) - 1).bit_length())
+    n = np.bincount((tokens.view(np.uint64) >> np.uint64(20)).astype(np.int64) & (bits - 1), minlength=bits)
+    return np.packbits((n & 1).astype(np.uint8), bitorder="little").view(np.int64)
+
+
+def bits_apart(a: str, b: str) -> Column:
+    """Bits in which two bitmaps differ, the longer one folded; for lengths that differ twofold at most."""
+    k = F.least(F.size(a), F.size(b))
+    other = lambda c, i: F.when(F.size(c) > k, F.get(c, i + k)).otherwise(F.lit(0).cast("long"))
+    return F.aggregate(
+        F.sequence(F.lit(0), k - 1), F.lit(0), lambda n, i: n + F.bit_count(F.get(a, i).bitwiseXOR(F.get(b, i)).bitwiseXOR(other(a, i)).bitwiseXOR(other(b, i)))
+    )
 
 
 def links(a: np.ndarray, b: np.ndarray, percent: int = PERCENT) -> bool:
@@ -89,7 +105,7 @@ def describe_sets(docs: DataFrame, words: int, percent: int) -> DataFrame:
             p = prefix_length(len(s), percent) if len(s) else 0
             sizes.append(len(s))
             keys.append(xxhash.xxh128_digest(s.tobytes()) if len(s) else None)
-            bits.append(np.frombuffer(parity_bits(s), np.int64))
+            bits.append(parity_bits(s))
             zones.append(s[: p + max(8, p // 3)])
         names = ["doc_id", "n", "set_key", "bits", "zone"]
         return pa.RecordBatch.from_arrays([batch.column("doc_id"), pa.array(sizes, pa.int64()), pa.array(keys, pa.binary()), _lists(bits), _lists(zones)], names)
@@ -108,28 +124,39 @@ def whole_sets(docs: DataFrame, ids: DataFrame, words: int) -> DataFrame:
     return map_batches(chosen, kernel, "id long, tokens binary")
 
 
-def reordered(zone: np.ndarray, size: int, heavy: np.ndarray, percent: int, whole: bool) -> np.ndarray | None:
-    """First prefix_length + 1 shingles in the global order, from the first ones by hash; None if those don't reach that far."""
-    want = min(size, prefix_length(size, percent) + 1)
-    at = np.searchsorted(heavy, zone)
-    is_heavy = heavy[np.minimum(at, len(heavy) - 1)] == zone if len(heavy) else np.zeros(len(zone), bool)
-    light = zone[~is_heavy]
-    if len(light) >= want:
-        return light[:want]
-    return np.concatenate([light, zone[is_heavy]])[:want] if whole else None
+def single_keys(tokens: np.ndarray) -> np.ndarray:
+    """Keys of single shingles are even, those of 2-subsets odd."""
+    return tokens & ~1
+
+
+def subset_keys(tokens: np.ndarray) -> np.ndarray:
+    i, j = np.triu_indices(len(tokens), 1)
+    x = tokens.view(np.uint64)
+    low, high = np.minimum(x[i], x[j]), np.maximum(x[i], x[j])
+    return _mixed(_mixed(low * _A) + high).view(np.int64) | 1
+
+
+def publishes_singles(size: int, border: int, percent: int = PERCENT) -> bool:
+    return size > border or 100 * size >= percent * border or size < 2
+
 
+def small_keys(zone: np.ndarray, size: int, border: int, percent: int = PERCENT) -> np.ndarray:
+    """2-subsets of a small set's prefix by hash, one longer than for single shingles; nothing for a large set."""
+    if not 1 < size <= border:
+        return zone[:0]
+    return subset_keys(zone[: prefix_length(size, percent) + 1])
 
-def publish(prefix: np.ndarray, size: int, border: int, percent: int) -> np.ndarray:
-    """Keys of a set: 2-subsets of its longer prefix if it is small, single shingles if it is large, both near the border."""
-    keys = []
-    if size <= border and len(prefix) > 1:
-        i, j = np.triu_indices(len(prefix), 1)
-        x = prefix.view(np.uint64)
-        low, high = np.minimum(x[i], x[j]), np.maximum(x[i], x[j])
-        keys.append(_mixed(_mixed(low * _A) + high).view(np.int64))
-    if 100 * size >= percent * border or size < 2:
-        keys.append(prefix[: prefix_length(size, percent)])
-    return np.concatenate([*keys, np.zeros(0, np.int64)])
+
+def large_prefix(tokens: np.ndarray, size: int, heavy: np.ndarray, percent: int = PERCENT) -> np.ndarray | None:
+    """Keys of the prefix in the global order, rare before heavy, from the first ``tokens`` by hash; None if it needs more of the set."""
+    want = prefix_length(size, percent)
+    keys = single_keys(tokens)
+    at = np.searchsorted(heavy, keys)
+    is_heavy = heavy[np.minimum(at, len(heavy) - 1)] == keys if len(heavy) else np.zeros(len(keys), bool)
+    light = keys[~is_heavy]
+    if len(light) >= want:
+        return light[:want]
+    return np.concatenate([light, keys[is_heavy]])[:want] if len(tokens) == size else None
 
 
 def best_border(sets: DataFrame, mean_list: float, percent: int) -> int:
@@ -137,8 +164,8 @@ def best_border(sets: DataFrame, mean_list: float, percent: int) -> int:
     prefix = F.col("n") - F.ceil(F.col("n") * percent / 100) + 1
     costs = []
     for x in BORDERS:
-        subsets = F.when(F.col("n") <= x, prefix * (prefix + 1) / 2 * 2).otherwise(0)
-        singles = F.when(F.col("n") * 100 >= percent * x, prefix * (1 + mean_list)).otherwise(0)
+        subsets = F.when(F.col("n") <= x, prefix * (prefix + 1)).otherwise(0)
+        singles = F.when(F.col("n") * 100 >= percent * x, prefix * 2 * (1 + mean_list)).otherwise(0)
         costs.append(F.sum(subsets + singles).alias(str(x)))
     row = sets.agg(*costs).first()
     return min(BORDERS, key=lambda x: (row[str(x)] or 0, x))
@@ -157,44 +184,61 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
     """
     spark = docs.sparkSession
     described = materialize(describe_sets(docs, words, percent), "sets")
-    classes = described.where("n > 0 and doc_id is not null").groupBy("set_key").agg(F.min("doc_id").alias("id"))
-    reps = materialize(
-        described.where("n > 0").join(classes.hint("merge"), "set_key").where("doc_id = id").select("id", "n", "bits", "zone").dropDuplicates(["id", "n"]), "reps"
-    )
-    counts = materialize(reps.select(F.explode("zone").alias("key")).groupBy("key").agg(F.count("*").alias("n")).where("n > 1"), "counts")
-    total = reps.agg(F.sum(F.size("zone"))).first()[0] or 0
+    members = materialize(described.select("doc_id", "n", "set_key"), "members")
+    classes = materialize(members.where("n > 0 and doc_id is not null").groupBy("set_key").agg(F.min("doc_id").alias("id")), "classes")
+    # Equal sets are one set from here on.
+    reps = materialize(described.where("n > 0").join(classes.hint("merge"), (described["set_key"] == classes["set_key"]) & (described["doc_id"] == classes["id"])).select("id", "n", "bits", "zone").dropDuplicates(["id"]), "reps")
+    discard(described)
+    size = reps.agg(F.sum(F.size("zone")).alias("rows"), F.sum(F.aggregate("zone", F.lit(0), lambda n, t: n + (t.bitwiseAND(63 << 20) == 0).cast("int"))).alias("probed")).first()
+    total = size["rows"] or 0
+    probe = reps.select(F.explode(F.filter("zone", lambda t: t.bitwiseAND(63 << 20) == 0)).alias("key")).groupBy("key").agg(F.count("*").alias("n"))
+    # Mean number of other sets on a list, from every 64th shingle by hash over all sets.
+    mean_list = (probe.agg(F.sum((F.col("n") * (F.col("n") - 1)).cast("double"))).first()[0] or 0.0) / max(size["probed"] or 0, 1)
     least = max(heavy_from, math.ceil(total / max_heavy))
-    mean_list = (counts.agg(F.sum(F.col("n") * (F.col("n") - 1)).cast("double")).first()[0] or 0.0) / max(total, 1)
     border = best_border(reps, min(mean_list, float(least)), percent)
-    heavy_rows = counts.where(F.col("n") >= least).select("key").toPandas()["key"].to_numpy(np.int64)  # at most max_heavy
-    heavy = spark.sparkContext.broadcast(np.sort(heavy_rows))
 
-    def reorder(batch: pa.RecordBatch) -> pa.RecordBatch:
+    def first_keys(batch: pa.RecordBatch) -> pa.RecordBatch:
         keys = []
-        for size, zone in zip(batch.column("n").to_pylist(), batch.column("zone")):
+        for n, zone in zip(batch.column("n").to_pylist(), batch.column("zone")):
             z = zone.values.to_numpy(zero_copy_only=False)
-            p = reordered(z, size, heavy.value, percent, len(z) == size)
-            keys.append(np.zeros(0, np.int64) if p is None else publish(p, size, border, percent))
+            keys.append(np.concatenate([small_keys(z, n, border, percent), single_keys(z) if publishes_singles(n, border, percent) else z[:0]]))
         return pa.RecordBatch.from_arrays([batch.column("id"), _lists(keys)], ["id", "keys"])
 
-    published = materialize(map_batches(reps.select("id", "n", "zone"), reorder, "id long, keys array<long>"), "published")
-    short = published.where("size(keys) = 0").select("id")
+    keys = key_counts(map_batches(reps.select("id", "n", "zone"), first_keys, "id long, keys array<long>"))
+    single = F.col("key").bitwiseAND(1) == 0
+    heavy_rows = keys.where(single & (F.col("n") >= least)).select("key").toPandas()["key"].to_numpy(np.int64)  # max_heavy at most
+    heavy = spark.sparkContext.broadcast(np.sort(heavy_rows))
+    pairs = keys.where("n = 2").select(F.col("head").alias("a"), F.col("last").alias("b"))
+
+    def needs_text(batch: pa.RecordBatch) -> pa.RecordBatch:
+        late = [publishes_singles(n, border, percent) and large_prefix(z.values.to_numpy(zero_copy_only=False), n, heavy.value, percent) is None for n, z in zip(batch.column("n").to_pylist(), batch.column("zone"))]
+        return batch.select(["id"]).filter(pa.array(late, pa.bool_()))
+
+    late_ids = materialize(map_batches(reps.select("id", "n", "zone"), needs_text, "id long"), "late")
 
     def from_text(batch: pa.RecordBatch) -> pa.RecordBatch:
-        keys = []
-        for raw in batch.column("tokens").to_pylist():
-            s = np.frombuffer(raw, np.int64)
-            keys.append(publish(reordered(s, len(s), heavy.value, percent, True), len(s), border, percent) if len(s) else s)
-        return pa.RecordBatch.from_arrays([batch.column("id"), _lists(keys)], ["id", "keys"])
+        sets = [np.frombuffer(raw, np.int64) for raw in batch.column("tokens").to_pylist()]
+        return array_rows(batch.column("id").to_pylist(), [large_prefix(s, len(s), heavy.value, percent) if len(s) else s for s in sets])
+
+    late = materialize(map_batches(whole_sets(docs, late_ids, words), from_text, "id long, key long"), "late")
+    listed = keys.where((F.col("n") > 2) & (~single | (F.col("n") < least))).select("key").unionByName(late.select("key").distinct())
+    bloom = spark.sparkContext.broadcast(bloom_filter(listed))
+
+    def shared_rows(batch: pa.RecordBatch) -> pa.RecordBatch:
+        parts = []
+        for n, zone in zip(batch.column("n").to_pylist(), batch.column("zone")):
+            z = zone.values.to_numpy(zero_copy_only=False)
+            prefix = large_prefix(z, n, heavy.value, percent) if publishes_singles(n, border, percent) else None
+            own = np.concatenate([small_keys(z, n, border, percent), z[:0] if prefix is None else prefix])
+            parts.append(own[may_hold(bloom.value, own)])
+        return array_rows(batch.column("id").to_pylist(), parts)
 
-    late = map_batches(whole_sets(docs, short, words), from_text, "id long, keys array<long>")
-    index = published.where("size(keys) > 0").unionByName(late).select("id", F.explode("keys").alias("key"))
-    index = materialize(index, "index")
-    pairs, lists = shared_lists(index)
+    index = map_batches(reps.select("id", "n", "zone"), shared_rows, "id long, key long").unionByName(late)
+    lists = list_rows(materialize(index, "rows"))
 
     def fits(a: str, b: str) -> Column:
         n, m = F.col(f"{a}_n"), F.col(f"{b}_n")
-        apart = sum((F.bit_count(F.col(f"{a}_bits")[k].bitwiseXOR(F.col(f"{b}_bits")[k])) for k in range(BITS // 64)), F.lit(0))
+        apart = bits_apart(f"{a}_bits", f"{b}_bits")
         # 100 * both >= percent * union, with both = (n + m - difference) / 2
         return (100 * F.least(n, m) >= percent * F.greatest(n, m)) & (apart * (100 + percent) <= (100 - percent) * (n + m))
 
@@ -210,8 +254,8 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
 
         return map_batches(found.join(left, "a").join(right, "b"), kernel, "a long, b long")
 
-    comps = linked_components(pairs, lists, reps.select("id", "n", "bits").dropDuplicates(["id"]), fits, verify)
-    member = described.select("doc_id", "n", "set_key").join(classes.hint("merge"), "set_key", "left").join(comps, "id", "left")
+    comps = linked_components(pairs, lists, reps.select("id", "n", "bits"), fits, verify)
+    member = members.join(classes.hint("merge"), "set_key", "left").join(comps, "id", "left")
     return member.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "id", "doc_id")).alias("component_id"))
 
 

@@ -10,28 +10,75 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import discard, materialize
+from subsetsum.llm.common import discard, map_batches, materialize
 from subsetsum.llm.components import connected_components
 
 Verify = Callable[[DataFrame], DataFrame]
 
 
-def shared_lists(index: DataFrame, only_published: bool = False) -> tuple[DataFrame, DataFrame]:
-    """Keys of ``index(key, id[, own])`` that two ids or more share: direct pairs (a, b) of the keys with two rows, and lists (key, id, head) of the others.
+def key_counts(table: DataFrame, own: int | None = None) -> DataFrame:
+    """Keys that two ids or more of ``table(id, keys)`` share, as (key, n, head, last): rows, smallest and largest id.
 
-    With ``only_published``, a key counts only if one of its rows has ``own`` set.
+    With ``own``, only keys that are among the first so many of some row's array.
     """
-    more = [F.max("own").alias("own")] if only_published else []
-    keys = index.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("head"), F.max("id").alias("last"), *more).where("head < last")
-    if only_published:
-        keys = keys.where("own")
-    keys = materialize(keys.select("key", "n", "head", "last"), "keys")
-    pairs = keys.where("n = 2").select(F.col("head").alias("a"), F.col("last").alias("b"))
-    many = keys.where("n > 2").select("key", "head")
-    return pairs, index.select("key", "id").join(many.hint("merge"), "key").select("key", "id", "head")
+    if own is None:
+        keys = table.select("id", F.explode("keys").alias("key")).groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("head"), F.max("id").alias("last"))
+        return materialize(keys.where("head < last"), "keys")
+    rows = table.select("id", F.posexplode("keys").alias("k", "key"))
+    keys = rows.groupBy("key").agg(F.count("*").alias("n"), F.min("id").alias("head"), F.max("id").alias("last"), F.min("k").alias("k"))
+    return materialize(keys.where((F.col("head") < F.col("last")) & (F.col("k") < own)).drop("k"), "keys")
+
+
+def bloom_filter(keys: DataFrame, max_bits: int = 1 << 28) -> np.ndarray:
+    """Bit set with two bits for each of ``keys(key)``; at most max_bits / 8 bytes whatever the number of keys, more of them only let more pass."""
+    n = keys.count()
+    bits = min(max_bits, 1 << max(16, (12 * n).bit_length()))
+    places = keys.select(F.explode(F.array(F.col("key").bitwiseAND(bits - 1), F.shiftrightunsigned("key", 32).bitwiseAND(bits - 1))).alias("bit"))
+    words = places.groupBy(F.shiftright("bit", 5).alias("word")).agg(F.expr("bit_or(shiftleft(1L, cast(bit & 31 as int)))").alias("mask")).toPandas()
+    out = np.zeros(bits // 32, np.uint32)
+    out[words["word"].to_numpy(np.int64)] = words["mask"].to_numpy(np.int64).astype(np.uint32)
+    return out
+
+
+def may_hold(bloom: np.ndarray, keys: np.ndarray) -> np.ndarray:
+    x = keys.view(np.uint64)
+    mask = np.uint64(32 * len(bloom) - 1)
+
+    def bit(place: np.ndarray) -> np.ndarray:
+        return bloom[(place >> np.uint64(5)).astype(np.int64)] >> (place & np.uint64(31)).astype(np.uint32) & np.uint32(1)
+
+    return (bit(x & mask) & bit((x >> np.uint64(32)) & mask)).astype(bool)
+
+
+def array_rows(ids: list[int], parts: list[np.ndarray]) -> pa.RecordBatch:
+    """Rows (id, key) for arrays of keys."""
+    values = np.concatenate([*parts, np.zeros(0, np.int64)])
+    return pa.RecordBatch.from_arrays([pa.array(np.repeat(np.array(ids, np.int64), list(map(len, parts)))), pa.array(values)], ["id", "key"])
+
+
+def sifted(table: DataFrame, keys: DataFrame) -> DataFrame:
+    """Rows (id, key) of ``table(id, keys)`` for ``keys(key)``: a filter of bounded size first, so that only rows that count are shuffled."""
+    bloom = table.sparkSession.sparkContext.broadcast(bloom_filter(keys))
+
+    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
+        lists = batch.column("keys")
+        values = lists.flatten().to_numpy(zero_copy_only=False)
+        ids = np.repeat(batch.column("id").to_numpy(zero_copy_only=False), np.diff(lists.offsets.to_numpy()))
+        keep = may_hold(bloom.value, values)
+        return pa.RecordBatch.from_arrays([pa.array(ids[keep]), pa.array(values[keep])], ["id", "key"])
+
+    return map_batches(table.select("id", "keys"), kernel, "id long, key long")
+
+
+def list_rows(rows: DataFrame) -> DataFrame:
+    """Lists (key, id, head) of ``rows(id, key)`` for keys of two ids or more."""
+    keys = rows.groupBy("key").agg(F.min("id").alias("head"), F.max("id").alias("last")).where("head < last").select("key", "head")
+    return rows.join(keys.hint("merge"), "key").select("key", "id", "head")
 
 
 def linked_components(pairs: DataFrame, lists: DataFrame, nodes: DataFrame, fits: Callable[[str, str], Column], verify: Verify) -> DataFrame:

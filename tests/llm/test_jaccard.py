@@ -6,7 +6,7 @@ import numpy as np
 import pytest
 
 from subsetsum.llm import jaccard
-from subsetsum.llm.jaccard import drop_near_duplicates, join_sets, links, parity_bits, prefix_length, publish, reordered, shingle_set
+from subsetsum.llm.jaccard import drop_near_duplicates, join_sets, large_prefix, links, parity_bits, prefix_length, publishes_singles, shingle_set, small_keys
 
 
 def plain_set(text):
@@ -80,15 +80,26 @@ def test_published_keys_meet():
         b = np.unique(np.concatenate([a[rng.random(len(a)) > 0.15], rng.integers(0, 60, int(rng.integers(0, 4)))]))
         if not len(b) or not links(a, b):
             continue
-        heavy = np.unique(rng.integers(0, 60, 20))
+        heavy = np.unique(rng.integers(0, 60, 20) & ~1)
         border = int(rng.choice([0, 4, 8, 16, 32]))
-        keys = [set(publish(reordered(s, len(s), heavy, 75, True), len(s), border, 75).tolist()) for s in (a, b)]
+        keys = [set(small_keys(s, len(s), border)) | (set(large_prefix(s, len(s), heavy)) if publishes_singles(len(s), border) else set()) for s in (a, b)]
         assert keys[0] & keys[1]
-        apart = bin(int.from_bytes(parity_bits(a)) ^ int.from_bytes(parity_bits(b))).count("1")
+        x, y = sorted((parity_bits(a), parity_bits(b)), key=len)
+        apart = sum(int(v).bit_count() for v in (x ^ y).view(np.uint64))
         assert apart <= len(np.setxor1d(a, b))
     assert prefix_length(1) == 1 and len(shingle_set("one two")) == 1
 
 
+def test_bitmaps_fold(spark):
+    rng = np.random.default_rng(1)
+    sets = [np.unique(rng.integers(-(2**63), 2**63, n)) for n in (250, 260, 500, 520)]
+    rows = spark.createDataFrame([([*map(int, parity_bits(a))], [*map(int, parity_bits(b))]) for a, b in zip(sets, sets[1:])], "a array<long>, b array<long>")
+    for r, a, b in zip(rows.select(jaccard.bits_apart("a", "b").alias("n")).collect(), sets, sets[1:]):
+        bits = 64 * min(len(parity_bits(a)), len(parity_bits(b)))
+        odd = np.bincount(np.concatenate([a, b]).view(np.uint64) >> np.uint64(20) & np.uint64(bits - 1), minlength=bits) & 1
+        assert r.n == odd.sum() <= len(a) + len(b)
+
+
 def test_edges(spark):
     empty = spark.createDataFrame([], "doc_id long, text string")
     assert join_sets(empty).count() == 0
