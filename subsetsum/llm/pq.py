@@ -72,7 +72,7 @@ def k_means(x: np.ndarray, k: int, rounds: int, rng: np.random.Generator) -> np.
     return c
 
 
-def fit_quantizer(sample: np.ndarray, total: int, cosine: float, parts: int = 8, codes: int = 32, sigmas: float = 4.0, max_lists: int = 4096) -> Quantizer:
+def fit_quantizer(sample: np.ndarray, total: int, cosine: float, parts: int = 8, codes: int = 32, sigmas: float = 1.5, max_lists: int = 4096) -> Quantizer:
     """Fit on unit vectors. ``sigmas``: how many standard deviations of a neighbour's place, seen across a border, are covered."""
     rng = np.random.default_rng(7)
     dims = sample.shape[1]
