@@ -310,13 +310,19 @@ def signed_summary(points: DataFrame, keys: Sequence[str], k: int, *, mode: str
     return rows.select(*keys, signed).mapInArrow(kernel, f"`{RUN}` int, {fields}, `{ADJUSTED}` double")
 
 
+def seconds(points: DataFrame, at: str) -> Column:
+    """A time or number column as a number; times without a zone are those of the session's."""
+    kind = points.schema[at].dataType.simpleString()
+    return (F.col(at).cast("timestamp") if kind == "timestamp_ntz" else F.col(at)).cast("double")
+
+
 def export_expired(points: DataFrame, keys: Sequence[str], k: int, timeout: float, at: str, *, node: str | None = None, weight: str = "weight", seed: object = 0) -> DataFrame:
     """Keys idle for over ``timeout`` (in units of ``at``) leave a node's summary with their adjusted weight.
 
     Returns node, keys, adjusted, last_at and ``resident`` (true for what is still held at the end); together unbiased, with the total kept."""
     from subsetsum.kernels.reservoir import ExpiringReservoir
 
-    rows = points.withColumn(NODE, F.col(node).cast("string") if node else F.lit("stream")).select(NODE, *keys, weight, F.col(at).cast("double").alias("_at"))
+    rows = points.withColumn(NODE, F.col(node).cast("string") if node else F.lit("stream")).select(NODE, *keys, weight, seconds(points, at).alias("_at"))
     rows = rows.repartition(NODE).sortWithinPartitions(NODE, "_at", *keys, weight)
 
     def kernel(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
