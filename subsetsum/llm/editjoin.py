@@ -18,7 +18,7 @@ from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subsetsum.llm.common import SLICE_CHARS, map_batches, materialize
-from subsetsum.llm.linking import linked_components, shared_lists
+from subsetsum.llm.linking import key_counts, linked_components, list_rows, sifted
 
 EDITS = 2
 MIN_CHARS = 24
@@ -74,10 +74,12 @@ def line_keys(lines: list[str], edits: int) -> np.ndarray:
     return out
 
 
-def bag(line: str) -> np.ndarray:
-    """How many characters fall to each of BAGS classes, modulo 128; one edit changes two of them by one at most."""
-    codes = np.frombuffer(line.encode("utf-32-le", "surrogatepass"), np.uint32)
-    return (np.bincount((codes * np.uint32(0x9E3779B1)) >> np.uint32(28), minlength=BAGS) & 127).astype(np.int8)
+def bags(lines: list[str]) -> np.ndarray:
+    """For each line, how many characters fall to each of BAGS classes, modulo 128; one edit changes two of them by one at most."""
+    codes = np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), np.uint32)
+    rows = np.repeat(np.arange(len(lines)) * BAGS, np.fromiter(map(len, lines), np.int64, len(lines)))
+    n = np.bincount(rows + ((codes * np.uint32(0x9E3779B1)) >> np.uint32(28)), minlength=BAGS * len(lines))
+    return (n & 127).astype(np.int8)
 
 
 def within(a: str, b: str, edits: int) -> bool:
@@ -138,7 +140,7 @@ def describe_lines(docs: DataFrame, edits: int, min_chars: int) -> DataFrame:
             pa.array(numbers, pa.int64()),
             pa.array([xxhash.xxh128_digest(x.encode("utf-8", "surrogatepass")) for x in lines], pa.binary()),
             pa.array(list(map(len, lines)), pa.int32()),
-            pa.ListArray.from_arrays(pa.array(np.arange(0, BAGS * len(lines) + 1, BAGS, dtype=np.int32)), pa.array(np.concatenate([*map(bag, lines), np.zeros(0, np.int8)]))),
+            pa.ListArray.from_arrays(pa.array(np.arange(0, BAGS * len(lines) + 1, BAGS, dtype=np.int32)), pa.array(bags(lines))),
             pa.ListArray.from_arrays(pa.array(np.arange(0, width * len(lines) + 1, width, dtype=np.int32)), pa.array(keys.reshape(-1))),
         ]
         return pa.RecordBatch.from_arrays(cols, names)
@@ -175,8 +177,9 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
     place = F.min(F.struct(F.col("doc_id").isNull().alias("no_doc"), "doc_id", "line")).alias("place")
     distinct = lines.groupBy("digest").agg(place, F.first("size").alias("size"), F.first("bags").alias("bags"), F.first("keys").alias("keys"))
     distinct = materialize(distinct.withColumn("id", F.monotonically_increasing_id()), "distinct")
-    index = distinct.select("id", F.posexplode("keys").alias("k", "key")).select("key", "id", (F.col("k") <= edits).alias("own"))
-    pairs, lists = shared_lists(index, only_published=True)
+    keys = key_counts(distinct.select("id", "keys"), own=edits + 1)
+    pairs = keys.where("n = 2").select(F.col("head").alias("a"), F.col("last").alias("b"))
+    lists = list_rows(materialize(sifted(distinct, keys.where("n > 2")).join(keys.where("n > 2").select("key").hint("merge"), "key", "left_semi").select("id", "key"), "rows"))
 
     def fits(a: str, b: str) -> Column:
         apart = sum((F.abs(F.col(f"{a}_bags")[k].cast("int") - F.col(f"{b}_bags")[k].cast("int")) for k in range(BAGS)), F.lit(0))

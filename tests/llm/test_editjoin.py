@@ -3,7 +3,7 @@ import random
 
 import pytest
 
-from subsetsum.llm.editjoin import bag, drop_repeated_lines, line_keys, line_report, probe_plan, within
+from subsetsum.llm.editjoin import bags, drop_repeated_lines, line_keys, line_report, probe_plan, within
 
 
 def distance(a, b):
@@ -53,7 +53,7 @@ def test_near_lines_share_a_published_key(edits):
     for k in range(0, len(lines), 2):
         a, b = keys[k], keys[k + 1]
         assert set(a[:own]) & set(b) or set(b[:own]) & set(a)
-        assert abs(bag(lines[k]).astype(int) - bag(lines[k + 1])).sum() <= 2 * edits
+        assert abs(bags([lines[k]]).astype(int) - bags([lines[k + 1]])).sum() <= 2 * edits
     assert len(set(probe_plan(edits))) == len(probe_plan(edits))
 
 
