@@ -50,7 +50,7 @@ def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: i
     segment = lambda code, s: F.shiftrightunsigned(F.col(code), s * width).bitwiseAND((1 << width) - 1)
     index = entries.select("code", F.posexplode(F.array(*[segment("code", s) for s in range(segments)])).alias("segment", "value"))
     index = materialize(index.repartition("segment", "value"), "segments")
-    asked = materialize(queries.select(F.col("query_id").cast("long").alias("query_id"), F.col("code").alias("asked")).where("query_id is not null and asked is not null").distinct(), "queries")
+    asked = materialize(queries.select(F.col("query_id").cast("long").alias("query_id"), F.col("code").alias("asked"), F.lit(BITS).alias("bound")).where("query_id is not null and asked is not null").distinct(), "queries")
     total = entries.agg(F.sum(F.size("ids"))).first()[0] or 0
     want = min(k, total)
     best, active, parts = None, asked, []
@@ -58,15 +58,18 @@ def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: i
         if want == 0:
             break
         flips = F.explode(F.array(*[F.lit(m).cast("long") for m in masks(width, radius)])) if radius < 3 else None
-        probes = active.select("query_id", "asked", F.posexplode(F.array(*[segment("asked", s) for s in range(segments)])).alias("segment", "own"))
+        probes = active.select("query_id", "asked", "bound", F.posexplode(F.array(*[segment("asked", s) for s in range(segments)])).alias("segment", "own"))
         if flips is not None:
-            probes = probes.select("query_id", "asked", "segment", "own", flips.alias("flip"))
+            probes = probes.select("query_id", "asked", "bound", "segment", "own", flips.alias("flip"))
         else:
             # At most 2^width rows, whatever the data.
             table = spark.range(1 << width).where(F.bit_count("id") == radius).withColumnRenamed("id", "flip")
             probes = probes.join(F.broadcast(table))
-        probes = probes.select("query_id", "asked", "segment", F.col("own").bitwiseXOR(F.col("flip")).alias("value"))
-        seen = probes.join(index, ["segment", "value"]).select("query_id", "asked", "code").distinct()
+        probes = probes.select("query_id", "asked", "bound", "segment", F.col("own").bitwiseXOR(F.col("flip")).alias("value"))
+        # What is farther than the k-th so far is dropped inside the join.
+        distance = F.bit_count(F.col("asked").bitwiseXOR(F.col("code")))
+        met = (probes["segment"] == index["segment"]) & (probes["value"] == index["value"]) & (distance <= F.col("bound"))
+        seen = probes.join(index, met).select("query_id", "asked", "code").distinct()
         hits = seen.join(entries, "code").select("query_id", "asked", F.bit_count(F.col("asked").bitwiseXOR(F.col("code"))).alias("distance"), F.explode("ids").alias("id"))
         if best is not None:
             hits = hits.unionByName(best.join(active.select("query_id"), "query_id", "left_semi")).distinct()
@@ -75,7 +78,9 @@ def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: i
         now = materialize(ranked, "ranked")
         covered = segments * (radius + 1) - 1
         done = now.groupBy("query_id", "asked").agg(F.max("distance").alias("far"), F.count("*").alias("n")).where((F.col("n") >= want) & (F.col("far") <= covered)).select("query_id", "asked")
-        left = materialize(active.join(done, ["query_id", "asked"], "left_anti"), "active")
+        far = now.groupBy("query_id", "asked").agg(F.max("distance").alias("far"), F.count("*").alias("n")).where(F.col("n") >= want).drop("n")
+        open_now = active.drop("bound").join(done, ["query_id", "asked"], "left_anti").join(far, ["query_id", "asked"], "left")
+        left = materialize(open_now.select("query_id", "asked", F.coalesce("far", F.lit(BITS)).alias("bound")), "active")
         parts.append(now.join(done, ["query_id", "asked"], "left_semi"))
         best, active = now.drop("rank"), left
         if active.isEmpty():
