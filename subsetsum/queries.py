@@ -496,8 +496,8 @@ def subset_size_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 @register(
-    f"with {FLOWS}, d as (select o_custkey, sum(weight) w from flows group by 1) select 'urgent' subset, round(sum(w), 0) estimate, count(*) keys_used from d where o_custkey in (select o_custkey from orders where o_orderpriority = '1-URGENT') "
-    "union all select 'promo', round(coalesce(sum(w), 0), 0), count(*) from d where o_custkey in (select o_custkey from flows join part on l_partkey = p_partkey where p_type like '%PROMO%' and p_size = 1)"
+    f"with {FLOWS}, d as (select o_custkey, sum(weight) w from flows group by 1) select 'urgent' subset, round(sum(w)::double, 0) estimate, count(*) keys_used from d where o_custkey in (select o_custkey from orders where o_orderpriority = '1-URGENT') "
+    "union all select 'promo', round(coalesce(sum(w), 0)::double, 0), count(*) from d where o_custkey in (select o_custkey from flows join part on l_partkey = p_partkey where p_type like '%PROMO%' and p_size = 1)"
 )
 def subset_destinations(spark: SparkSession, sf_dir: str) -> DataFrame:
     flows = src.flow_points(spark, sf_dir)
