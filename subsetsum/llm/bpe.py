@@ -10,8 +10,10 @@ stepping back through the nodes.
 
 from __future__ import annotations
 
+import gc
 import hashlib
 import json
+import re
 import struct
 import unicodedata
 from collections.abc import Iterable, Iterator
@@ -20,7 +22,7 @@ import pyarrow as pa
 import regex
 from pyspark.sql import DataFrame
 
-from subsetsum.llm.common import SLICE_CHARS, map_batches, text_slices
+from subsetsum.llm.common import HELD, SLICE_CHARS, map_batches, text_slices
 
 END = "</w>"
 #: White space for str.split() that the vocabulary's splitter takes as symbols.
@@ -28,6 +30,20 @@ NEVER = 1 << 60
 NOT_SPACE = ("\x1c", "\x1d", "\x1e", "\x1f")
 
 
+#: A full stop or comma at the end of a chunk that follows another symbol, and so belongs to a run of them.
+RUN = re.compile(r"[.,](?<=[^\w\s][.,])[ \n]|[.,](?<=_[.,])[ \n]")
+
+
+def is_latin(text: str) -> bool:
+    if text.isascii():
+        return True
+    try:
+        text.encode("latin-1")
+    except UnicodeEncodeError:
+        return False
+    return True
+
+
 def byte_symbols() -> list[str]:
     """The public byte-to-character table: printable bytes stand for themselves, the rest follow from U+0100 on."""
     own = [*range(ord("!"), ord("~") + 1), *range(ord("¡"), ord("¬") + 1), *range(ord("®"), ord("ÿ") + 1)]
@@ -75,7 +91,8 @@ class TrieEncoder:
         self.words = regex.compile(split)
         self.spaces = regex.compile(r"\s+")
         self.table = {b: c for b, c in enumerate(byte_symbols())}
-        self.pairs: dict[int, bool] = {}
+        self.pairs: dict[int, dict[int, bool]] = {}
+        self.missed = 0
         self.cache_words = cache_words
         self.path = path
         self.library = None
@@ -161,8 +178,9 @@ class TrieEncoder:
         """
         out: dict[str, bytes] = {}
         goto, outs, size, step, apart = self.goto, self.outs, self.sizes, self.step, self.apart
-        if len(self.pairs) > 1_000_000:
+        if self.missed > 1_000_000:
             self.pairs.clear()
+            self.missed = 0
         pairs = self.pairs
         one = struct.Struct("<I").pack
         places, last = [0], [-1]
@@ -178,16 +196,19 @@ class TrieEncoder:
                 c = w[i] if i < n else w[i] + END
                 to = goto[at].get(c)
                 at = step(at, c) if to is None else to
+                end = i + 1
                 for length, token in outs[at]:
-                    start = i + 1 - length
+                    start = end - length
                     if not start:
                         break
-                    key = last[start] << 32 | token
-                    fits = pairs.get(key)
-                    if fits is None:
-                        fits = pairs[key] = apart(last[start], token)
-                    if fits:
-                        break
+                    left = last[start]
+                    try:
+                        if pairs[left][token]:
+                            break
+                    except KeyError:
+                        self.missed += 1
+                        if pairs.setdefault(left, {}).setdefault(token, apart(left, token)):
+                            break
                 if i < n:
                     places.append(at)
                     last.append(token)
@@ -214,7 +235,7 @@ class TrieEncoder:
 
     def normal(self, text: str) -> str:
         """Composed form in lower case. Latin letters up to U+024F are composed already; the rest follows the library's own Unicode tables."""
-        if text.isascii():
+        if is_latin(text):
             return text.lower()
         if max(text) <= "\u024f":
             return "".join([c.lower() for c in text])
@@ -242,42 +263,48 @@ class TrieEncoder:
             self.older, self.ids = self.ids, {}
         if len(self.known) > self.cache_words:
             self.known.clear()
-        ids, older, known = self.ids, self.older, self.known
-        split: dict[str, list[str | int]] = {}
-        words: set[str] = set()
-        for c in chunks.difference(ids):
-            got = older.get(c)
-            if got is not None:
-                ids[c] = got
-                continue
+        ids, older, known, findall = self.ids, self.older, self.known, self.words.findall
+        new = chunks.difference(ids)
+        back = [c for c in new if c in older]
+        ids.update(zip(back, map(older.__getitem__, back)))
+        new.difference_update(back)
+        # A chunk of small ASCII letters is a word, and its own byte symbols.
+        words = {c for c in new if c.isalpha() and c.isascii() and c.islower()}
+        split: list[tuple[str, list[str | int]]] = []
+        for c in new.difference(words):
             low = c.lower()
-            if low.isascii():
-                if low.isalpha():
-                    split[c] = [low]
-                    words.add(low)
-                    continue
-                if low.isprintable() and "<|" not in low:
-                    split[c] = parts = self.words.findall(low)
-                    words.update(parts)
-                    continue
-            parts: list[str | int] = []
-            for piece in self.special_split.split(c) if "<|" in c else (c,):
-                if piece in self.special:
-                    parts.append(self.special[piece])
-                elif piece:
-                    parts += map(self.symbols, self.split_words(self.normal(piece)))
-            split[c] = parts
-            words.update(p for p in parts if p.__class__ is str)
-        known.update(self.encode_words(words.difference(known)))
-        for c, parts in split.items():
-            if len(parts) == 1 and parts[0].__class__ is str:
-                ids[c] = known[parts[0]]
+            if low.isascii() and low.isprintable() and "<|" not in low:
+                parts = [low] if low.isalpha() else findall(low)
             else:
-                ids[c] = b"".join([known[p] if p.__class__ is str else p.to_bytes(4, "little") for p in parts])
+                parts = [self.symbols(low)] if low.isalpha() and is_latin(c) else []
+                for piece in () if parts else (self.special_split.split(c) if "<|" in c else (c,)):
+                    if piece in self.special:
+                        parts.append(self.special[piece])
+                    elif piece:
+                        parts += map(self.symbols, self.split_words(self.normal(piece)))
+            split.append((c, parts))
+        plain = words.copy()
+        for _, parts in split:
+            words.update(parts)
+        known.update(self.encode_words([w for w in words if w not in known and w.__class__ is str]))
+        ids.update(zip(plain, map(known.__getitem__, plain)))
+        for c, parts in split:
+            ids[c] = known[parts[0]] if len(parts) == 1 and parts[0].__class__ is str else b"".join([known[p] if p.__class__ is str else p.to_bytes(4, "little") for p in parts])
 
     def chunks(self, text: str) -> list[str]:
+        """Parts of a text that are encoded each by itself: between white space, and full stops and commas apart from the words they end.
+
+        Latin-1 text is composed already and its lower case goes by single characters, so it is lowered as a whole. Runs of several symbols are one word and
+        must stay together; a text where one ends so is parted at white space only.
+        """
         if any(c in text for c in NOT_SPACE):
             return [c for c in self.spaces.split(text) if c]
+        if "<|" in text or not is_latin(text):
+            return text.split()
+        text = text.lower()
+        if not RUN.search(text):
+            for p in ".,":
+                text = text.replace(f"{p} ", f" {p} ").replace(f"{p}\n", f" {p}\n")
         return text.split()
 
     def encode_slices(self, texts: list[str]) -> Iterator[list[bytes]]:
@@ -304,7 +331,7 @@ class TrieEncoder:
                 continue
             held.append([self.chunks(text)])
             size += len(text)
-            if size > SLICE_CHARS:
+            if size > 4 * SLICE_CHARS:
                 yield from flush()
                 held, size = [], 0
         if held:
@@ -320,12 +347,14 @@ class TrieEncoder:
 
 
 _ENCODERS: dict[str, TrieEncoder] = {}
+HELD["encoders"] = _ENCODERS.clear
 
 
 def encoder(path: str) -> TrieEncoder:
     """One encoder for each Python worker and file."""
     if path not in _ENCODERS:
         _ENCODERS[path] = TrieEncoder(path)
+        gc.freeze()  # the vocabulary's tables stay: no need to look through them again and again
     return _ENCODERS[path]
 
 
@@ -368,4 +397,4 @@ def encode_documents(docs: DataFrame, path: str | None = None, keep_ids: bool =
         return pa.RecordBatch.from_arrays(cols, names)
 
     schema = f"doc_id {docs.schema['doc_id'].dataType.simpleString()}, n_tokens long, ids_sha256 string, decoded_sha256 string"
-    return map_batches(docs.select("doc_id", "text"), kernel, schema + (", ids array<int>, decoded string" if keep_ids else ""))
+    return map_batches(docs.select("doc_id", "text"), kernel, schema + (", ids array<int>, decoded string" if keep_ids else ""), keeps="encoders")

@@ -41,13 +41,37 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
     return spark.read.parquet(f"{sf_dir}/{name}.parquet")
 
 
-def map_batches(df: DataFrame, kernel: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str) -> DataFrame:
-    """Apply ``kernel`` to every Arrow batch; whole rows in, whole rows out, nothing kept between batches."""
+#: Bytes of a batch that a kernel gets at one time; a row is never cut.
+SLICE_BYTES = 4 << 20
+
+
+def small_batches(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
+    """The rows of a batch in pieces of about SLICE_BYTES, so that a kernel's own copies stay small."""
+    if batch.num_rows:
+        step = max(1, batch.num_rows * SLICE_BYTES // max(1, batch.nbytes))
+        for at in range(0, batch.num_rows, step):
+            yield batch.slice(at, step)
+
+
+#: Tables that a worker keeps from task to task, by name, and how to drop them.
+HELD: dict[str, Callable[[], None]] = {}
+
+
+def release_others(own: str = "") -> None:
+    """Drop what other operators keep in this worker: workers live on, and their memory adds up."""
+    for name, drop in HELD.items():
+        if name != own:
+            drop()
+
+
+def map_batches(df: DataFrame, kernel: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str, keeps: str = "") -> DataFrame:
+    """Apply ``kernel`` to small Arrow batches; whole rows in, whole rows out, nothing kept between batches but the tables named ``keeps``."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        release_others(keeps)
         for batch in batches:
-            if batch.num_rows:
-                yield kernel(batch)
+            for part in small_batches(batch):
+                yield kernel(part)
 
     return df.mapInArrow(run, schema)
 
