@@ -12,7 +12,7 @@ from pyspark.sql import functions as F
 from subsetsum import exact, experiments, quality
 from subsetsum.functions.hashing import cents, shard, uniform
 from subsetsum.operators import sampling
-from subsetsum.operators.algebra import estimate_by, merge, merge_outer
+from subsetsum.operators.algebra import estimate, estimate_by, merge, merge_outer
 from subsetsum.operators.baselines import adaptive_count, adaptive_hold
 from subsetsum.plans import engine
 from subsetsum.plans.engine import FlowTree
@@ -437,10 +437,12 @@ def _unit_points(spark: SparkSession, sf_dir: str) -> DataFrame:
     return src.part_points(spark, sf_dir).withColumn("day", F.date_format("l_shipdate", "yyyy-MM-dd"))
 
 
-def _baseline_sql(kind: str, k: int) -> str:
+def _baseline_sql(kind: str, k: int, estimator: str = "total") -> str:
     order = "(day, l_orderkey, l_linenumber, l_suppkey, cents)"
     counted = f"select l_partkey, count(*) counted from m join (select l_partkey, min({order}) as start from m where u < q group by 1) using (l_partkey) where {order} >= start group by 1" if kind == "hold" else "select l_partkey, count(*) counted from m where u < q group by 1"
     adjusted = "counted + ((select count(*) from x) - (select sum(counted) from c))::double / (select count(*) from c)" if kind == "hold" else "counted * (select count(*) from x)::double / (select sum(counted) from c)"
+    if estimator == "rate":
+        adjusted = "counted - 1 + 1 / (select q from q)" if kind == "hold" else "counted / (select q from q)"
     return (
         f"with {POINT}, r as (select *, {u('0', *LINE_ID)} u from x), top as (select l_partkey, min(u) as rnk from r group by 1 order by 2, 1 limit {k + 1}), q as (select case when count(*) > {k} then max(rnk) else 1 end q from top), "
         f"m as (select r.*, q from r join top using (l_partkey), q where rnk < q), c as ({counted}) select l_partkey, counted, round(case when (select q from q) < 1 then {adjusted} else counted end, 6) adjusted from c"
@@ -457,6 +459,17 @@ def count_points_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rounded(adaptive_count(_unit_points(spark, sf_dir), PARTS, K, LINE_ID), "adjusted")
 
 
+@register(_baseline_sql("hold", K, "rate"))
+def hold_rate_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Counts put right by the final rate alone: unbiased, but the total is not kept."""
+    return _rounded(adaptive_hold(_unit_points(spark, sf_dir), PARTS, K, ["day", "l_orderkey", "l_linenumber", "l_suppkey", "cents"], LINE_ID, estimator="rate"), "adjusted")
+
+
+@register(_baseline_sql("count", K, "rate"))
+def count_rate_lineitem(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return _rounded(adaptive_count(_unit_points(spark, sf_dir), PARTS, K, LINE_ID, estimator="rate"), "adjusted")
+
+
 @register(
     f"with {FLOWS}, x as (select *, strftime(l_shipdate, '%Y-%m-%d') as day from flows) select o_custkey, l_suppkey, l_returnflag, l_linestatus, round(sum(weight) / 0.01, 0) adjusted, count(*) points "
     f"from x where {u('0', 'l_orderkey', 'l_linenumber', 'l_partkey', 'l_suppkey', 'day', 'weight')} < 0.01 group by all"
@@ -566,6 +579,102 @@ def compare_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
     return experiments.compare_subsets(spark, "items", points, PARTS, 100, ["stream", "servers", "hold", "count"], subsets, lambda t: t.join(part, "l_partkey"), order=["day", "o_custkey"], server="server", runs=10)
 
 
+@register()
+def compare_granularities(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Flows, address pairs and destinations of the same packets."""
+    flows = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
+    out = None
+    for name, keys in (("flows", src.FLOW), ("pairs", src.PAIR), ("destinations", ["o_custkey"])):
+        got = experiments.compare(spark, name, flows, keys, [200], ["optimum", "servers"], server="server", runs=3)
+        out = got if out is None else out.unionByName(got)
+    return out
+
+
+@register()
+def compare_flow_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Applications among flows: a third, a sixth and a small share."""
+    flows = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
+    subsets = {"large": F.col("l_returnflag") == "A", "medium": (F.col("l_returnflag") == "R") & (F.col("l_linestatus") == "O"), "tiny": F.col("l_suppkey") == 7}
+    return experiments.compare_subsets(spark, "flows", flows, src.FLOW, 200, ["servers", "count"], subsets, server="server", runs=10)
+
+
+@register()
+def compare_destination_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Overlapping sets of destinations, found by semi-joins."""
+    flows = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
+    sets = _destination_sets(spark, sf_dir)
+
+    def members(truth: DataFrame) -> DataFrame:
+        for name, keys in sets.items():
+            truth = truth.join(keys.withColumn(name, F.lit(True)), "o_custkey", "left")
+        return truth.fillna(False, list(sets))
+
+    return experiments.compare_subsets(spark, "destinations", flows, ["o_custkey"], 100, ["servers", "count"], {n: F.col(n) for n in sets}, members, server="server", runs=10)
+
+
+@register()
+def compare_years(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Items by year of order, with the year in the key: ranges of years as subpopulations."""
+    lines = src.table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
+    orders = src.table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey", F.year("o_orderdate").alias("year"))
+    points = lines.join(orders, "l_orderkey").groupBy("l_partkey", "year", "o_custkey").agg(F.count("*").alias("weight")).withColumn("server", shard(10, "o_custkey"))
+    subsets = {"1996": F.col("year") == 1996, "1996 to 1998": F.col("year").between(1996, 1998), "from 1999": F.col("year") >= 1999}
+    return experiments.compare_subsets(spark, "items and years", points, ["l_partkey", "year"], 200, ["stream", "servers", "hold", "count"], subsets, order=["year", "o_custkey"], server="server", runs=10)
+
+
+@register()
+def compare_secondary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Bytes as primary and packets as secondary weight, and the other way round: relative error of the secondary total."""
+    lines = src.table(spark, sf_dir, "lineitem").select("l_partkey", "l_shipdate", cents("l_extendedprice").alias("bytes"), F.lit(1).cast("long").alias("packets"))
+    out = None
+    for primary, other in (("bytes", "packets"), ("packets", "bytes")):
+        s = engine.summarize_stream(lines.withColumn("weight", F.col(primary)), PARTS, K, ["l_shipdate"], secondary=[other], runs=5)
+        true = lines.agg(F.sum(other).cast("double").alias("truth"))
+        got = s.groupBy("run").agg(F.sum(other).alias("estimate")).crossJoin(F.broadcast(true))
+        row = got.groupBy("truth").agg(F.avg("estimate").alias("mean_estimate"), F.avg(F.pow(F.col("estimate") / F.col("truth") - 1, 2)).alias("norm_sq_error")).select(F.lit(primary).alias("primary_weight"), "*")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@register()
+def compare_signed(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Returns as negative points: two summaries against one of net weights, squared errors over all parts."""
+    points = _signed(spark, sf_dir)
+    truth = aggregate_view(points, PARTS, "signed_weight")
+    out = None
+    for mode in ("split", "reset"):
+        runs = engine.signed_summary(points, PARTS, K, mode=mode, order=["l_shipdate", "l_orderkey"], runs=3)
+        row = quality.sum_square_error(runs, truth, PARTS, 3, "signed_weight").select(F.lit(mode).alias("mode"), "sum_var", "normalized")
+        out = row if out is None else out.unionByName(row)
+    return out
+
+
+@register()
+def competitive_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """k + 1 unit keys, then repeats of one: variance of the stream method over the optimum, by k and number of repeats."""
+    rows = []
+    for k, repeats in ((2, 1), (2, 3), (2, 6), (3, 3), (3, 6)):
+        points = [(f"p{i}", 1) for i in range(k + 1)] + [("p1", 1)] * repeats
+        totals = {f"p{i}": 1 + repeats * (i == 1) for i in range(k + 1)}
+        rows.append((k, repeats, float(exact.sum_var(exact.enumerate_stream(points, k)) / exact.optimal_sum_var(totals, k))))
+    return spark.createDataFrame(rows, "k int, repeats int, ratio double")
+
+
+@register()
+def edge_report_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Rows each node of a tree sends on."""
+    tree = FlowTree.balanced([str(i) for i in range(16)], 4, [300, 200, K])
+    return quality.edge_report(engine.run_tree(_part_servers(spark, sf_dir, 16), PARTS, "server", tree, order=["l_shipdate", "cents"], keep_all=True))
+
+
+@register("select round(coalesce(sum(l_quantity), 0), 2) estimate, count(distinct l_partkey) keys_used from lineitem join part on l_partkey = p_partkey where regexp_matches(p_name, '[aeiou]$')")
+def exploratory_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A question that came up after the summary was made: parts whose name ends in a vowel."""
+    s = engine.parallel_summary(src.part_points(spark, sf_dir), PARTS, 10_000_000)
+    names = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_name")
+    return _rounded(estimate(s.join(names, "l_partkey"), F.col("p_name").rlike("[aeiou]$")), "estimate", digits=2)
+
+
 @register()
 def ablate_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Merging before reducing against handing the children's rows on one by one."""

@@ -9,7 +9,7 @@ import pytest
 from subsetsum.queries import QUERIES, SQL
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"compare_pareto", "compare_pareto_sizes", "compare_items", "compare_flows", "compare_tokens", "compare_subsets", "ablate_merge", "ablate_aggregation"}
+SLOW = {"compare_pareto", "compare_pareto_sizes", "compare_items", "compare_flows", "compare_tokens", "compare_subsets", "ablate_merge", "ablate_aggregation", "compare_granularities", "compare_flow_subsets", "compare_destination_subsets", "compare_years"}
 
 
 @pytest.fixture(scope="module")
