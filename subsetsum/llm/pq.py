@@ -87,8 +87,13 @@ def fit_quantizer(sample: np.ndarray, total: int, cosine: float, parts: int = 8,
     return Quantizer(centroids, np.stack(books), sigmas * radius / math.sqrt(dims))
 
 
-def unit_rows(blobs: list[bytes]) -> np.ndarray:
-    x = np.stack([np.frombuffer(b, np.float32) for b in blobs]).astype(np.float64)
+def component_type(vectors: DataFrame) -> str:
+    """Width of components as given: nothing is rounded before the cosine."""
+    return "<f4" if vectors.schema["embedding"].dataType.simpleString() == "array<float>" else "<f8"
+
+
+def unit_rows(blobs: list[bytes], kind: str) -> np.ndarray:
+    x = np.stack([np.frombuffer(b, kind) for b in blobs]).astype(np.float64)
     # Scaled first, so that squares of very large or small components stay finite.
     x /= np.abs(x).max(axis=1, keepdims=True)
     return x / np.sqrt((x**2).sum(axis=1, keepdims=True))
@@ -97,11 +102,13 @@ def unit_rows(blobs: list[bytes]) -> np.ndarray:
 def usable_vectors(vectors: DataFrame) -> DataFrame:
     """``(vec_id, key, blob)`` of rows whose vector is not null, not zero, of the usual length and finite throughout."""
 
+    dtype = component_type(vectors)
+
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         ids, blobs = [], []
         for i, v in zip(batch.column("vec_id").to_pylist(), batch.column("embedding").to_pylist()):
             if v and None not in v:
-                x = np.array(v, np.float32)
+                x = np.array(v, dtype)
                 if np.isfinite(x).all() and x.any():
                     ids.append(i)
                     blobs.append(x.tobytes())
@@ -111,11 +118,11 @@ def usable_vectors(vectors: DataFrame) -> DataFrame:
     return out.withColumn("key", F.sha2("blob", 256))
 
 
-def link_block(group: pd.DataFrame, q: Quantizer, cosine: float) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+def link_block(group: pd.DataFrame, q: Quantizer, cosine: float, kind: str) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
     """Of one block pair: row numbers of the linked pairs (i, j), each link once over all blocks and lists."""
     lst = int(group["list"].iloc[0])
     two = int(group["left"].iloc[0]) != int(group["right"].iloc[0])
-    x = unit_rows(list(group["blob"]))
+    x = unit_rows(list(group["blob"]), kind)
     home = group["home"].to_numpy()
     side = group["side"].to_numpy()
     at_home = home == lst
@@ -172,6 +179,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int =
     threshold is made; one above it is missed only where neither vector visits the other's list (README: recall).
     """
     spark = vectors.sparkSession
+    kind = component_type(vectors)
     usable = materialize(usable_vectors(vectors), "vectors")
     base = vectors.select(F.col("vec_id").cast("long").alias("vec_id"))
     sizes = usable.groupBy(F.length("blob").alias("n")).count().orderBy(F.desc("count"), "n").limit(1).collect()
@@ -183,7 +191,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int =
     total = classes.count()
     share = min(1.0, sample_rows / total)
     rows = classes.where(F.pmod(F.xxhash64("key"), F.lit(1 << 30)) < share * (1 << 30)).select("key", "blob").collect() or classes.limit(1).select("key", "blob").collect()
-    sample = unit_rows([bytes(r["blob"]) for r in sorted(rows, key=lambda r: r["key"])])
+    sample = unit_rows([bytes(r["blob"]) for r in sorted(rows, key=lambda r: r["key"])], kind)
     shared = spark.sparkContext.broadcast(fit_quantizer(sample, total, cosine, **options))  # at most max_lists centroids
 
     def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -191,7 +199,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int =
         for whole in batches:
             for s in range(0, whole.num_rows, 512):
                 batch = whole.slice(s, 512)
-                home, _, visits = q.place(unit_rows(batch.column("blob").to_pylist()))
+                home, _, visits = q.place(unit_rows(batch.column("blob").to_pylist(), kind))
                 yield pa.RecordBatch.from_arrays(
                     [*(batch.column(c) for c in ("rep", "weight", "blob")), pa.array(home, pa.int32()), pa.array(visits, pa.list_(pa.int32()))], ["rep", "weight", "blob", "home", "visits"]
                 )
@@ -213,7 +221,7 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int =
     )
 
     def compare(group: pd.DataFrame) -> pd.DataFrame:
-        x, i, j = link_block(group, shared.value, cosine)
+        x, i, j = link_block(group, shared.value, cosine, kind)
         weight, rep = group["weight"].to_numpy(), group["rep"].to_numpy()
         n = len(group)
         links = np.zeros(n, np.int64)

@@ -52,6 +52,8 @@ def test_small_and_empty(spark):
     empty = spark.createDataFrame([], "vec_id long, embedding array<float>")
     assert near_duplicates(empty).count() == 0
     compare(spark, [(5, [1.0, 0.0]), (3, [1.0, 0.0]), (9, [0.0, 1.0])])
+    wide = spark.createDataFrame([(1, [1.0, 1e-9]), (2, [1.0, 0.0]), (3, [-1.0, 1e-300])], "vec_id long, embedding array<double>")
+    assert {r.vec_id: (r.n_links, r.component_id) for r in near_duplicates(wide).collect()} == {1: (1, 1), 2: (1, 1), 3: (0, 3)}
     only_bad = spark.createDataFrame([(1, None)], "vec_id long, embedding array<float>")
     assert near_duplicates(only_bad).collect()[0].kept
 
