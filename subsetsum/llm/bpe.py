@@ -331,7 +331,7 @@ class TrieEncoder:
                 continue
             held.append([self.chunks(text)])
             size += len(text)
-            if size > 4 * SLICE_CHARS:
+            if size > 2 * SLICE_CHARS:
                 yield from flush()
                 held, size = [], 0
         if held:

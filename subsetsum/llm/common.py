@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import ctypes
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -42,7 +43,7 @@ def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 
 
 #: Bytes of a batch that a kernel gets at one time; a row is never cut.
-SLICE_BYTES = 4 << 20
+SLICE_BYTES = 2 << 20
 
 
 def small_batches(batch: pa.RecordBatch) -> Iterator[pa.RecordBatch]:
@@ -62,6 +63,15 @@ def release_others(own: str = "") -> None:
     for name, drop in HELD.items():
         if name != own:
             drop()
+    give_back()
+
+
+def give_back() -> None:
+    """Return freed memory to the system; allocators keep it otherwise, for as long as the worker lives."""
+    pa.default_memory_pool().release_unused()
+    trim = getattr(ctypes.CDLL(None), "malloc_trim", None)
+    if trim is not None:
+        trim(0)
 
 
 def map_batches(df: DataFrame, kernel: Callable[[pa.RecordBatch], pa.RecordBatch], schema: str, keeps: str = "") -> DataFrame:
@@ -72,6 +82,7 @@ def map_batches(df: DataFrame, kernel: Callable[[pa.RecordBatch], pa.RecordBatch
         for batch in batches:
             for part in small_batches(batch):
                 yield kernel(part)
+        give_back()
 
     return df.mapInArrow(run, schema)
 
@@ -96,8 +107,13 @@ def unit_hash(*cols: Column | str, seed: int = 0) -> Column:
     return F.pmod(h, F.lit(1 << 40)) / F.lit(float(1 << 40))
 
 
-def discard(df: DataFrame) -> None:
-    """Delete the scratch table behind ``df``, once nothing reads it any more."""
+def discard(*tables: DataFrame) -> None:
+    """Delete scratch tables that nothing reads any more: what was made of them has been written."""
+    for df in tables:
+        _discard(df)
+
+
+def _discard(df: DataFrame) -> None:
     path = df.inputFiles()[0].rsplit("/", 1)[0] if df.inputFiles() else None
     if path and "/subsetsum-" in path:
         spark = df.sparkSession

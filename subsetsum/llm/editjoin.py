@@ -9,7 +9,7 @@ worked out for a whole batch of lines at once; candidates are verified by banded
 
 from __future__ import annotations
 
-from functools import cache
+from functools import cache, lru_cache
 
 import numpy as np
 import pyarrow as pa
@@ -17,7 +17,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import SLICE_CHARS, map_batches, materialize
+from subsetsum.llm.common import SLICE_CHARS, discard, give_back, map_batches, materialize, release_others
 from subsetsum.llm.linking import key_counts, linked_components, list_rows, sifted
 
 EDITS = 2
@@ -43,7 +43,7 @@ def probe_plan(edits: int) -> list[tuple[int, int, int]]:
     return own + [p for p in more if p not in own]
 
 
-@cache
+@lru_cache(8)
 def _powers(base: int, n: int) -> np.ndarray:
     out = np.empty(n, np.uint64)
     out[0] = 1
@@ -146,6 +146,7 @@ def describe_lines(docs: DataFrame, edits: int, min_chars: int) -> DataFrame:
         return pa.RecordBatch.from_arrays(cols, names)
 
     def run(batches):
+        release_others()
         for batch in batches:
             ids, numbers, lines, size = [], [], [], 0
             for doc, value in zip(batch.column("doc_id").to_pylist(), batch.column("text")):
@@ -156,11 +157,12 @@ def describe_lines(docs: DataFrame, edits: int, min_chars: int) -> DataFrame:
                         numbers.append(k)
                         lines.append(line)
                         size += len(line)
-                    if size > SLICE_CHARS:
+                    if size > SLICE_CHARS // 4:
                         yield rows(ids, numbers, lines)
                         ids, numbers, lines, size = [], [], [], 0
             if lines:
                 yield rows(ids, numbers, lines)
+        give_back()
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, line long, digest binary, size int, bags array<tinyint>, keys array<long>")
 
@@ -179,7 +181,8 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
     distinct = materialize(distinct.withColumn("id", F.monotonically_increasing_id()), "distinct")
     keys = key_counts(distinct.select("id", "keys"), own=edits + 1)
     pairs = keys.where("n = 2").select(F.col("head").alias("a"), F.col("last").alias("b"))
-    lists = list_rows(materialize(sifted(distinct, keys.where("n > 2")).join(keys.where("n > 2").select("key").hint("merge"), "key", "left_semi").select("id", "key"), "rows"))
+    rows = materialize(sifted(distinct, keys.where("n > 2")).join(keys.where("n > 2").select("key").hint("merge"), "key", "left_semi").select("id", "key"), "rows")
+    used = [distinct, keys, rows]
 
     def fits(a: str, b: str) -> Column:
         apart = sum((F.abs(F.col(f"{a}_bags")[k].cast("int") - F.col(f"{b}_bags")[k].cast("int")) for k in range(BAGS)), F.lit(0))
@@ -211,6 +214,7 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
     def verify(found: DataFrame) -> DataFrame:
         found = materialize(found, "pairs")
         known = materialize(texts(found), "texts")
+        used.extend((found, known))
         left = known.select(F.col("id").alias("a"), F.col("text").alias("left"))
         right = known.select(F.col("id").alias("b"), F.col("text").alias("right"))
 
@@ -220,11 +224,13 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
 
         return map_batches(found.join(left, "a").join(right, "b"), kernel, "a long, b long")
 
-    comps = linked_components(pairs, lists, distinct.select("id", "size", "bags"), fits, verify)
+    comps = linked_components(pairs, list_rows(rows), distinct.select("id", "size", "bags"), fits, verify)
     placed = distinct.select("digest", "id", "place").join(comps, "id", "left").withColumn("class_id", F.coalesce("component", "id"))
     first = placed.groupBy("class_id").agg(F.min("place").alias("first"))
     classes = placed.join(first.hint("merge"), "class_id").select("digest", "class_id", F.col("first.doc_id").alias("first_doc"), F.col("first.line").alias("first_line"))
-    return lines.select("doc_id", "line", "digest"), materialize(classes, "classes")
+    classes = materialize(classes, "classes")
+    discard(*used)
+    return lines.select("doc_id", "line", "digest"), classes
 
 
 def repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS) -> DataFrame:

@@ -29,7 +29,6 @@ PERCENT = 75
 MIN_BITS = 256
 #: Sizes that are weighed as border between small and large sets.
 BORDERS = (0, 4, 8, 12, 16, 24, 32, 48, 64)
-_CACHE: dict[bytes, int] = {}
 _A, _B = np.uint64(0x9E3779B97F4A7C15), np.uint64(0xBF58476D1CE4E5B9)
 
 
@@ -43,11 +42,7 @@ def shingle_set(text: str | None, words: int = WORDS) -> np.ndarray:
     tokens = (text or "").encode("utf-8", "surrogatepass").lower().split()
     if not tokens:
         return np.zeros(0, np.int64)
-    if len(_CACHE) > 500_000:
-        _CACHE.clear()
-    new = set(tokens).difference(_CACHE)
-    _CACHE.update(zip(new, map(xxhash.xxh64_intdigest, new)))
-    codes = np.fromiter(map(_CACHE.__getitem__, tokens), np.uint64, len(tokens))
+    codes = np.fromiter(map(xxhash.xxh64_intdigest, tokens), np.uint64, len(tokens))
     width = min(words, len(codes))
     n = len(codes) - width + 1
     out = np.full(n, width, np.uint64)
@@ -234,7 +229,8 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
         return array_rows(batch.column("id").to_pylist(), parts)
 
     index = map_batches(reps.select("id", "n", "zone"), shared_rows, "id long, key long").unionByName(late)
-    lists = list_rows(materialize(index, "rows"))
+    rows = materialize(index, "rows")
+    used = [reps, keys, late_ids, late, rows]
 
     def fits(a: str, b: str) -> Column:
         n, m = F.col(f"{a}_n"), F.col(f"{b}_n")
@@ -245,6 +241,7 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
     def verify(found: DataFrame) -> DataFrame:
         found = materialize(found, "pairs")
         sets = materialize(whole_sets(docs, found.select(F.col("a").alias("id")).union(found.select("b")), words), "tokens")
+        used.extend((found, sets))
         left = sets.select(F.col("id").alias("a"), F.col("tokens").alias("left"))
         right = sets.select(F.col("id").alias("b"), F.col("tokens").alias("right"))
 
@@ -254,7 +251,8 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
 
         return map_batches(found.join(left, "a").join(right, "b"), kernel, "a long, b long")
 
-    comps = linked_components(pairs, lists, reps.select("id", "n", "bits"), fits, verify)
+    comps = linked_components(pairs, list_rows(rows), reps.select("id", "n", "bits"), fits, verify)
+    discard(*used)
     member = members.join(classes.hint("merge"), "set_key", "left").join(comps, "id", "left")
     return member.select("doc_id", F.col("n").alias("n_shingles"), F.when(F.col("doc_id").isNotNull(), F.coalesce("component", "id", "doc_id")).alias("component_id"))
 

@@ -20,7 +20,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import map_batches, text_slices, unit_hash
+from subsetsum.llm.common import give_back, map_batches, text_slices, unit_hash
 
 SLOTS = 1 << 16
 UNKNOWN = "und"
@@ -112,8 +112,15 @@ def fit(docs: DataFrame, per_language: int = 192, max_languages: int = 256, land
     languages = sorted({lang for lang, _ in sample})
     if not languages:
         return LanguageModel([], np.zeros((SLOTS, 0), np.float32), max_n)
-    sets = np.stack([np.unpackbits(np.frombuffer(bits, np.uint8)) for _, bits in sample]).astype(np.float32)
-    sets /= np.sqrt(np.maximum(sets.sum(axis=1, keepdims=True), 1))
+    bits = np.stack([np.frombuffer(b, np.uint8) for _, b in sample])
+    # Products over the slots, a block of them at a time: the presence vectors are never held whole.
+    blocks = range(0, SLOTS // 8, 512)
+    gram = np.zeros((len(bits), len(bits)))
+    for at in blocks:
+        part = np.unpackbits(bits[:, at : at + 512], axis=1).astype(np.float32)
+        gram += part @ part.T
+    size = np.sqrt(np.maximum(np.diag(gram), 1))
+    gram /= size[:, None] * size[None, :]
     y = np.array([[2.0 * (lang == own) - 1 for lang in languages] for own, _ in sample])
     # Landmarks: the first of the shuffled sample, language by language in turn.
     turn: dict[str, int] = {}
@@ -122,17 +129,21 @@ def fit(docs: DataFrame, per_language: int = 192, max_languages: int = 256, land
         order.append((turn.get(lang, 0), languages.index(lang), i))
         turn[lang] = turn.get(lang, 0) + 1
     chosen_rows = [i for *_, i in sorted(order)[: max(landmarks, 2 * len(languages))]]
-    marks = sets[chosen_rows]
-    own = (marks @ marks.T).astype(np.float64)
+    own = gram[np.ix_(chosen_rows, chosen_rows)]
     value, vector = np.linalg.eigh(own)
     keep = value > 1e-6 * value.max()
     root = vector[:, keep] / np.sqrt(value[keep])
-    features = (sets @ marks.T).astype(np.float64) @ root
+    features = gram[:, chosen_rows] @ root
     # Each language weighs the same, whatever its share of the sample.
     weight = (1 / (y > 0).sum(axis=0)) @ (y > 0).T * len(sample) / len(languages)
     left = features.T @ (features * weight[:, None]) + ridge * np.eye(features.shape[1])
     beta = np.linalg.solve(left, features.T @ (y * weight[:, None]))
-    return LanguageModel(languages, (marks.T.astype(np.float64) @ (root @ beta)).astype(np.float32), max_n)
+    weights = (root @ beta) / size[chosen_rows][:, None]
+    matrix = np.zeros((SLOTS, len(languages)), np.float32)
+    for at in blocks:
+        matrix[8 * at : 8 * (at + 512)] = np.unpackbits(bits[chosen_rows, at : at + 512], axis=1).T.astype(np.float64) @ weights
+    give_back()
+    return LanguageModel(languages, matrix, max_n)
 
 
 def predict(docs: DataFrame, model: LanguageModel) -> DataFrame:

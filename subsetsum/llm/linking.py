@@ -109,6 +109,5 @@ def linked_components(pairs: DataFrame, lists: DataFrame, nodes: DataFrame, fits
     second = materialize(verify(rest), "links")
     edges = first.select(F.col("a").alias("u"), F.col("b").alias("v")).unionByName(second.select(F.col("a").alias("u"), F.col("b").alias("v")))
     result = materialize(connected_components(edges), "comps")
-    for table in (lists, left, comps):
-        discard(table)
+    discard(lists, left, comps, first, second)
     return result
