@@ -216,7 +216,8 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
         return array_rows(batch.column("id").to_pylist(), [large_prefix(s, len(s), heavy.value, percent) if len(s) else s for s in sets])
 
     late = materialize(map_batches(whole_sets(docs, late_ids, words), from_text, "id long, key long"), "late")
-    listed = keys.where((F.col("n") > 2) & (~single | (F.col("n") < least))).select("key").unionByName(late.select("key").distinct())
+    # Heavy keys are listed too: sets held whole in their zone publish them.
+    listed = keys.where("n > 2").select("key").unionByName(late.select("key").distinct())
     bloom = spark.sparkContext.broadcast(bloom_filter(listed))
 
     def shared_rows(batch: pa.RecordBatch) -> pa.RecordBatch:

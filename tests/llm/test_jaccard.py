@@ -105,3 +105,17 @@ def test_edges(spark):
     assert join_sets(empty).count() == 0
     rows = join_sets(spark.createDataFrame([(1, "a b c d e f"), (1, "a b c d e f"), (None, "a b c d e f"), (2, "a b c d e f")], "doc_id long, text string")).collect()
     assert sorted((str(r.doc_id), r.component_id) for r in rows) == [("1", 1), ("1", 1), ("2", 1), ("None", None)]
+
+
+@pytest.mark.parametrize("borders", [(0,), jaccard.BORDERS])
+def test_short_near_copies(spark, monkeypatch, borders):
+    """Sets held whole in their zone, whose shared shingles are all heavy."""
+    monkeypatch.setattr(jaccard, "BORDERS", borders)
+    docs = []
+    for words in range(11, 18):
+        base = [f"w{words}x{k}" for k in range(words - 1)]
+        docs += [(100 * words + k, " ".join([*base, f"end{k}"])) for k in range(12)]
+    sizes, comp = brute(docs)
+    assert len(set(comp.values())) == 7
+    rows = join_sets(spark.createDataFrame(docs, "doc_id long, text string"), heavy_from=8).collect()
+    assert {r.doc_id: (r.n_shingles, r.component_id) for r in rows} == {d: (sizes[d], comp[d]) for d in comp}
