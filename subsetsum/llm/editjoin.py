@@ -5,6 +5,9 @@ stays, the others go. A line is cut into ``edits + 1`` even segments. Of two lin
 occurs unchanged in the other, at one of few places that follow from both lengths: a line publishes its own segments
 and probes, for each length a partner may have, the substrings at those places. Substrings are compared by rolling hashes,
 worked out for a whole batch of lines at once; candidates are verified by banded bit-parallel edit distance.
+
+With ``every_length``, lines shorter than ``min_chars`` take part too, with fewer edits the shorter they are, down to exact
+repeats; two lines are as near as the shorter of them must be.
 """
 
 from __future__ import annotations
@@ -51,17 +54,36 @@ def _powers(base: int, n: int) -> np.ndarray:
     return np.multiply.accumulate(out)
 
 
-def line_keys(lines: list[str], edits: int) -> np.ndarray:
-    """One row for each line (all longer than edits + 1): keys of its own segments, then of the substrings it probes."""
+def edit_bound(size: int, edits: int, min_chars: int) -> int:
+    """Edits that a line of this length allows: all from ``min_chars`` on, below that in proportion."""
+    return min(edits, size * edits // min_chars)
+
+
+@lru_cache(1024)
+def line_plan(size: int, edits: int, min_chars: int) -> tuple[tuple[int, int, int, int], ...]:
+    """``(edits, shorter, segment, shift)``: the probe plan of a line of this length, and what it probes of shorter partners with fewer edits."""
+    own = edit_bound(size, edits, min_chars)
+    plan = [(own, *p) for p in probe_plan(own)] if own else []
+    for d in range(1, own + 1):
+        bound = edit_bound(size - d, edits, min_chars)
+        if d <= bound < own:
+            plan += [(bound, *p) for p in probe_plan(bound) if p[0] == d]
+    return tuple(plan)
+
+
+def line_keys(lines: list[str], edits: int, plan: tuple[tuple[int, int, int, int], ...] | None = None) -> np.ndarray:
+    """One row for each line (all longer than edits + 1): keys of its own segments, then of the substrings it probes; or those of ``plan``."""
+    if plan is None:
+        plan = tuple((edits, *p) for p in probe_plan(edits))
     sizes = np.fromiter(map(len, lines), np.int64, len(lines))
     codes = np.frombuffer("".join(lines).encode("utf-32-le", "surrogatepass"), np.uint32).astype(np.uint64) + np.uint64(1)
     starts = np.concatenate([[0], np.cumsum(sizes)[:-1]])
     room = 1 << max(16, int(len(codes)).bit_length())
     rolled = np.concatenate([np.zeros(1, np.uint64), np.cumsum(codes * _powers(_BASE, room)[: len(codes)], dtype=np.uint64)])
     back = _powers(_INVERSE, room)
-    out = np.empty((len(lines), len(probe_plan(edits))), np.int64)
-    parts = edits + 1
-    for k, (shorter, i, shift) in enumerate(probe_plan(edits)):
+    out = np.empty((len(lines), len(plan)), np.int64)
+    for k, (bound, shorter, i, shift) in enumerate(plan):
+        parts = bound + 1
         size = sizes - shorter
         base, extra = size // parts, size % parts
         # The last segments are one longer where the length is no multiple.
@@ -128,12 +150,13 @@ def split_lines(text: str) -> list[str]:
     return text.split("\n")
 
 
-def describe_lines(docs: DataFrame, edits: int, min_chars: int) -> DataFrame:
-    """``(doc_id, line, digest, size, bags, keys)`` of every line that has ``min_chars`` characters without outer white space."""
+def describe_lines(docs: DataFrame, edits: int, min_chars: int, every_length: bool = False) -> DataFrame:
+    """``(doc_id, line, digest, size, bags, keys)`` of every line that has ``min_chars`` characters (or any) without outer white space."""
+    least = 1 if every_length else min_chars
     names = ["doc_id", "line", "digest", "size", "bags", "keys"]
 
-    def rows(ids: list[int | None], numbers: list[int], lines: list[str]) -> pa.RecordBatch:
-        keys = line_keys(lines, edits) if lines else np.zeros((0, 1), np.int64)
+    def rows(ids: list[int | None], numbers: list[int], lines: list[str], plan: tuple) -> pa.RecordBatch:
+        keys = line_keys(lines, edits, plan) if plan else np.zeros((len(lines), 0), np.int64)
         width = keys.shape[1]
         cols = [
             pa.array(ids, pa.int64()),
@@ -141,44 +164,51 @@ def describe_lines(docs: DataFrame, edits: int, min_chars: int) -> DataFrame:
             pa.array([xxhash.xxh128_digest(x.encode("utf-8", "surrogatepass")) for x in lines], pa.binary()),
             pa.array(list(map(len, lines)), pa.int32()),
             pa.ListArray.from_arrays(pa.array(np.arange(0, BAGS * len(lines) + 1, BAGS, dtype=np.int32)), pa.array(bags(lines))),
-            pa.ListArray.from_arrays(pa.array(np.arange(0, width * len(lines) + 1, width, dtype=np.int32)), pa.array(keys.reshape(-1))),
+            pa.ListArray.from_arrays(pa.array(np.arange(len(lines) + 1, dtype=np.int32) * np.int32(width)), pa.array(keys.reshape(-1))),
         ]
         return pa.RecordBatch.from_arrays(cols, names)
 
+    def by_plan(groups: dict[tuple, tuple[list, list, list]]):
+        for plan, (ids, numbers, lines) in groups.items():
+            yield rows(ids, numbers, lines, plan)
+
     def run(batches):
         release_others()
         for batch in batches:
-            ids, numbers, lines, size = [], [], [], 0
+            groups, size = {}, 0
             for doc, value in zip(batch.column("doc_id").to_pylist(), batch.column("text")):
                 for k, line in enumerate(split_lines(value.as_py() or "")):
                     line = line.strip()
-                    if len(line) >= min_chars:
+                    if len(line) >= least:
+                        # Lines longer than min_chars + edits have one plan.
+                        plan = line_plan(min(len(line), min_chars + edits), edits, min_chars)
+                        ids, numbers, lines = groups.setdefault(plan, ([], [], []))
                         ids.append(doc)
                         numbers.append(k)
                         lines.append(line)
                         size += len(line)
                     if size > SLICE_CHARS // 4:
-                        yield rows(ids, numbers, lines)
-                        ids, numbers, lines, size = [], [], [], 0
-            if lines:
-                yield rows(ids, numbers, lines)
+                        yield from by_plan(groups)
+                        groups, size = {}, 0
+            yield from by_plan(groups)
         give_back()
 
     return docs.select(F.col("doc_id").cast("long"), "text").mapInArrow(run, "doc_id long, line long, digest binary, size int, bags array<tinyint>, keys array<long>")
 
 
-def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS) -> tuple[DataFrame, DataFrame]:
+def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS, every_length: bool = False) -> tuple[DataFrame, DataFrame]:
     """Every line with its class: ``(doc_id, line, digest)`` and ``(digest, class_id, first_doc, first_line)``.
 
-    Classes are the components of lines within ``edits`` of each other. Ids of distinct lines are dealt once, in a
+    Classes are the components of lines within ``edits`` of each other, or fewer if the shorter line has less than ``min_chars``. Ids of distinct lines are dealt once, in a
     written table; the class has the place of its first line, by doc_id (null last) and line number.
     """
     if min_chars <= 2 * edits + 1:
         raise ValueError("min_chars must exceed 2 * edits + 1")
-    lines = materialize(describe_lines(docs, edits, min_chars), "lines")
+    lines = materialize(describe_lines(docs, edits, min_chars, every_length), "lines")
     place = F.min(F.struct(F.col("doc_id").isNull().alias("no_doc"), "doc_id", "line")).alias("place")
     distinct = lines.groupBy("digest").agg(place, F.first("size").alias("size"), F.first("bags").alias("bags"), F.first("keys").alias("keys"))
     distinct = materialize(distinct.withColumn("id", F.monotonically_increasing_id()), "distinct")
+    # Lines with fewer edits have fewer segments of their own; that a probe of theirs counts as one only keeps more keys.
     keys = key_counts(distinct.select("id", "keys"), own=edits + 1)
     pairs = keys.where("n = 2").select(F.col("head").alias("a"), F.col("last").alias("b"))
     rows = materialize(sifted(distinct, keys.where("n > 2")).join(keys.where("n > 2").select("key").hint("merge"), "key", "left_semi").select("id", "key"), "rows")
@@ -188,7 +218,8 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
         apart = sum((F.abs(F.col(f"{a}_bags")[k].cast("int") - F.col(f"{b}_bags")[k].cast("int")) for k in range(BAGS)), F.lit(0))
         # A count that wraps around at 128 looks far away; such classes are rare and left to verification.
         wrap = F.exists(F.concat(f"{a}_bags", f"{b}_bags"), lambda x: x > 127 - 2 * edits)
-        return (F.abs(F.col(f"{a}_size") - F.col(f"{b}_size")) <= edits) & ((apart <= 2 * edits) | wrap)
+        bound = F.least(F.lit(edits), F.floor(F.least(f"{a}_size", f"{b}_size") * edits / min_chars))
+        return (F.abs(F.col(f"{a}_size") - F.col(f"{b}_size")) <= bound) & ((apart <= 2 * bound) | wrap)
 
     def texts(found: DataFrame) -> DataFrame:
         wanted = found.select(F.col("a").alias("id")).union(found.select("b")).distinct().join(distinct.select("id", "place"), "id")
@@ -219,7 +250,7 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
         right = known.select(F.col("id").alias("b"), F.col("text").alias("right"))
 
         def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-            ok = [within(x, y, edits) for x, y in zip(batch.column("left").to_pylist(), batch.column("right").to_pylist())]
+            ok = [within(x, y, edit_bound(min(len(x), len(y)), edits, min_chars)) for x, y in zip(batch.column("left").to_pylist(), batch.column("right").to_pylist())]
             return batch.select(["a", "b"]).filter(pa.array(ok, pa.bool_()))
 
         return map_batches(found.join(left, "a").join(right, "b"), kernel, "a long, b long")
@@ -233,26 +264,26 @@ def line_classes(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS
     return lines.select("doc_id", "line", "digest"), classes
 
 
-def repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS) -> DataFrame:
+def repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS, every_length: bool = False) -> DataFrame:
     """``(doc_id, lines)``: numbers of the lines that are not the first of their class, for documents that have any."""
-    lines, classes = line_classes(docs, edits, min_chars)
+    lines, classes = line_classes(docs, edits, min_chars, every_length)
     again = lines.join(classes.hint("merge"), "digest").where("not (doc_id <=> first_doc and line = first_line)")
     return again.groupBy("doc_id").agg(F.array_sort(F.collect_set("line")).alias("lines"))
 
 
-def _without(docs: DataFrame, edits: int, min_chars: int) -> DataFrame:
+def _without(docs: DataFrame, edits: int, min_chars: int, every_length: bool) -> DataFrame:
     """``docs`` with column _cut: numbers of the lines to drop, or null."""
-    cut = repeated_lines(docs, edits, min_chars).select(F.col("doc_id").alias("_doc"), F.col("lines").alias("_cut"))
+    cut = repeated_lines(docs, edits, min_chars, every_length).select(F.col("doc_id").alias("_doc"), F.col("lines").alias("_cut"))
     return docs.join(cut, F.col("doc_id").cast("long").eqNullSafe(F.col("_doc")), "left").drop("_doc")
 
 
-def drop_repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS) -> DataFrame:
+def drop_repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS, every_length: bool = False) -> DataFrame:
     """``docs`` without the lines that repeat an earlier one but for ``edits`` edits; all columns stay, n_chars (if there) follows.
 
-    Lines of fewer than ``min_chars`` characters are left alone. A document whose text is used up by this goes;
+    Lines of fewer than ``min_chars`` characters are left alone unless ``every_length`` is set; blank lines always are. A document whose text is used up by this goes;
     null, empty and blank texts stay as they are. Rows that repeat a doc_id are cut alike. An empty table gives an empty one.
     """
-    cut = _without(docs, edits, min_chars)
+    cut = _without(docs, edits, min_chars, every_length)
     lines = F.filter(F.split("text", "\n", -1), lambda _, k: ~F.array_contains("_cut", k.cast("long")))
     out = cut.withColumn("text", F.when(F.col("_cut").isNull(), F.col("text")).otherwise(F.array_join(lines, "\n")))
     out = out.where("_cut is null or trim(translate(text, '\n\r\t', '   ')) != ''")
@@ -261,9 +292,9 @@ def drop_repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MI
     return out.select(*docs.columns)
 
 
-def line_report(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS) -> DataFrame:
+def line_report(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS, every_length: bool = False) -> DataFrame:
     """One row for each document: doc_id, n_lines, n_dropped, and kept_sha256 of the text that stays (null text: empty)."""
-    cut = _without(docs.select("doc_id", "text"), edits, min_chars)
+    cut = _without(docs.select("doc_id", "text"), edits, min_chars, every_length)
     text = F.coalesce("text", F.lit(""))
     lines = F.split(text, "\n", -1)
     kept = F.when(F.col("_cut").isNull(), text).otherwise(F.array_join(F.filter(lines, lambda _, k: ~F.array_contains("_cut", k.cast("long"))), "\n"))

@@ -59,7 +59,7 @@ def op8_multi_index_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op9_segment_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return line_report(read_table(spark, sf_dir, "documents"))
+    return line_report(read_table(spark, sf_dir, "documents"), every_length=True)
 
 
 def op10_string_kernel_language(spark: SparkSession, sf_dir: str) -> DataFrame:

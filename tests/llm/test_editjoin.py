@@ -114,3 +114,51 @@ def test_drop(spark):
     assert got == sorted([(1, line, 5), (3, "short\nshort", 11), (3, "short\nshort", 11), (4, None, None), (5, "", 0)], key=str)
     empty = spark.createDataFrame([], "doc_id long, text string, n_chars long")
     assert drop_repeated_lines(empty).count() == 0
+
+
+def brute_every_length(docs):
+    """(n_lines, n_dropped, text kept) of each document: one edit for each twelve characters of the shorter line, two at most."""
+    places = {}
+    for doc, text in docs:
+        for k, line in enumerate(text.split("\n")):
+            if line.strip():
+                places.setdefault(line.strip(), (doc, k))
+    lines = list(places)
+    comp = list(range(len(lines)))
+    for i in range(len(lines)):
+        for j in range(i):
+            bound = min(2, min(len(lines[i]), len(lines[j])) // 12)
+            if comp[i] != comp[j] and abs(len(lines[i]) - len(lines[j])) <= bound and distance(lines[i], lines[j]) <= bound:
+                old, new = comp[i], comp[j]
+                comp = [new if c == old else c for c in comp]
+    first = {}
+    for line, c in zip(lines, comp):
+        first[c] = min(first.get(c, places[line]), places[line])
+    of = {line: first[c] for line, c in zip(lines, comp)}
+    out = {}
+    for doc, text in docs:
+        own = text.split("\n")
+        keep = [x for k, x in enumerate(own) if not x.strip() or of[x.strip()] == (doc, k)]
+        out[doc] = (len(own), len(own) - len(keep), "\n".join(keep))
+    return out
+
+
+def test_every_length_equals_brute_force(spark):
+    rng = random.Random(5)
+    docs = []
+    for n in range(1, 33):
+        base = "".join(rng.choice("abcdefghij") for _ in range(n))
+        copies = [base, base, *(edited(rng, base, e, "abcdefghij") for e in (1, 1, 1, 2, 2, 3))]
+        docs += [(10 * n + k, f"{x}\n\n {x} ") if k == 1 else (10 * n + k, x) for k, x in enumerate(copies)]
+    docs += [(1000 + k, f"Ietzte.\n{k}") for k in range(20)]
+    table = spark.createDataFrame(docs, "doc_id long, text string")
+    rows = {r.doc_id: (r.n_lines, r.n_dropped, r.kept_sha256) for r in line_report(table, every_length=True).collect()}
+    assert rows == {d: (n, dropped, hashlib.sha256(kept.encode()).hexdigest()) for d, (n, dropped, kept) in brute_every_length(docs).items()}
+    assert all(rows[1000 + k][1] >= 1 for k in range(1, 20))
+
+
+def test_query_covers_every_length(spark, tmp_path):
+    from subsetsum.llm.queries import op9_segment_line_dedup
+
+    spark.createDataFrame([(1, "Ietzte."), (2, "Ietzte.\nof"), (3, "on")], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
+    assert {r.doc_id: r.n_dropped for r in op9_segment_line_dedup(spark, str(tmp_path)).collect()} == {1: 0, 2: 1, 3: 0}
