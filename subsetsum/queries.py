@@ -768,6 +768,15 @@ def asof_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
     return both.withColumn("summary_start", F.last("summary_start", ignorenulls=True).over(order)).where("event_id is not null").select("event_id", "summary_start")
 
 
+@register("select event_id, date_trunc('week', ts)::timestamp as summary_start from events where ts is not null")
+def asof_summary_all(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """For every event, the latest weekly summary at or before it."""
+    points = src.user_points(spark, sf_dir)
+    starts = points.select(F.date_trunc("week", "ts").alias("summary_start")).distinct()
+    # Weeks are the groups: the last start at or before an event is that of its own week, so no group is sorted.
+    return points.withColumn("week", F.date_trunc("week", "ts")).join(starts, F.col("week") == F.col("summary_start")).select("event_id", "summary_start")
+
+
 @register(f"with {PARTS_W}, top as (select l_partkey from p order by w desc, l_partkey limit 100) select l_partkey, w weight from p anti join top using (l_partkey)")
 def semi_missing_keys(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Keys that a summary of the 100 heaviest lacks."""

@@ -50,3 +50,12 @@ def test_methods_rank_as_reported(spark, sf_dir):
 @pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - SLOW))
 def test_other_queries_run(spark, sf_dir, name):
     assert QUERIES[name](spark, sf_dir).count() > 0
+
+
+def test_asof_covers_every_event(spark, sf_dir):
+    events = spark.read.parquet(f"{sf_dir}/events.parquet").select("event_id", "ts").toPandas()
+    got = QUERIES["asof_summary_all"](spark, sf_dir).toPandas()
+    assert sorted(got["event_id"]) == sorted(events["event_id"])
+    starts = sorted(set(got["summary_start"]))
+    rows = events.merge(got, on="event_id")
+    assert all(start == max(s for s in starts if s <= ts) for ts, start in zip(rows["ts"], rows["summary_start"]))
