@@ -172,6 +172,16 @@ def identify(docs: DataFrame, **options) -> DataFrame:
 
 
 def known_language(docs: DataFrame, **options) -> DataFrame:
-    """The rows of ``docs`` whose language can be told: those without text or letters go, all others stay as they are."""
+    """The rows of ``docs`` whose language can be told: those without text or letters go, all others stay as they are.
+
+    Without any labelled document to learn from, letters alone decide.
+    """
     model = fit(docs.select("doc_id", "text", "lang"), **options)
-    return predict(docs, model).where(F.col("lang_pred") != UNKNOWN).select(*docs.columns)
+    if model.languages:
+        return predict(docs, model).where(F.col("lang_pred") != UNKNOWN).select(*docs.columns)
+
+    def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
+        return batch.filter(pa.array([t is not None and has_letters(t) for t in batch.column("text").to_pylist()], pa.bool_()))
+
+    fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.schema)
+    return map_batches(docs, kernel, fields)

@@ -48,3 +48,12 @@ def test_edges(spark):
     none = identify(docs.withColumn("lang", docs.lang.substr(9, 0)).where("false").unionByName(docs.selectExpr("doc_id", "text", "cast(null as string) lang", "score")))
     assert {r.lang_pred for r in none.collect()} == {"und"}
     assert LanguageModel([], np.zeros((1 << 16, 0), np.float32), 3).scores(["abc"]) == (["und"], [0.0])
+
+
+def test_known_language_without_labels(spark):
+    """Letters decide where nothing can be learned; no text with letters goes."""
+    docs = spark.createDataFrame([(1, "the cat", None, 7), (2, "12 34 !!", None, 7), (3, None, None, 7), (None, "le la", None, 7)], "doc_id long, text string, lang string, score int")
+    kept = known_language(docs)
+    assert kept.columns == docs.columns
+    assert sorted((r.text, r.score) for r in kept.collect()) == [("le la", 7), ("the cat", 7)]
+    assert known_language(docs.limit(0)).count() == 0
