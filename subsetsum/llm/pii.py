@@ -58,7 +58,7 @@ SITE = re.compile(
     r"|(?P<wordat>(?<=[A-Za-z0-9_])[ \t]+at[ \t]+(?=[A-Za-z0-9-]+[ \t]*(?:[\[({<][ \t]*)?dot\b))"
     r"|(?P<worddot>(?<=[A-Za-z0-9-])[ \t]+dot[ \t]+(?=[A-Za-z0-9-]))"
     rf"|(?P<spelled>\b(?:plus[ \t]+)?(?:{_names})(?:[ \t-]+(?:{_names}))+\b)"
-    r"|(?P<wide>[^\x00-ɏ]+)",
+    rf"|(?P<wide>[^\x00-ɏ{INVISIBLE}]+)",
     re.I,
 )
 #: Cheap sign that a text has any site at all.

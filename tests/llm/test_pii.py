@@ -72,3 +72,13 @@ def test_find_and_redact(spark):
     assert clean[0].text is None and clean[2].text == "[EMAIL] x" and clean[5].text == "[EMAIL]" and clean[2].n_chars == 9
     assert clean[4].text == "é [IP], [CARD]" and clean[4].spans == "z"
     assert find_personal_data(docs.limit(0)).count() == 0
+
+
+def test_invisible_characters_after_look_alikes():
+    """Hidden characters between look-alikes go, like those between plain letters."""
+    from subsetsum.llm.pii import rewrite
+
+    wide = "".join(chr(0xFF10 + int(c)) + "\u200b" for c in "4111111111111111")
+    assert rewrite(wide)[0] == "4111111111111111"
+    assert rewrite("\u0430\u200bnn\u0430\u2060@ex\u0430\ufeffmple.org")[0] == "anna@example.org"
+    assert all_spans(wide)[1] == [(0, 2, len(wide) - 1)] and not all_spans(wide)[0]
