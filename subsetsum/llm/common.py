@@ -3,39 +3,26 @@
 from __future__ import annotations
 
 import ctypes
-import tempfile
-import uuid
-from collections.abc import Callable, Iterator
+from collections.abc import Callable, Iterable, Iterator
 
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-#: Characters of text that a Python kernel holds in split form at one time.
-SLICE_CHARS = 1 << 20
-
+from subsetsum.plans.scratch import materialize, scratch_root
 
-def scratch_root(spark: SparkSession) -> str:
-    """Folder that driver and executors share, from ``spark.checkpoint.dir``.
+__all__ = ["discard", "fresh", "give_back", "map_batches", "materialize", "read_table", "release_others", "scratch_root", "small_batches", "text_slices", "unit_hash"]
 
-    Only a local session may go without the setting; it gets a temporary folder,
-    as driver and executors are then one process.
-    """
-    root = spark.conf.get("spark.checkpoint.dir", None) or spark.sparkContext.getCheckpointDir()
-    if not root:
-        if not spark.sparkContext.master.startswith("local"):
-            raise ValueError("set spark.checkpoint.dir to a folder that driver and executors share")
-        root = tempfile.mkdtemp(prefix="scratch-")
-        spark.sparkContext.setCheckpointDir(root)
-    return root.rstrip("/")
+#: Characters of text that a Python kernel holds in split form at one time.
+SLICE_CHARS = 1 << 20
 
 
-def materialize(df: DataFrame, tag: str) -> DataFrame:
-    """Write ``df`` once to a scratch table and read it back: lineage ends there, and a lost executor loses no work."""
-    spark = df.sparkSession
-    path = f"{scratch_root(spark)}/subsetsum-{tag}-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return spark.read.schema(df.schema).parquet(path)
+def fresh(taken: Iterable[str], name: str) -> str:
+    """``name``, with underscores added until no column has it (names differ in more than case)."""
+    low = {c.lower() for c in taken}
+    while name.lower() in low:
+        name += "_"
+    return name
 
 
 def read_table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:

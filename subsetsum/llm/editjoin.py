@@ -20,7 +20,7 @@ import xxhash
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import SLICE_CHARS, discard, give_back, map_batches, materialize, release_others
+from subsetsum.llm.common import SLICE_CHARS, discard, fresh, give_back, map_batches, materialize, release_others
 from subsetsum.llm.linking import key_counts, linked_components, list_rows, sifted
 
 EDITS = 2
@@ -272,9 +272,10 @@ def repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHA
 
 
 def _without(docs: DataFrame, edits: int, min_chars: int, every_length: bool) -> DataFrame:
-    """``docs`` with column _cut: numbers of the lines to drop, or null."""
-    cut = repeated_lines(docs, edits, min_chars, every_length).select(F.col("doc_id").alias("_doc"), F.col("lines").alias("_cut"))
-    return docs.join(cut, F.col("doc_id").cast("long").eqNullSafe(F.col("_doc")), "left").drop("_doc")
+    """``docs`` with a column (the last one) of the numbers of the lines to drop, or null."""
+    doc, lines = fresh(docs.columns, "_doc"), fresh(docs.columns, "_cut")
+    cut = repeated_lines(docs, edits, min_chars, every_length).select(F.col("doc_id").alias(doc), F.col("lines").alias(lines))
+    return docs.join(cut, F.col("doc_id").cast("long").eqNullSafe(F.col(doc)), "left").drop(doc)
 
 
 def drop_repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MIN_CHARS, every_length: bool = False) -> DataFrame:
@@ -284,11 +285,12 @@ def drop_repeated_lines(docs: DataFrame, edits: int = EDITS, min_chars: int = MI
     null, empty and blank texts stay as they are. Rows that repeat a doc_id are cut alike. An empty table gives an empty one.
     """
     cut = _without(docs, edits, min_chars, every_length)
-    lines = F.filter(F.split("text", "\n", -1), lambda _, k: ~F.array_contains("_cut", k.cast("long")))
-    out = cut.withColumn("text", F.when(F.col("_cut").isNull(), F.col("text")).otherwise(F.array_join(lines, "\n")))
-    out = out.where("_cut is null or trim(translate(text, '\n\r\t', '   ')) != ''")
+    gone = cut.columns[-1]
+    lines = F.filter(F.split("text", "\n", -1), lambda _, k: ~F.array_contains(gone, k.cast("long")))
+    out = cut.withColumn("text", F.when(F.col(gone).isNull(), F.col("text")).otherwise(F.array_join(lines, "\n")))
+    out = out.where(F.col(gone).isNull() | (F.trim(F.translate("text", "\n\r\t", "   ")) != ""))
     if "n_chars" in docs.columns:
-        out = out.withColumn("n_chars", F.when(F.col("_cut").isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
+        out = out.withColumn("n_chars", F.when(F.col(gone).isNull(), F.col("n_chars")).otherwise(F.length("text")).cast(docs.schema["n_chars"].dataType))
     return out.select(*docs.columns)
 
 

@@ -162,3 +162,10 @@ def test_query_covers_every_length(spark, tmp_path):
 
     spark.createDataFrame([(1, "Ietzte."), (2, "Ietzte.\nof"), (3, "on")], "doc_id long, text string").write.parquet(f"{tmp_path}/documents.parquet")
     assert {r.doc_id: r.n_dropped for r in op9_segment_line_dedup(spark, str(tmp_path)).collect()} == {1: 0, 2: 1, 3: 0}
+
+
+def test_columns_of_the_operator_s_own_names(spark):
+    line = "a line that is long enough to be compared with others"
+    docs = spark.createDataFrame([(1, f"{line}\nx", "p", 1), (2, f"{line}\ny", "q", 2)], "doc_id long, text string, _doc string, _CUT int")
+    got = sorted(map(tuple, drop_repeated_lines(docs).collect()))
+    assert got == [(1, f"{line}\nx", "p", 1), (2, "y", "q", 2)]
