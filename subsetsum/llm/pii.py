@@ -51,18 +51,23 @@ DIGITS = {name: str(d) for names in DIGIT_NAMES for d, name in enumerate(names.s
 INVISIBLE = "­​‌‍⁠﻿"
 _names = "|".join(sorted(DIGITS, key=len, reverse=True))
 _open, _close = r"[\[({<]", r"[\])}>]"
+# A run of blanks is entered at its left end only, so that many of them in a row are read once.
+_blanks = r"(?:(?<![ \t])[ \t]++)?+"
+_digit = rf"(?:{_names}|[0-9]{{1,3}})"
 SITE = re.compile(
     rf"(?P<hidden>[{INVISIBLE}]+)"
-    rf"|(?P<at>[ \t]*{_open}[ \t]*(?:at|@)[ \t]*{_close}[ \t]*)"
-    rf"|(?P<dot>[ \t]*{_open}[ \t]*(?:dot|\.)[ \t]*{_close}[ \t]*)"
+    rf"|(?P<at>{_blanks}{_open}[ \t]*+(?:at|@)[ \t]*+{_close}[ \t]*+)"
+    rf"|(?P<dot>{_blanks}{_open}[ \t]*+(?:dot|\.)[ \t]*+{_close}[ \t]*+)"
+    rf"|(?P<chain>\b{_digit}(?:[ \t]+dot[ \t]+{_digit}){{3}}\b)"
     r"|(?P<wordat>(?<=[A-Za-z0-9_])[ \t]+at[ \t]+(?=[A-Za-z0-9-]+[ \t]*(?:[\[({<][ \t]*)?dot\b))"
     r"|(?P<worddot>(?<=[A-Za-z0-9-])[ \t]+dot[ \t]+(?=[A-Za-z0-9-]))"
+    r"|(?P<plus>\bplus[ \t]+(?=[0-9]))"
     rf"|(?P<spelled>\b(?:plus[ \t]+)?(?:{_names})(?:[ \t-]+(?:{_names}))+\b)"
     rf"|(?P<wide>[^\x00-ɏ{INVISIBLE}]+)",
     re.I,
 )
 #: Cheap sign that a text has any site at all.
-SIGN = re.compile(rf"[^\x00-\xac\xae-ɏ]|{_open}[ \t]*(?:at|dot|@|\.)|\bdot\b|\b(?:{_names})[ \t-]+(?:{_names})\b", re.I)
+SIGN = re.compile(rf"[^\x00-\xac\xae-ɏ]|{_open}[ \t]*(?:at|dot|@|\.)|\bdot\b|\bplus[ \t]+[0-9]|\b(?:{_names})[ \t-]+(?:{_names})\b", re.I)
 
 
 def luhn(digits: str) -> bool:
@@ -92,7 +97,7 @@ def detect(text: str) -> list[Span]:
             done = at + 1
         at = text.find("@", done)
     for m in IP.finditer(text):
-        if all(len(p.lstrip("0")) <= 3 and int(p) <= 255 for p in m[0].split(".")):
+        if all(len(p) <= 3 and int(p or "0") <= 255 for p in (x.lstrip("0") for x in m[0].split("."))):
             found.append((m.start(), 1, m.end()))
     for m in CARD.finditer(text):
         digits = m[0].replace(" ", "").replace("-", "")
@@ -149,6 +154,10 @@ def rewrite(text: str) -> tuple[str, list[tuple[int, int, int, int]]]:
             put("@", start, end)
         elif kind in ("dot", "worddot"):
             put(".", start, end)
+        elif kind == "chain":
+            put(".".join(DIGITS.get(w, w) for w in re.split(r"[ \t]+dot[ \t]+", m[0].lower())), start, end)
+        elif kind == "plus":
+            put("+", start, end)
         elif kind == "spelled":
             words = re.split(r"[ \t-]+", m[0].lower())
             put("".join("+" if w == "plus" else DIGITS[w] for w in words), start, end)

@@ -1,6 +1,9 @@
 import hashlib
 import random
 import re
+import time
+
+import pytest
 
 from subsetsum.llm.pii import KINDS, all_spans, detect, disguised, find_personal_data, luhn, mask, redact, shown
 
@@ -31,9 +34,30 @@ def test_base_patterns_equal_plain_regexes():
         assert sorted(detect(text)) == brute(text), text
 
 
-def test_linear_on_long_runs():
-    for text in ("a" * 300_000, "1" * 300_000, "1." * 150_000, "a@" * 100_000, "+1" + " " * 300_000, "(" * 300_000, "[ " * 100_000, " " * 300_000):
+LONG = {
+    "letters": lambda n: "a" * n, "digits": lambda n: "1" * n, "dots": lambda n: "1." * (n // 2), "ats": lambda n: "a@" * (n // 2), "plus": lambda n: "+1" + " " * n,
+    "open": lambda n: "(" * n, "spaced open": lambda n: "[ " * (n // 2), "blanks": lambda n: " " * n, "blanks and a far letter": lambda n: " " * n + "ж", "blanks after a far letter": lambda n: "ж" + " " * n + "[at",
+    "zeros": lambda n: "0" * n + ".1.1.1 dot", "words": lambda n: "a at " * (n // 5) + "dot", "spelled": lambda n: "one dot " * (n // 8), "plus words": lambda n: "plus " * (n // 5) + "dot",
+}
+
+
+@pytest.mark.parametrize("kind", LONG)
+def test_linear_on_long_runs(kind):
+    """Eight times the text takes far less than the 64 times of a quadratic scan."""
+
+    def seconds(n):
+        text = LONG[kind](n)
+        start = time.process_time()
         all_spans(text)
+        return time.process_time() - start
+
+    assert seconds(400_000) < 24 * max(seconds(50_000), 0.01)
+
+
+def test_numbers_of_any_length():
+    assert detect("0" * 5000 + "1.2.3.4") == [(0, 1, 5007)]
+    assert detect("0.00.000.0000") == [(0, 1, 13)]
+    assert detect("9" * 5000 + ".2.3.4") == []
 
 
 def found(text):
@@ -45,12 +69,14 @@ def test_disguises_map_back():
     assert found("write to john dot doe at mail dot example dot com now") == [("email", "john dot doe at mail dot example dot com")]
     assert found("x jane [at] example [dot] org.") == [("email", "jane [at] example [dot] org")]
     assert found("jane(at)example.org") == [("email", "jane(at)example.org")]
-    assert found("j​ane@exam​ple.org!") == [("email", "j​ane@exam​ple.org")] or found("j​ane@exam​ple.org!")
+    assert found("j​ane@exam​ple.org!") == [("email", "j​ane@exam​ple.org")]
     assert found("mail: pаul＠example．com") == [("email", "pаul＠example．com")]
     assert found("call plus one three four two five five five eight three nine zero ok") == [("phone", "plus one three four two five five five eight three nine zero")]
     assert found("ip 10 dot 20 dot 30 dot 40 up") == [("ip", "10 dot 20 dot 30 dot 40")]
     assert found("４１１１１１１１１１１１１１１１") == [("card", "４１１１１１１１１１１１１１１１")]
-    for clean in ("meet me at noon by the dot", "un deux trois", "one two three", "Привет мир, как дела", "at dot at dot", "la un un de"):
+    assert found("at one dot two dot three dot four now") == [("ip", "one dot two dot three dot four")]
+    assert found("call plus 1 342 555 8390 now") == [("phone", "plus 1 342 555 8390")]
+    for clean in ("2 plus 3", "one dot two", "meet me at noon by the dot", "un deux trois", "one two three", "Привет мир, как дела", "at dot at dot", "la un un de"):
         assert found(clean) == [], clean
 
 
