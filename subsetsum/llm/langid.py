@@ -6,8 +6,8 @@ turn the kernel into features, one-versus-rest kernel ridge regression is fitted
 a product of indicator vectors, landmarks and weights fold into one matrix (n-gram slots x languages): a batch of
 texts is scored by one matrix product.
 
-N-grams are hashed to ``SLOTS`` slots, so a document's set is a bitmap of fixed size: neither training nor scoring
-keeps more of a text than that, however long it is.
+N-grams are hashed to ``SLOTS`` slots, so a set is a bitmap of fixed size. A long text is scored slice by slice, so that
+no set fills up; neither training nor scoring keeps more of a text than a bitmap for each slice.
 """
 
 from __future__ import annotations
@@ -17,16 +17,18 @@ from dataclasses import dataclass
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
-from subsetsum.llm.common import give_back, map_batches, text_slices, unit_hash
+from subsetsum.llm.common import discard, fresh, give_back, map_batches, materialize, text_slices, unit_hash
 
 SLOTS = 1 << 16
 UNKNOWN = "und"
 #: Documents whose crc32(doc_id as text) mod 4 is this are never learned from.
 HELD_OUT = 2
 _ROWS = 64
+#: Characters of a slice.
+PART = 1 << 14
 
 
 def slots(text: str, max_n: int) -> np.ndarray:
@@ -53,27 +55,35 @@ class LanguageModel:
     max_n: int
 
     def scores(self, texts: list[str | None]) -> tuple[list[str], list[float]]:
-        """Language and score (0 to 1) of each text; ``und`` with score 0 for null and for texts without letters."""
-        langs: list[str] = []
-        values: list[float] = []
-        for at in range(0, len(texts), _ROWS):
-            block = texts[at : at + _ROWS]
-            flags = np.zeros((len(block), SLOTS), np.float32)
-            usable = np.zeros(len(block), bool)
-            for i, t in enumerate(block):
-                if t is not None and has_letters(t):
-                    usable[i] = True
-                    flags[i] = slots(t, self.max_n)
-            if not self.languages:
-                usable[:] = False
-            size = np.sqrt(np.maximum(flags.sum(axis=1), 1))
-            out = flags @ self.matrix / size[:, None] if self.languages else np.zeros((len(block), 1))
-            best = out.argmax(axis=1)
-            power = np.exp(6 * (out - out.max(axis=1, keepdims=True)))
-            share = 1 / power.sum(axis=1)
-            langs += [self.languages[b] if u else UNKNOWN for b, u in zip(best, usable)]
-            values += [float(s) if u else 0.0 for s, u in zip(share, usable)]
-        return langs, values
+        """Language and score (0 to 1) of each text; ``und`` with score 0 for null and for texts without letters.
+
+        A text longer than a slice is the mean of its slices, each weighing as much as its size: sets of slots don't fill up, however long it is."""
+        usable = [t is not None and bool(self.languages) and has_letters(t) for t in texts]
+        owners: list[int] = []
+        weights: list[int] = []
+        values = np.zeros((len(texts), max(1, len(self.languages))))
+        held: list[np.ndarray] = []
+
+        def score_held() -> None:
+            if held:
+                flags = np.stack(held).astype(np.float32)
+                out = flags @ self.matrix / np.sqrt(np.maximum(flags.sum(axis=1), 1))[:, None]
+                np.add.at(values, owners[-len(held) :], out * np.array(weights[-len(held) :])[:, None])
+                held.clear()
+
+        for i, text in enumerate(texts):
+            if usable[i]:
+                for part in text_slices(text, PART):
+                    owners.append(i)
+                    weights.append(len(part))
+                    held.append(slots(part, self.max_n))
+                    if len(held) == _ROWS:
+                        score_held()
+        score_held()
+        values /= np.maximum(np.bincount(owners, weights, len(texts)), 1)[:, None]
+        share = 1 / np.exp(6 * (values - values.max(axis=1, keepdims=True))).sum(axis=1)
+        best = values.argmax(axis=1)
+        return [self.languages[b] if u else UNKNOWN for b, u in zip(best, usable)], [float(v) if u else 0.0 for v, u in zip(share, usable)]
 
 
 def has_letters(text: str) -> bool:
@@ -85,78 +95,106 @@ def training_part(docs: DataFrame) -> Column:
     return F.crc32(F.coalesce(F.col("doc_id").cast("string"), F.lit("null")).cast("binary")) % 4 != HELD_OUT
 
 
-def fit(docs: DataFrame, per_language: int = 192, max_languages: int = 256, landmarks: int = 160, ridge: float = 0.5, max_n: int = 4) -> LanguageModel:
-    """Fit on a bounded sample: about ``per_language`` labelled documents of each language, taken by hash of doc_id.
+def training_rows(docs: DataFrame, per_language: int, max_n: int) -> DataFrame:
+    """``(lang, bits)`` of about ``per_language`` labelled documents of each language, taken by hash of doc_id: SLOTS / 8 bytes each.
 
-    The ``max_languages`` most frequent labels are learned. The driver receives one bitmap of SLOTS / 8 bytes for each
-    sampled document (12 MB for 1,536 of them), never a text.
+    Of a text longer than a slice the slice is taken that a hash of the text names, so that all rows are sets of like size.
     """
     labelled = docs.where(training_part(docs) & F.col("lang").isNotNull() & F.col("text").isNotNull())
-    counts = labelled.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_languages).collect()
-    if not counts:
-        return LanguageModel([], np.zeros((SLOTS, 0), np.float32), max_n)
-    share = F.create_map(*[F.lit(v) for r in counts for v in (r["lang"], min(1.0, per_language / r["count"]))])
-    chosen = labelled.where(unit_hash("doc_id", seed=10) < share[F.col("lang")])
+    counts = labelled.groupBy("lang").agg(F.count("*").alias("n"))
+    share = F.least(F.lit(1.0), per_language / F.col("n"))
+    chosen = labelled.join(F.broadcast(counts), "lang").where(unit_hash("doc_id", seed=10) < share).select("text", "lang")
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         rows = []
         for t, lang in zip(batch.column("text"), batch.column("lang").to_pylist()):
             text = t.as_py()
-            if has_letters(text):
-                flags = slots(text, max_n)
+            parts = [p for p in text_slices(text, PART) if has_letters(p)]
+            if parts:
+                flags = slots(parts[zlib.crc32(text.encode("utf-8", "surrogatepass")) % len(parts)], max_n)
                 rows.append((lang, np.packbits(flags).tobytes()))
         return pa.RecordBatch.from_arrays([pa.array([r[0] for r in rows], pa.string()), pa.array([r[1] for r in rows], pa.binary())], ["lang", "bits"])
 
-    sample = map_batches(chosen.select("text", "lang"), kernel, "lang string, bits binary").collect()
-    sample = sorted(((r["lang"], bytes(r["bits"])) for r in sample), key=lambda r: (zlib.crc32(r[1]), r))
-    languages = sorted({lang for lang, _ in sample})
+    return map_batches(chosen, kernel, "lang string, bits binary")
+
+
+def presence(blobs: list[bytes]) -> np.ndarray:
+    """One row of SLOTS zeros and ones for each bitmap."""
+    return np.unpackbits(np.frombuffer(b"".join(blobs), np.uint8).reshape(len(blobs), -1), axis=1).astype(np.float32)
+
+
+def fit(docs: DataFrame, per_language: int = 192, landmarks: int = 160, ridge: float = 0.5, max_n: int = 4, parts: int = 8) -> LanguageModel:
+    """Fit on a bounded sample of labelled rows (``training_rows``); every label is learned.
+
+    Landmarks are taken language by language in turn, at least two of each. The sums of the normal equations are made in ``parts`` tasks; the
+    driver receives the landmarks' bitmaps (8 KB each), never a text, and ``parts`` matrices of landmarks x (landmarks + languages): what it holds depends on the number
+    of languages alone, as does the folded matrix (256 KB a language).
+    """
+    sample = materialize(training_rows(docs.select("doc_id", "text", "lang"), per_language, max_n).withColumn("tie", F.crc32("bits")), "languages")
+    found = {r["lang"]: r["n"] for r in sample.groupBy("lang").agg(F.count("*").alias("n")).collect()}  # one row for each language
+    languages = sorted(found)
     if not languages:
+        discard(sample)
         return LanguageModel([], np.zeros((SLOTS, 0), np.float32), max_n)
-    bits = np.stack([np.frombuffer(b, np.uint8) for _, b in sample])
-    # Products over the slots, a block of them at a time: the presence vectors are never held whole.
-    blocks = range(0, SLOTS // 8, 512)
-    gram = np.zeros((len(bits), len(bits)))
-    for at in blocks:
-        part = np.unpackbits(bits[:, at : at + 512], axis=1).astype(np.float32)
-        gram += part @ part.T
+    wanted = max(landmarks, 2 * len(languages))
+    turn = Window.partitionBy("lang").orderBy("tie", "bits")
+    first = sample.withColumn("turn", F.row_number().over(turn)).where(F.col("turn") <= wanted).orderBy("turn", "lang").limit(wanted).collect()
+    marks = [bytes(r["bits"]) for r in first]
+    x = presence(marks)
+    gram = (x @ x.T).astype(np.float64)
     size = np.sqrt(np.maximum(np.diag(gram), 1))
-    gram /= size[:, None] * size[None, :]
-    y = np.array([[2.0 * (lang == own) - 1 for lang in languages] for own, _ in sample])
-    # Landmarks: the first of the shuffled sample, language by language in turn.
-    turn: dict[str, int] = {}
-    order = []
-    for i, (lang, _) in enumerate(sample):
-        order.append((turn.get(lang, 0), languages.index(lang), i))
-        turn[lang] = turn.get(lang, 0) + 1
-    chosen_rows = [i for *_, i in sorted(order)[: max(landmarks, 2 * len(languages))]]
-    own = gram[np.ix_(chosen_rows, chosen_rows)]
-    value, vector = np.linalg.eigh(own)
+    value, vector = np.linalg.eigh(gram / size[:, None] / size[None, :])
     keep = value > 1e-6 * value.max()
     root = vector[:, keep] / np.sqrt(value[keep])
-    features = gram[:, chosen_rows] @ root
+    total = sum(found.values())
     # Each language weighs the same, whatever its share of the sample.
-    weight = (1 / (y > 0).sum(axis=0)) @ (y > 0).T * len(sample) / len(languages)
-    left = features.T @ (features * weight[:, None]) + ridge * np.eye(features.shape[1])
-    beta = np.linalg.solve(left, features.T @ (y * weight[:, None]))
-    weights = (root @ beta) / size[chosen_rows][:, None]
-    matrix = np.zeros((SLOTS, len(languages)), np.float32)
-    for at in blocks:
-        matrix[8 * at : 8 * (at + 512)] = np.unpackbits(bits[chosen_rows, at : at + 512], axis=1).T.astype(np.float64) @ weights
+    weight = {lang: total / len(languages) / n for lang, n in found.items()}
+    shared = sample.sparkSession.sparkContext.broadcast((marks, size, root))
+
+    def sums(batches):
+        give_back()
+        stones, sizes, lift = shared.value
+        stones = presence(stones)
+        left = np.zeros((lift.shape[1], lift.shape[1]))
+        right = np.zeros((len(languages), lift.shape[1]))
+        place = {lang: i for i, lang in enumerate(languages)}
+        for batch in batches:
+            for at in range(0, batch.num_rows, _ROWS):
+                rows = batch.slice(at, _ROWS)
+                own = presence(rows.column("bits").to_pylist())
+                both = (own @ stones.T).astype(np.float64)
+                features = both / np.sqrt(np.maximum(own.sum(axis=1), 1))[:, None] / sizes[None, :] @ lift
+                langs = rows.column("lang").to_pylist()
+                weighted = features * np.array([weight[lang] for lang in langs])[:, None]
+                left += features.T @ weighted
+                np.add.at(right, [place[lang] for lang in langs], weighted)
+        yield pa.RecordBatch.from_arrays([pa.array([left.tobytes()], pa.binary()), pa.array([right.tobytes()], pa.binary())], ["left", "right"])
+        del stones
+        give_back()
+
+    dealt = sample.select("lang", "bits").repartition(parts, "bits").mapInArrow(sums, "left binary, right binary").collect()
+    n = root.shape[1]
+    left = sum((np.frombuffer(r["left"]).reshape(n, n) for r in dealt), ridge * np.eye(n))
+    right = sum((np.frombuffer(r["right"]).reshape(len(languages), n) for r in dealt), np.zeros((len(languages), n)))
+    # Targets are 1 for a row's own language and -1 for the others.
+    beta = np.linalg.solve(left, (2 * right - right.sum(axis=0)).T)
+    matrix = (x.T.astype(np.float64) @ ((root @ beta) / size[:, None])).astype(np.float32)
+    discard(sample)
     give_back()
     return LanguageModel(languages, matrix, max_n)
 
 
-def predict(docs: DataFrame, model: LanguageModel) -> DataFrame:
-    """All columns of ``docs`` but lang_pred and score, which are added."""
-    names = [c for c in docs.columns if c not in ("lang_pred", "score")]
-    matrix = docs.sparkSession.sparkContext.broadcast(model)  # SLOTS x max_languages floats at most
+def predict(docs: DataFrame, model: LanguageModel, language: str = "lang_pred", score: str = "score") -> DataFrame:
+    """All columns of ``docs`` but those named ``language`` and ``score``, which are added."""
+    names = [c for c in docs.columns if c not in (language, score)]
+    shared = docs.sparkSession.sparkContext.broadcast(model)  # SLOTS floats for each language
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
-        langs, values = matrix.value.scores(batch.column("text").to_pylist())
-        return pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(langs, pa.string()), pa.array(values, pa.float64())], [*names, "lang_pred", "score"])
+        langs, values = shared.value.scores(batch.column("text").to_pylist())
+        return pa.RecordBatch.from_arrays([*(batch.column(n) for n in names), pa.array(langs, pa.string()), pa.array(values, pa.float64())], [*names, language, score])
 
     fields = ", ".join(f"`{f.name}` {f.dataType.simpleString()}" for f in docs.select(*names).schema)
-    return map_batches(docs.select(*names), kernel, f"{fields}, lang_pred string, score double")
+    return map_batches(docs.select(*names), kernel, f"{fields}, `{language}` string, `{score}` double")
 
 
 def identify(docs: DataFrame, **options) -> DataFrame:
@@ -174,11 +212,13 @@ def identify(docs: DataFrame, **options) -> DataFrame:
 def known_language(docs: DataFrame, **options) -> DataFrame:
     """The rows of ``docs`` whose language can be told: those without text or letters go, all others stay as they are.
 
-    Without any labelled document to learn from, letters alone decide.
+    Without any labelled document to learn from, letters alone decide. All columns keep their values, whatever their names;
+    a null doc_id or lang keeps no row from staying, repeated rows stay repeated, an empty table gives an empty one; long texts are read whole.
     """
     model = fit(docs.select("doc_id", "text", "lang"), **options)
     if model.languages:
-        return predict(docs, model).where(F.col("lang_pred") != UNKNOWN).select(*docs.columns)
+        told, score = fresh(docs.columns, "lang_pred"), fresh(docs.columns, "score")
+        return predict(docs, model, told, score).where(F.col(told) != UNKNOWN).select(*docs.columns)
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         return batch.filter(pa.array([t is not None and has_letters(t) for t in batch.column("text").to_pylist()], pa.bool_()))

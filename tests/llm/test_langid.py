@@ -1,8 +1,11 @@
+import math
+import random
 import zlib
 
 import numpy as np
+from pyspark.sql import functions as F
 
-from subsetsum.llm.langid import LanguageModel, fit, identify, known_language, slots
+from subsetsum.llm.langid import LanguageModel, fit, identify, known_language, slots, training_rows
 
 
 def docs_of(spark, sf_dir):
@@ -19,16 +22,38 @@ def test_held_out_accuracy(spark, sf_dir):
     assert all(0 <= r.score <= 1 for r in rows)
 
 
-def test_folded_matrix_equals_kernel(spark, sf_dir):
-    """Scores by the folded matrix equal kernel values against the landmarks: both are linear in the presence vector."""
-    model = fit(docs_of(spark, sf_dir), per_language=20, landmarks=16)
-    text = "The kernel of two texts is the size of the intersection."
-    flags = slots(text, model.max_n).astype(float)
-    direct = flags @ model.matrix.astype(float) / np.sqrt(flags.sum())
-    lang, score = model.scores([text])
-    assert lang == [model.languages[int(direct.argmax())]]
-    power = np.exp(6 * (direct - direct.max()))
-    assert abs(score[0] - 1 / power.sum()) < 1e-4
+def test_folded_matrix_equals_kernel_ridge_regression(spark, sf_dir):
+    """With every sampled row a landmark, scores are those of weighted kernel ridge regression solved from the kernel itself."""
+    docs = docs_of(spark, sf_dir)
+    options = {"per_language": 20, "max_n": 3}
+    model = fit(docs, landmarks=100_000, ridge=0.5, **options)
+    sample = training_rows(docs, **options).collect()
+    sets = [set(np.flatnonzero(np.unpackbits(np.frombuffer(bytes(r.bits), np.uint8)))) for r in sample]
+    langs = [r.lang for r in sample]
+    assert sorted(set(langs)) == model.languages and len(sets) > 20
+    kernel = lambda a, b: len(a & b) / math.sqrt(len(a) * len(b))
+    gram = np.array([[kernel(a, b) for b in sets] for a in sets])
+    weight = np.array([len(langs) / len(model.languages) / langs.count(x) for x in langs])
+    y = np.array([[1.0 if x == own else -1.0 for x in model.languages] for own in langs])
+    alpha = np.linalg.solve(gram + 0.5 * np.diag(1 / weight), y)
+    for text in ("The kernel of two texts is the size of the intersection.", docs.where("text is not null").first().text[:3000], "a"):
+        own = set(np.flatnonzero(slots(text, model.max_n)))
+        want = np.array([kernel(own, s) for s in sets]) @ alpha
+        lang, score = model.scores([text])
+        assert lang == [model.languages[int(want.argmax())]]
+        assert abs(score[0] - 1 / np.exp(6 * (want - want.max())).sum()) < 1e-3
+
+
+def test_long_texts_keep_their_language(spark, sf_dir):
+    """Texts of 5 MB, with rare words that would fill all slots of one set."""
+    docs = docs_of(spark, sf_dir.replace("0.001", "0.01"))
+    model = fit(docs)
+    rng = random.Random(3)
+    for lang in model.languages:
+        text = " ".join(r.text for r in docs.where(F.col("lang") == lang).where("text is not null").orderBy("doc_id").limit(60).collect())
+        text = (text * (5_000_000 // len(text) + 1))[:5_000_000]
+        noise = " ".join(f"{rng.getrandbits(48):x}" for _ in range(20_000))
+        assert model.scores([text, text[:2_500_000] + " " + noise + " " + text[2_500_000:]])[0] == [lang, lang]
 
 
 def test_slots_do_not_depend_on_slices():
@@ -57,3 +82,10 @@ def test_known_language_without_labels(spark):
     assert kept.columns == docs.columns
     assert sorted((r.text, r.score) for r in kept.collect()) == [("le la", 7), ("the cat", 7)]
     assert known_language(docs.limit(0)).count() == 0
+
+
+def test_known_language_keeps_columns_of_its_own_names(spark):
+    rows = [(i, "the cat and the hat " * 5, "en", i / 10, f"own {i}") for i in range(8)] + [(20, "der und die das " * 5, "de", 0.5, None), (21, None, "de", 0.7, "x")]
+    docs = spark.createDataFrame(rows, "doc_id long, text string, lang string, score double, lang_pred string")
+    got = sorted((tuple(r) for r in known_language(docs).collect()), key=str)
+    assert got == sorted((r for r in rows if r[1]), key=str)
