@@ -96,7 +96,8 @@ def sorted_turns(turns: DataFrame) -> DataFrame:
 def fit_roles(placed: DataFrame, max_roles: int = 8, share: float = 0.75) -> RoleModel:
     """Count over the labelled turns of ``share`` of all conversations (by hash); the ``max_roles`` most frequent roles are states.
 
-    Counts are sums over all those rows; the driver gets roles x values of them. Transitions are counted within blocks.
+    Counts are sums over all those rows; the driver gets roles x values of them. The turn before a part's first one is the last of an earlier part, so
+    the model does not depend on how turns are dealt.
     """
     learned = placed.where(F.col("role").isNotNull()).withColumn("use", unit_hash("conv_id", seed=6) < share)
     names = [r["role"] for r in learned.where("use").groupBy("role").count().orderBy(F.desc("count"), "role").limit(max_roles).collect()]
@@ -109,10 +110,15 @@ def fit_roles(placed: DataFrame, max_roles: int = 8, share: float = 0.75) -> Rol
     for r in known.groupBy("role", *FEATURES).count().collect():
         for f in FEATURES:
             emit[f][at[r["role"]], r[f]] += r["count"]
-    order = Window.partitionBy("part", "block").orderBy("seq")
-    pairs = known.withColumn("before", F.lag("role").over(order)).withColumn("same", F.coalesce(F.lag("conv_id").over(order).eqNullSafe(F.col("conv_id")), F.lit(False)))
+    turn = F.struct("conv_id", "role")
+    # A part is one range of the sorted turns; of each, the last labelled turn is handed on to the next that has any.
+    tails = known.groupBy("part").agg(F.max_by(turn, "seq").alias("tail"))
+    given = tails.select("part", F.lag("tail").over(Window.orderBy("part")).alias("tail"))  # one row for each part
+    pairs = known.withColumn("own", F.lag(turn).over(Window.partitionBy("part").orderBy("seq"))).join(F.broadcast(given), "part")
+    before = F.coalesce("own", "tail")
+    pairs = pairs.select("role", F.when(before["conv_id"].eqNullSafe(F.col("conv_id")), before["role"]).alias("before"))
     move, start = np.ones((len(roles), len(roles))), np.ones(len(roles))
-    for r in pairs.withColumn("before", F.when(F.col("same"), F.col("before"))).groupBy("before", "role").count().collect():
+    for r in pairs.groupBy("before", "role").count().collect():
         if r["before"] is None:
             start[at[r["role"]]] += r["count"]
         else:

@@ -51,3 +51,53 @@ def test_markers_and_edges(spark):
     labelled = plain.selectExpr("conv_id", "turn", "text", "case when turn = 0 then 'system' else 'user' end role")
     placed = sorted_turns(labelled)
     assert recover_roles(placed, fit_roles(placed, share=1.0)).count() == len(rows)
+
+
+def one_pass(rows):
+    """Model and roles by a plain pass over the sorted turns of each conversation."""
+    roles = sorted({r["role"] for r in rows if r["role"]})
+    at = {r: i for i, r in enumerate(roles)}
+    start, move = np.ones(len(roles)), np.ones((len(roles), len(roles)))
+    emit = {f: np.ones((len(roles), n)) for f, n in FEATURES.items()}
+    by_conv = {}
+    for r in rows:
+        by_conv.setdefault(r["conv_id"], []).append(r)
+    for turns in by_conv.values():
+        before = None
+        for r in turns:
+            own = at[r["role"]]
+            for f in FEATURES:
+                emit[f][own, r[f]] += 1
+            if before is None:
+                start[own] += 1
+            else:
+                move[before, own] += 1
+            before = own
+    logs = lambda x: np.log(x / x.sum(axis=-1, keepdims=True))
+    model = RoleModel(roles, logs(start), logs(move), {f: logs(e) for f, e in emit.items()})
+    told = {}
+    for conv, turns in by_conv.items():
+        path = model.decode(model.scores(pd.DataFrame([{f: r[f] for f in FEATURES} for r in turns])))
+        for r, p in zip(turns, path):
+            told[conv, r["turn"]] = roles[p]
+    return model, told
+
+
+def test_query_equals_one_pass(spark, sf_dir, monkeypatch):
+    """The fitted model and all roles are those of one pass, however turns are dealt and cut into blocks."""
+    turns = spark.read.parquet(f"{sf_dir}/conversations.parquet")
+    placed = sorted_turns(turns)
+    rows = [r.asDict() for r in placed.orderBy("seq").collect()]
+    want, told = one_pass(rows)
+    for parts, block in (("8", chat.BLOCK), ("3", 5)):
+        monkeypatch.setattr(chat, "BLOCK", block)
+        before = spark.conf.get("spark.sql.shuffle.partitions")
+        spark.conf.set("spark.sql.shuffle.partitions", parts)
+        try:
+            model = fit_roles(sorted_turns(turns), share=1.0)
+            got = {(r.conv_id, r.turn): r.role_pred for r in format_chats(turns, share=1.0).collect()}
+        finally:
+            spark.conf.set("spark.sql.shuffle.partitions", before)
+        assert model.roles == want.roles and np.allclose(model.start, want.start) and np.allclose(model.move, want.move)
+        assert all(np.allclose(model.emit[f], want.emit[f]) for f in FEATURES)
+        assert got == told
