@@ -15,6 +15,7 @@ from __future__ import annotations
 import math
 from collections.abc import Iterator
 from dataclasses import dataclass
+from functools import reduce
 
 import numpy as np
 import pandas as pd
@@ -26,6 +27,10 @@ from subsetsum.llm.common import map_batches, materialize
 from subsetsum.llm.components import connected_components
 
 
+#: Bytes of vectors that the driver takes as a sample.
+SAMPLE_BYTES = 64 << 20
+
+
 @dataclass(frozen=True)
 class Quantizer:
     centroids: np.ndarray  # lists x dims
@@ -40,7 +45,8 @@ class Quantizer:
         """Home list of each row, distances to the centroids, and the other lists to visit."""
         d2 = np.maximum((x**2).sum(1)[:, None] - 2 * x @ self.centroids.T + (self.centroids**2).sum(1), 0)
         home = d2.argmin(1)
-        between = np.sqrt(np.maximum(((self.centroids[home][:, None, :] - self.centroids[None]) ** 2).sum(2), 1e-12))
+        size, own = (self.centroids**2).sum(1), self.centroids[home]
+        between = np.sqrt(np.maximum(size[home][:, None] + size[None] - 2 * own @ self.centroids.T, 1e-12))
         border = (d2 - d2[np.arange(len(x)), home][:, None]) / (2 * between)
         near = border <= self.reach
         near[np.arange(len(x)), home] = False
@@ -59,11 +65,18 @@ class Quantizer:
         return ((parts[:, :, None, :] - self.codes[None]) ** 2).sum(3)
 
 
+def nearest(x: np.ndarray, c: np.ndarray) -> np.ndarray:
+    """Number of the nearest row of ``c`` for each row of ``x``, a bounded block of distances at a time."""
+    step = max(16, (1 << 22) // len(c))
+    size = (c**2).sum(1)
+    return np.concatenate([(size - 2 * x[at : at + step] @ c.T).argmin(1) for at in range(0, len(x), step)])
+
+
 def k_means(x: np.ndarray, k: int, rounds: int, rng: np.random.Generator) -> np.ndarray:
     k = min(k, len(x))
     c = x[rng.choice(len(x), k, replace=False)].copy()
     for _ in range(rounds):
-        own = ((c**2).sum(1) - 2 * x @ c.T).argmin(1)
+        own = nearest(x, c)
         n = np.bincount(own, minlength=k)
         s = np.zeros_like(c)
         np.add.at(s, own, x)
@@ -72,19 +85,27 @@ def k_means(x: np.ndarray, k: int, rounds: int, rng: np.random.Generator) -> np.
     return c
 
 
-def fit_quantizer(sample: np.ndarray, total: int, cosine: float, parts: int = 8, codes: int = 32, sigmas: float = 1.5, max_lists: int = 4096) -> Quantizer:
-    """Fit on unit vectors. ``sigmas``: how many standard deviations of a neighbour's place, seen across a border, are covered."""
+def effective_dimensions(rest: np.ndarray) -> float:
+    """Number of directions that the rests vary in: squared trace of their covariance over the sum of its squared entries, 1 at least."""
+    spread = rest.T @ rest
+    return max(1.0, float(np.trace(spread) ** 2 / max((spread**2).sum(), 1e-300)))
+
+
+def fit_quantizer(sample: np.ndarray, total: int, cosine: float, parts: int = 8, codes: int = 32, sigmas: float = 1.5, max_lists: int = 32_768) -> Quantizer:
+    """Fit on unit vectors. ``sigmas``: how many standard deviations of a neighbour's place, seen across a border, are covered.
+
+    With ``sigmas`` the square root of the number of dimensions, or more, every link is found: a neighbour within the radius lies no farther beyond any border."""
     rng = np.random.default_rng(7)
     dims = sample.shape[1]
     parts = next(p for p in range(min(parts, dims), 0, -1) if dims % p == 0)
     lists = int(np.clip(math.isqrt(total), 1, min(max_lists, max(1, len(sample) // 8))))
     centroids = k_means(sample, lists, 8, rng)
-    rest = sample - centroids[((centroids**2).sum(1) - 2 * sample @ centroids.T).argmin(1)]
+    rest = sample - centroids[nearest(sample, centroids)]
     books = [k_means(np.ascontiguousarray(p), codes, 8, rng) for p in np.split(rest, parts, axis=1)]
     size = max(map(len, books))
     books = [np.vstack([b, np.repeat(b[:1], size - len(b), axis=0)]) for b in books]
     radius = math.sqrt(2 - 2 * cosine)
-    return Quantizer(centroids, np.stack(books), sigmas * radius / math.sqrt(dims))
+    return Quantizer(centroids, np.stack(books), radius * min(1.0, sigmas / math.sqrt(effective_dimensions(rest))))
 
 
 def component_type(vectors: DataFrame) -> str:
@@ -100,7 +121,7 @@ def unit_rows(blobs: list[bytes], kind: str) -> np.ndarray:
 
 
 def usable_vectors(vectors: DataFrame) -> DataFrame:
-    """``(vec_id, key, blob)`` of rows whose vector is not null, not zero, of the usual length and finite throughout."""
+    """``(vec_id, key, blob)`` of rows whose vector is not null, not zero and finite throughout."""
 
     dtype = component_type(vectors)
 
@@ -147,12 +168,12 @@ def link_block(group: pd.DataFrame, q: Quantizer, cosine: float, kind: str) -> t
         good[s:e] = np.einsum("ij,ij->i", x[i[s:e]], x[j[s:e]]) >= cosine
     i, j = i[good], j[good]
     # A pair of different homes that meets in both is taken in the list of the smaller number.
-    seen = [set(v) for v in group["visits"]]
-    mixed = np.flatnonzero(home[i] != home[j])
-    twice = np.zeros(len(i), bool)
-    for k in mixed:
-        member, guest = (i[k], j[k]) if at_home[i[k]] else (j[k], i[k])
-        twice[k] = home[guest] < lst and home[guest] in seen[member]
+    visits = group["visits"].to_numpy()
+    owner = np.repeat(np.arange(len(visits)), [len(v) for v in visits])
+    lists = len(q.centroids)
+    seen = owner * lists + np.concatenate([np.zeros(0, np.int64), *visits]).astype(np.int64)
+    member, guest = np.where(at_home[i], i, j), np.where(at_home[i], j, i)
+    twice = (home[i] != home[j]) & (home[guest] < lst) & np.isin(member * lists + home[guest], seen)
     return x, i[~twice], j[~twice]
 
 
@@ -169,36 +190,47 @@ def forest(n: int, i: np.ndarray, j: np.ndarray) -> np.ndarray:
             return label
 
 
-def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int = 32_768, min_block: int = 128, max_block: int = 2048, **options) -> DataFrame:
+def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int = 32_768, **options) -> DataFrame:
     """Link all rows of ``vectors(vec_id, embedding)`` whose cosine is at least ``cosine``.
 
     Returns vec_id, n_links (other rows linked directly), component_id (smallest vec_id reachable), kept
     (vec_id = component_id). Rows whose vector is null, empty or zero, or has null or non-finite components, link with
-    nothing and are kept, as are those of another length than most have; equal vectors are one vector of that weight.
-    The quantiser is fitted on at most about ``sample_rows`` vectors taken by hash; all vectors are indexed. No link below the
-    threshold is made; one above it is missed only where neither vector visits the other's list (README: recall).
+    nothing and are kept; vectors of different lengths don't link, those of each length have an index of their own. Equal vectors are one vector of that weight; rows with a
+    null vec_id link with nothing; repeated rows are repeated; an empty table gives an empty result; other columns are ignored.
+    A quantiser is fitted on at most about ``sample_rows`` vectors taken by hash, or 8 for each list where those are more
+    (64 MB at most); all vectors are indexed. No link below the threshold is made; one above it is missed only where neither vector visits
+    the other's list (README: recall), and none with ``sigmas`` the square root of the dimensions.
     """
-    spark = vectors.sparkSession
     kind = component_type(vectors)
-    usable = materialize(usable_vectors(vectors), "vectors")
+    usable = materialize(usable_vectors(vectors).where("vec_id is not null"), "vectors")
     base = vectors.select(F.col("vec_id").cast("long").alias("vec_id"))
-    sizes = usable.groupBy(F.length("blob").alias("n")).count().orderBy(F.desc("count"), "n").limit(1).collect()
+    sizes = [r["n"] for r in usable.groupBy(F.length("blob").alias("n")).count().orderBy("n").collect()]  # one row for each length
     lonely = base.select("vec_id", F.lit(0).cast("long").alias("n_links"), F.col("vec_id").alias("component_id"), F.lit(True).alias("kept"))
     if not sizes:
         return lonely
-    usable = usable.where(F.length("blob") == sizes[0]["n"])
+    linked = reduce(DataFrame.unionByName, [_linked(usable.where(F.length("blob") == n), kind, cosine, sample_rows, **options) for n in sizes])
+    out = linked.select("vec_id", "n_links", "component_id", (F.col("vec_id") == F.col("component_id")).alias("kept"))
+    rest = lonely.where("vec_id is not null").join(linked.select("vec_id").distinct(), "vec_id", "left_anti")
+    return out.unionByName(rest).unionByName(lonely.where("vec_id is null"))
+
+
+def _linked(usable: DataFrame, kind: str, cosine: float, sample_rows: int, min_block: int = 128, max_block: int = 2048, **options) -> DataFrame:
+    """``(vec_id, n_links, component_id)`` of usable vectors of one length."""
+    spark = usable.sparkSession
     classes = materialize(usable.groupBy("key").agg(F.min("vec_id").alias("rep"), F.count("*").alias("weight"), F.first("blob").alias("blob")), "classes")
-    total = classes.count()
-    share = min(1.0, sample_rows / total)
+    facts = classes.agg(F.count("*").alias("n"), F.max(F.length("blob")).alias("bytes")).first()
+    total = facts["n"]
+    share = min(1.0, min(max(sample_rows, 8 * math.isqrt(total)), max(1024, SAMPLE_BYTES // facts["bytes"])) / total)
     rows = classes.where(F.pmod(F.xxhash64("key"), F.lit(1 << 30)) < share * (1 << 30)).select("key", "blob").collect() or classes.limit(1).select("key", "blob").collect()
     sample = unit_rows([bytes(r["blob"]) for r in sorted(rows, key=lambda r: r["key"])], kind)
     shared = spark.sparkContext.broadcast(fit_quantizer(sample, total, cosine, **options))  # at most max_lists centroids
 
     def index(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         q = shared.value
+        step = int(np.clip((1 << 21) // len(q.centroids), 16, 512))
         for whole in batches:
-            for s in range(0, whole.num_rows, 512):
-                batch = whole.slice(s, 512)
+            for s in range(0, whole.num_rows, step):
+                batch = whole.slice(s, step)
                 home, _, visits = q.place(unit_rows(batch.column("blob").to_pylist(), kind))
                 yield pa.RecordBatch.from_arrays(
                     [*(batch.column(c) for c in ("rep", "weight", "blob")), pa.array(home, pa.int32()), pa.array(visits, pa.list_(pa.int32()))], ["rep", "weight", "blob", "home", "visits"]
@@ -206,12 +238,12 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int =
 
     placed = materialize(classes.select("rep", "weight", "blob").mapInArrow(index, "rep long, weight long, blob binary, home int, visits array<int>"), "lists")
     pool = placed.select("*", F.explode(F.concat(F.array("home"), "visits")).alias("list"))
-    fill = pool.groupBy("list").count().collect()  # one row for each list, max_lists at most
-    block = int(np.clip(sum(r["count"] for r in fill) / max(1, len(fill)), min_block, max_block))
-    blocks = F.create_map(*[F.lit(v) for r in fill for v in (r["list"], -(-r["count"] // block))])[F.col("list")]
+    fill = materialize(pool.groupBy("list").agg(F.count("*").alias("filled")), "fill")  # one row for each list, max_lists at most
+    block = int(np.clip(fill.agg(F.avg("filled")).first()[0], min_block, max_block))
     own = F.pmod(F.xxhash64("rep"), F.col("n"))
     dealt = (
-        pool.withColumn("n", blocks)
+        pool.join(F.broadcast(fill), "list")
+        .withColumn("n", F.ceil(F.col("filled") / block).cast("int"))
         .withColumn("own", own.cast("int"))
         .select("*", F.posexplode(F.sequence(F.lit(0), F.col("n") - 1)).alias("_", "other"))
         .select(
@@ -237,8 +269,4 @@ def near_duplicates(vectors: DataFrame, cosine: float = 0.95, sample_rows: int =
     by_class = classes.select("key", "rep", "weight").join(links, "rep", "left").join(comps.withColumnRenamed("id", "rep"), "rep", "left")
     # Keys of classes are unique; the rows of a hot class meet one row in a sort-merge join, which Spark can split.
     result = usable.select("vec_id", "key").join(by_class.hint("merge"), "key")
-    linked = result.select("vec_id", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))
-    rest = lonely.join(linked.select("vec_id").distinct(), "vec_id", "left_anti")
-    missed = base.where("vec_id is null").select("vec_id", F.lit(0).cast("long").alias("n_links"), F.lit(None).cast("long").alias("component_id"), F.lit(True).alias("kept"))
-    out = linked.select("vec_id", "n_links", "component_id", F.coalesce(F.col("vec_id") == F.col("component_id"), F.lit(True)).alias("kept"))
-    return out.where("vec_id is not null").unionByName(rest.where("vec_id is not null")).unionByName(missed)
+    return result.select("vec_id", (F.coalesce("links", F.lit(0)) + F.col("weight") - 1).alias("n_links"), F.coalesce("component", "rep").alias("component_id"))

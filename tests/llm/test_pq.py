@@ -73,3 +73,24 @@ def test_components_of_paths_stars_and_rings(spark):
     want = dict.fromkeys(range(1, 61), 1) | dict.fromkeys(range(100, 200), 100) | dict.fromkeys(range(300, 317), 300)
     assert got == want
     assert connected_components(spark.createDataFrame([], "u long, v long")).count() == 0
+
+
+def test_vectors_of_few_directions(spark):
+    """Vectors that vary in three of 64 dimensions: neighbours lie far beyond borders, and are found."""
+    rng = np.random.default_rng(11)
+    flat = rng.normal(size=(3, 64))
+    x = (rng.normal(size=(1500, 3)) @ flat).astype(np.float32)
+    rows = [(i, v.tolist()) for i, v in enumerate(x)]
+    got = {r.vec_id: r.n_links for r in near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), cosine=0.99).collect()}
+    unit = x.astype(np.float64)
+    unit /= np.sqrt((unit**2).sum(1, keepdims=True))
+    want = (unit @ unit.T >= 0.99).sum(1) - 1
+    assert sum(got.values()) >= 0.9 * want.sum() and all(got[i] <= n for i, n in enumerate(want))
+    exact = {r.vec_id: r.n_links for r in near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<float>"), cosine=0.99, sigmas=8.0).collect()}
+    assert [exact[i] for i in range(1500)] == want.tolist()
+
+
+def test_each_length_has_its_own_index(spark):
+    rows = [(1, [1.0, 0.0]), (2, [2.0, 0.0]), (3, [1.0, 0.0, 0.0]), (4, [3.0, 0.0, 0.0]), (5, [1.0]), (None, [1.0, 0.0]), (6, [0.0, 0.0])]
+    got = {r.vec_id: (r.n_links, r.component_id, r.kept) for r in near_duplicates(spark.createDataFrame(rows, "vec_id long, embedding array<float>")).collect()}
+    assert got == {1: (1, 1, True), 2: (1, 1, False), 3: (1, 3, True), 4: (1, 3, False), 5: (0, 5, True), 6: (0, 6, True), None: (0, None, True)}
