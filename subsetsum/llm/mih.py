@@ -8,6 +8,7 @@ bucket never holds more than its distinct codes.
 
 from __future__ import annotations
 
+from functools import reduce
 from itertools import combinations
 
 from pyspark.sql import Column, DataFrame, Window
@@ -19,27 +20,36 @@ BITS = 64
 
 
 def sign_code(vector: str | Column, bits: int = BITS) -> Column:
-    """Code whose bit i is set where component i is above zero; null if the vector is null, empty or has a null or NaN component."""
+    """Code whose bit i is set where component i is above zero, for components below ``bits``; null if the vector is null, empty or has a null or NaN component.
+
+    A long for up to 64 bits, an array of longs beyond."""
     v = F.col(vector) if isinstance(vector, str) else vector
-    bit = lambda i: F.when(F.get(v, F.lit(i)) > 0, F.shiftleft(F.lit(1).cast("long"), i)).otherwise(F.lit(0).cast("long"))
-    code = bit(0)
-    for i in range(1, bits):
-        code = code.bitwiseOR(bit(i))
+    bit = lambda i: F.when(F.get(v, F.lit(i)) > 0, F.shiftleft(F.lit(1).cast("long"), i % 64)).otherwise(F.lit(0).cast("long"))
+    words = [reduce(Column.bitwiseOR, [bit(i) for i in range(at, min(bits, at + 64))]) for at in range(0, max(bits, 1), 64)]
+    code = words[0] if len(words) == 1 else F.array(*words)
     return F.when((F.size(v) > 0) & ~F.exists(v, lambda x: x.isNull() | F.isnan(x)), code)
 
 
+def sign_bits(vectors: DataFrame, column: str) -> int:
+    """Bits that the longest vector needs."""
+    return max(1, vectors.agg(F.max(F.size(column))).first()[0] or 1)
+
+
 def masks(width: int, radius: int) -> list[int]:
     """All values of ``width`` bits with ``radius`` bits set."""
     return [sum(1 << b for b in bits) for bits in combinations(range(width), radius)]
 
 
-def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: int = 4) -> DataFrame:
+def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: int = 4, words: int = 1) -> DataFrame:
     """The k nearest rows of ``codes(id, code)`` for each row of ``queries(query_id, code)``, by distance, then id.
 
     Returns query_id, rank (from 1), id, distance; fewer rows where there are fewer codes. Rows with a null code or id are left out on
-    either side, repeated rows count once. Exact for any data: rounds go on until the k-th distance of each query is covered.
+    either side, repeated rows count once; texts play no part, other columns are ignored, an empty table on either side gives an empty result.
+    Codes are longs, or arrays of ``words`` longs, each cut into ``segments``. Exact for any data: rounds go on until the k-th distance of each query is covered.
     """
-    width = BITS // segments
+    width, segments, size = BITS // segments, words * segments, words * BITS
+    word = (lambda code, i: F.col(code)) if words == 1 else (lambda code, i: F.get(code, F.lit(i)))
+    apart = lambda a, b: reduce(Column.__add__, [F.bit_count(word(a, i).bitwiseXOR(word(b, i))) for i in range(words)])
     spark = codes.sparkSession
     rows = codes.select(F.col("id").cast("long").alias("id"), "code").where("id is not null and code is not null").distinct()
     # Ranks within a code are cut at k before they meet, so a hot code is pre-aggregated in each task.
@@ -47,30 +57,26 @@ def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: i
     first = rows.withColumn("part", F.pmod(F.xxhash64("id"), F.lit(64))).withColumn("n", F.row_number().over(own)).where(F.col("n") <= k)
     entries = first.groupBy("code").agg(F.slice(F.array_sort(F.collect_list("id")), 1, k).alias("ids"))
     entries = materialize(entries, "codes")
-    segment = lambda code, s: F.shiftrightunsigned(F.col(code), s * width).bitwiseAND((1 << width) - 1)
+    segment = lambda code, s: F.shiftrightunsigned(word(code, s * width // BITS), s * width % BITS).bitwiseAND((1 << width) - 1)
     index = entries.select("code", F.posexplode(F.array(*[segment("code", s) for s in range(segments)])).alias("segment", "value"))
     index = materialize(index.repartition("segment", "value"), "segments")
-    asked = materialize(queries.select(F.col("query_id").cast("long").alias("query_id"), F.col("code").alias("asked"), F.lit(BITS).alias("bound")).where("query_id is not null and asked is not null").distinct(), "queries")
+    asked = materialize(queries.select(F.col("query_id").cast("long").alias("query_id"), F.col("code").alias("asked"), F.lit(size).alias("bound")).where("query_id is not null and asked is not null").distinct(), "queries")
     total = entries.agg(F.sum(F.size("ids"))).first()[0] or 0
     want = min(k, total)
     best, active, parts = None, asked, []
     for radius in range(width + 1):
         if want == 0:
             break
-        flips = F.explode(F.array(*[F.lit(m).cast("long") for m in masks(width, radius)])) if radius < 3 else None
+        # A literal of at most C(16, 8) = 12,870 values, whatever the data.
+        flips = F.explode(F.from_json(F.lit(str(masks(width, radius))), "array<long>"))
         probes = active.select("query_id", "asked", "bound", F.posexplode(F.array(*[segment("asked", s) for s in range(segments)])).alias("segment", "own"))
-        if flips is not None:
-            probes = probes.select("query_id", "asked", "bound", "segment", "own", flips.alias("flip"))
-        else:
-            # At most 2^width rows, whatever the data.
-            table = spark.range(1 << width).where(F.bit_count("id") == radius).withColumnRenamed("id", "flip")
-            probes = probes.join(F.broadcast(table))
+        probes = probes.select("query_id", "asked", "bound", "segment", "own", flips.alias("flip"))
         probes = probes.select("query_id", "asked", "bound", "segment", F.col("own").bitwiseXOR(F.col("flip")).alias("value"))
         # What is farther than the k-th so far is dropped inside the join.
-        distance = F.bit_count(F.col("asked").bitwiseXOR(F.col("code")))
+        distance = apart("asked", "code")
         met = (probes["segment"] == index["segment"]) & (probes["value"] == index["value"]) & (distance <= F.col("bound"))
         seen = probes.join(index, met).select("query_id", "asked", "code").distinct()
-        hits = seen.join(entries, "code").select("query_id", "asked", F.bit_count(F.col("asked").bitwiseXOR(F.col("code"))).alias("distance"), F.explode("ids").alias("id"))
+        hits = seen.join(entries, "code").select("query_id", "asked", apart("asked", "code").alias("distance"), F.explode("ids").alias("id"))
         if best is not None:
             hits = hits.unionByName(best.join(active.select("query_id"), "query_id", "left_semi")).distinct()
         order = Window.partitionBy("query_id", "asked").orderBy("distance", "id")
@@ -80,7 +86,7 @@ def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: i
         done = now.groupBy("query_id", "asked").agg(F.max("distance").alias("far"), F.count("*").alias("n")).where((F.col("n") >= want) & (F.col("far") <= covered)).select("query_id", "asked")
         far = now.groupBy("query_id", "asked").agg(F.max("distance").alias("far"), F.count("*").alias("n")).where(F.col("n") >= want).drop("n")
         open_now = active.drop("bound").join(done, ["query_id", "asked"], "left_anti").join(far, ["query_id", "asked"], "left")
-        left = materialize(open_now.select("query_id", "asked", F.coalesce("far", F.lit(BITS)).alias("bound")), "active")
+        left = materialize(open_now.select("query_id", "asked", F.coalesce("far", F.lit(size)).alias("bound")), "active")
         parts.append(now.join(done, ["query_id", "asked"], "left_semi"))
         best, active = now.drop("rank"), left
         if active.isEmpty():

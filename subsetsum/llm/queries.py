@@ -15,7 +15,7 @@ from subsetsum.llm.jaccard import join_sets
 from subsetsum.llm.langid import identify
 from subsetsum.llm.licenses import document_licenses
 from subsetsum.llm.licenses import sql as license_sql
-from subsetsum.llm.mih import hamming_top_k, sign_code
+from subsetsum.llm.mih import hamming_top_k, sign_bits, sign_code
 from subsetsum.llm.packing import pack_documents
 from subsetsum.llm.pii import find_personal_data
 from subsetsum.llm.pq import near_duplicates
@@ -53,9 +53,11 @@ def op7_pq_near_duplicates(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 def op8_multi_index_top_k(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Ten nearest sign codes for every vector whose id is divisible by 50, against all vectors."""
-    codes = read_table(spark, sf_dir, "embeddings").select(F.col("vec_id").alias("id"), sign_code("embedding").alias("code"))
+    vectors = read_table(spark, sf_dir, "embeddings")
+    bits = sign_bits(vectors, "embedding")
+    codes = vectors.select(F.col("vec_id").alias("id"), sign_code("embedding", bits).alias("code"))
     queries = codes.where("id % 50 = 0").withColumnRenamed("id", "query_id")
-    return hamming_top_k(codes, queries)
+    return hamming_top_k(codes, queries, words=-(-bits // 64))
 
 
 def op9_segment_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -2,7 +2,7 @@ import random
 
 import pytest
 
-from subsetsum.llm.mih import hamming_top_k, masks, sign_code
+from subsetsum.llm.mih import hamming_top_k, masks, sign_bits, sign_code
 
 
 @pytest.mark.parametrize("segments", [4, 8])
@@ -40,3 +40,25 @@ def test_sign_code(spark):
     got = {r.i: r.c for r in spark.createDataFrame(rows, "i int, v array<float>").select("i", sign_code("v").alias("c")).collect()}
     assert got == {1: 9, 2: None, 3: None, 4: None, 5: None, 6: -1}
     assert len(masks(16, 3)) == 560
+
+
+def test_codes_of_several_words(spark):
+    """Vectors of over 64 components: every component counts."""
+    rng = random.Random(5)
+    base = [[rng.choice([-1.0, 1.0]) for _ in range(100)] for _ in range(12)]
+    rows = []
+    for i in range(300):
+        v = list(base[i % 12])
+        for _ in range(rng.randrange(6)):
+            v[rng.randrange(100)] *= -1
+        rows.append((i, v))
+    vectors = spark.createDataFrame(rows, "id long, v array<double>")
+    assert sign_bits(vectors, "v") == 100
+    codes = vectors.select("id", sign_code("v", 100).alias("code"))
+    got = {}
+    for r in hamming_top_k(codes, codes.where("id % 50 = 0").withColumnRenamed("id", "query_id"), 7, words=2).collect():
+        got.setdefault(r.query_id, []).append((r.distance, r.id))
+    assert set(got) == set(range(0, 300, 50))
+    for q, found in got.items():
+        want = sorted((sum((x > 0) != (y > 0) for x, y in zip(rows[q][1], v)), i) for i, v in rows)[:7]
+        assert sorted(found) == want
