@@ -1,8 +1,8 @@
 """Fixed-size variance-optimal reservoirs over weighted points whose keys may repeat.
 
 All give unbiased adjusted weights whose sum is exactly the weight seen. ``StreamReservoir`` keeps keys whose weight is certain
-in a heap and all others at one shared threshold, so a point costs O(log k) amortized; ``SimpleReservoir`` recomputes
-everything at each drop and is what the other is tested against.
+in a heap and all others at one shared threshold, so a point costs O(log k) amortized and most cost O(1); ``SimpleReservoir`` recomputes
+everything at each drop and is what the other is tested against. ``BatchReservoir`` (kernels.batch) goes above k for a batch and reduces once.
 """
 
 from __future__ import annotations
@@ -71,6 +71,13 @@ class SimpleReservoir:
                 if w < self.tau:
                     self.kept[key] = self.tau
 
+    def __len__(self) -> int:
+        return len(self.kept)
+
+    def extend(self, points: Iterable[tuple[Hashable, float]]) -> None:
+        for key, weight in points:
+            self.add(key, weight)
+
     def items(self) -> list[tuple[Hashable, float, bool]]:
         return [(key, w, w > self.tau) for key, w in self.kept.items()]
 
@@ -78,6 +85,11 @@ class SimpleReservoir:
 class StreamReservoir:
     """Large keys with their weights in a heap, small keys at the shared threshold ``tau``.
 
+    With ``k`` keys held, s of them small, a new key of weight w up to ``tau`` solves the threshold equation in closed form: the
+    threshold moves to tau + w / s, and the key itself leaves with probability 1 - w / (tau + w / s). Most points of a long stream end there, so
+    ``extend`` settles them with two additions and one random number. Only where that threshold reaches the smallest large key, or the
+    new key is above ``tau``, is the equation solved anew (``_settle``).
+
     Each key may carry further weights: only their ratios to the key's weight are kept. Dropping leaves the ratios of the others
     as they are, and a point moves its key's ratio to that of the sums, so small keys need no update when ``tau`` rises.
     """
@@ -123,77 +135,94 @@ class StreamReservoir:
             self.small[at] = last
             self.place[last] = at
 
-    def add(self, key: Hashable, weight: float, secondary: Sequence[float] | None = None) -> None:
-        self.points += 1
-        if weight <= 0:
-            return
-        self.total += weight
-        had = self.large.get(key)
-        is_new = False
-        if had is not None:
-            self.large[key] = had + weight
-        elif key in self.place:
-            had = self.tau
-            self._leave_small(key)
-            self._push(key, had + weight)
-        else:
-            is_new, had = True, 0.0
-        if self.ratios is not None:
-            before = self.ratios.get(key) or [0.0] * len(secondary)
-            self.ratios[key] = [(r * had + h) / (had + weight) for r, h in zip(before, secondary)]
-        if is_new:
-            self._enter(key, weight)
-
-    def _enter(self, key: Hashable, weight: float) -> None:
-        if len(self) < self.k:
-            self._push(key, weight)
-            return
-        moved: list[tuple[Hashable, float]] = []
-        mass, count = self.tau * len(self.small), len(self.small)
-        if weight > self.tau:
-            self._push(key, weight)
+    def _settle(self) -> None:
+        """Go from k + 1 keys to k. The open keys are those below the threshold that they alone determine: their sum over their number less one.
+
+        Large keys join them from the smallest on. Each open key loses 1 - weight / threshold; these add up to 1, and one number picks who leaves."""
+        fallen: list[tuple[Hashable, float]] = []
+        n, mass = len(self.small), self.tau * len(self.small)
+        while (low := self._smallest()) is not None and (n < 2 or low * (n - 1) < mass):
+            key = heapq.heappop(self.heap)[2]
+            del self.large[key]
+            fallen.append((key, low))
+            n, mass = n + 1, mass + low
+        tau = mass / (n - 1)
+        at, gone = self.rng.random(), None
+        for i in range(len(fallen) - 1, -1, -1):
+            at -= 1 - fallen[i][1] / tau
+            if at < 0:
+                gone = fallen.pop(i)[0]
+                break
         else:
-            moved.append((key, weight))
-            mass, count = mass + weight, count + 1
-        low = self._smallest()
-        while low is not None and (count < 2 or low * (count - 1) <= mass):
-            _, _, own = heapq.heappop(self.heap)
-            del self.large[own]
-            moved.append((own, low))
-            mass, count = mass + low, count + 1
-            low = self._smallest()
-        tau = mass / (count - 1)
-        each = max(0.0, 1 - self.tau / tau)
-        r = self.rng.random()
-        old = each * len(self.small)
-        if r < old:
-            gone = self.small[min(int(r / each), len(self.small) - 1)]
-            self._leave_small(gone)
-        else:
-            r -= old
-            victim = -1
-            for i, (_, w) in enumerate(moved):
-                share = 1 - w / tau
-                if share > 0:
-                    victim = i
-                    r -= share
-                    if r < 0:
-                        break
-            if victim < 0:
-                victim = min(range(len(moved)), key=lambda i: moved[i][1]) if moved else -1
-            gone = moved.pop(victim)[0] if moved else self.small[-1]
-            if gone in self.place:
+            # What is left of the number points to a small key, all alike; with none, to the one that loses most.
+            if self.small:
+                share = len(self.small) * max(0.0, 1 - self.tau / tau)
+                gone = self.small[min(int(at / share * len(self.small)) if share > 0 else 0, len(self.small) - 1)]
                 self._leave_small(gone)
+            else:
+                gone = fallen.pop(0)[0]
         if self.ratios is not None:
             self.ratios.pop(gone, None)
-        for own, _ in moved:
-            self.place[own] = len(self.small)
-            self.small.append(own)
+        for key, _ in fallen:
+            self.place[key] = len(self.small)
+            self.small.append(key)
         self.tau = tau
 
+    def add(self, key: Hashable, weight: float, secondary: Sequence[float] | None = None) -> None:
+        if self.ratios is not None and weight > 0:
+            had = self.large.get(key, self.tau if key in self.place else 0.0)
+            before = self.ratios.get(key) or [0.0] * len(secondary)
+            self.ratios[key] = [(r * had + h) / (had + weight) for r, h in zip(before, secondary)]
+        self.extend(((key, weight),))
+        if self.ratios is not None and key not in self.large and key not in self.place:
+            self.ratios.pop(key, None)
+
     def extend(self, points: Iterable[tuple[Hashable, float]]) -> None:
+        """Points one after the other; the same as adding each, at a fraction of the cost."""
+        large, place, small, ratios = self.large, self.place, self.small, self.ratios
+        draw, k, tau = self.rng.random, self.k, self.tau
+        low = self._smallest()
+        low = float("inf") if low is None else low
+        seen, total = 0, 0.0
         for key, weight in points:
-            self.add(key, weight)
+            seen += 1
+            if weight <= 0:
+                continue
+            total += weight
+            if key in large:
+                large[key] += weight
+                continue
+            if key in place:
+                self._leave_small(key)
+                self._push(key, tau + weight)
+                low = min(low, tau + weight)
+                continue
+            s = len(small)
+            if s and weight <= tau and s + len(large) >= k:
+                up = tau + weight / s
+                if up <= low:
+                    at = draw() * up
+                    tau = up
+                    if at < weight:
+                        # It stays, in the place of any small key.
+                        i = min(int(at / weight * s), s - 1)
+                        gone = small[i]
+                        del place[gone]
+                        if ratios is not None:
+                            ratios.pop(gone, None)
+                        small[i] = key
+                        place[key] = i
+                    continue
+            self._push(key, weight)
+            if len(small) + len(large) > k:
+                self.tau = tau
+                self._settle()
+                tau = self.tau
+            low = self._smallest()
+            low = float("inf") if low is None else low
+        self.tau = tau
+        self.points += seen
+        self.total += total
 
     def absorb(self, other: StreamReservoir) -> None:
         """Take in another summary, merging before reducing: keys they share first, then the others one by one."""
@@ -214,6 +243,30 @@ class StreamReservoir:
         return [] if self.ratios is None else [r * adjusted for r in self.ratios[key]]
 
 
+class PriorityReservoir:
+    """The k largest priorities weight / u of keys that each come once; the next priority is the threshold. Unbiased, but totals are not kept."""
+
+    def __init__(self, k: int, rng: random.Random):
+        self.k, self.rng, self.heap, self.tau, self.points = k, rng, [], 0.0, 0
+
+    def __len__(self) -> int:
+        return len(self.heap)
+
+    def extend(self, points: Iterable[tuple[Hashable, float]]) -> None:
+        for key, weight in points:
+            self.points += 1
+            if weight <= 0:
+                continue
+            entry = (weight / max(self.rng.random(), 2.0**-53), self.points, key, weight)
+            if len(self.heap) < self.k:
+                heapq.heappush(self.heap, entry)
+            else:
+                self.tau = max(self.tau, heapq.heappushpop(self.heap, entry)[0])
+
+    def items(self) -> list[tuple[Hashable, float, bool]]:
+        return [(key, max(w, self.tau), w > self.tau) for _, _, key, w in self.heap]
+
+
 class SignedReservoir:
     """Net weights of either sign (heuristic): keys carry their net weight, drops go by its absolute value, survivors keep the sign.
 

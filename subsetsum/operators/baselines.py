@@ -10,66 +10,71 @@ from collections.abc import Sequence
 
 import numpy as np
 import pandas as pd
-from pyspark.sql import Column, DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from subsetsum.functions.hashing import uniform
+from subsetsum.plans.scratch import materialize
 
 
-def _ranked(points: DataFrame, keys: Sequence[str], k: int) -> tuple[DataFrame, DataFrame]:
-    """The k kept keys, and a row with q (1 if there are k keys or fewer)."""
-    top = points.groupBy(*keys).agg(F.min("u").alias("rank")).orderBy("rank", *keys).limit(k + 1)
-    rate = top.agg(F.count("*").alias("n"), F.max("rank").alias("last")).select(F.when(F.col("n") > k, F.col("last")).otherwise(1.0).alias("q"))
-    return top.crossJoin(F.broadcast(rate)).where("rank < q"), rate
+def _kept(points: DataFrame, keys: Sequence[str], k: int, identity: Sequence[str], seed: int, more: Sequence[str] = ()) -> tuple[DataFrame, float, int]:
+    """The points of the k kept keys with their ranks ``u`` (written once), the final rate q (1 if there are k keys or fewer) and the number of all points.
 
-
-def _identity(identity: Sequence[str], seed: int) -> Column:
-    return uniform(*identity, seed=seed)
+    One scan ranks all keys, of which the driver gets k + 1 and the count; the kept ones are broadcast to a second."""
+    spark = points.sparkSession
+    u = uniform(*identity, seed=seed).alias("u")
+    per_key = points.select(*dict.fromkeys([*keys, *identity])).select(*keys, u).groupBy(*keys).agg(F.min("u").alias("rank"), F.count("*").alias("n"))
+    top = per_key.orderBy("rank", *keys).limit(k + 1).select(*keys, "rank", F.lit(None).cast("long").alias("n"))
+    count = per_key.agg(F.coalesce(F.sum("n"), F.lit(0)).alias("n")).select(*[F.lit(None).cast(points.schema[c].dataType).alias(c) for c in keys], F.lit(2.0).alias("rank"), "n")
+    rows = top.unionByName(count).collect()
+    total = next(r["n"] for r in rows if r["n"] is not None)
+    first = sorted((r for r in rows if r["n"] is None), key=lambda r: r["rank"])
+    rate = first[-1]["rank"] if len(first) > k else 1.0
+    chosen = spark.createDataFrame([tuple(r[c] for c in keys) for r in first if r["rank"] < rate], points.select(*keys).schema)
+    mine = points.select(*dict.fromkeys([*keys, *more, *identity])).join(F.broadcast(chosen), list(keys)).withColumn("u", u)  # k rows
+    return materialize(mine.select(*dict.fromkeys([*keys, *more]), "u"), "kept"), rate, total
 
 
 def adaptive_hold(points: DataFrame, keys: Sequence[str], k: int, order: Sequence[str], identity: Sequence[str], seed: int = 0, estimator: str = "total") -> DataFrame:
     """Unit points in ``order``; ``identity`` tells points apart. ``estimator`` 'total' shares what was not counted evenly, 'rate' uses q alone."""
-    ranked = points.select(*dict.fromkeys([*keys, *order, *identity])).withColumn("u", _identity(identity, seed))
-    kept, _ = _ranked(ranked, keys, k)
+    mine, rate, total = _kept(points, keys, k, identity, seed, order)
     place = F.struct(*order)
-    mine = ranked.join(F.broadcast(kept), list(keys))  # k rows
-    first = mine.where(F.col("u") < F.col("q")).groupBy(*keys).agg(F.min(place).alias("start"))
-    counts = mine.join(F.broadcast(first), list(keys)).where(place >= F.col("start")).groupBy(*keys, "q").agg(F.count("*").alias("counted"))
-    return _finish(counts, points.agg(F.count("*").alias("total")), keys, k, "hold", estimator)
+    first = mine.where(F.col("u") < rate).groupBy(*keys).agg(F.min(place).alias("start"))
+    counts = mine.join(F.broadcast(first), list(keys)).where(place >= F.col("start")).groupBy(*keys).agg(F.count("*").alias("counted"))
+    return _finish(counts, rate, total, keys, "hold", estimator)
 
 
 def adaptive_count(points: DataFrame, keys: Sequence[str], k: int, identity: Sequence[str], seed: int = 0, estimator: str = "total") -> DataFrame:
-    ranked = points.select(*dict.fromkeys([*keys, *identity])).withColumn("u", _identity(identity, seed))
-    kept, _ = _ranked(ranked, keys, k)
-    counts = ranked.join(F.broadcast(kept), list(keys)).where(F.col("u") < F.col("q")).groupBy(*keys, "q").agg(F.count("*").alias("counted"))
-    return _finish(counts, points.agg(F.count("*").alias("total")), keys, k, "count", estimator)
+    """Unit points told apart by ``identity``; estimators as for ``adaptive_hold``."""
+    mine, rate, total = _kept(points, keys, k, identity, seed)
+    counts = mine.where(F.col("u") < rate).groupBy(*keys).agg(F.count("*").alias("counted"))
+    return _finish(counts, rate, total, keys, "count", estimator)
 
 
-def _finish(counts: DataFrame, total: DataFrame, keys: Sequence[str], k: int, kind: str, estimator: str) -> DataFrame:
+def _finish(counts: DataFrame, rate: float, total: int, keys: Sequence[str], kind: str, estimator: str) -> DataFrame:
     sums = counts.agg(F.sum("counted").alias("all_counted"), F.count("*").alias("kept"))
-    rows = counts.crossJoin(F.broadcast(sums)).crossJoin(F.broadcast(total))
-    if estimator == "rate":
-        adjusted = F.col("counted") / F.col("q") if kind == "count" else F.col("counted") - 1 + 1 / F.col("q")
+    rows = counts.crossJoin(F.broadcast(sums))
+    if rate >= 1:
+        adjusted = F.col("counted").cast("double")
+    elif estimator == "rate":
+        adjusted = F.col("counted") / rate if kind == "count" else F.col("counted") - 1 + 1 / F.lit(rate)
     elif kind == "hold":
-        adjusted = F.col("counted") + (F.col("total") - F.col("all_counted")) / F.col("kept")
+        adjusted = F.col("counted") + (total - F.col("all_counted")) / F.col("kept")
     else:
-        adjusted = F.col("counted") * F.col("total") / F.col("all_counted")
-    return rows.select(*keys, "counted", F.when(F.col("q") < 1, adjusted).otherwise(F.col("counted").cast("double")).alias("adjusted"))
+        adjusted = F.col("counted") * F.lit(float(total)) / F.col("all_counted")
+    return rows.select(*keys, "counted", adjusted.alias("adjusted"))
 
 
 def aggregated_baseline(weighted: DataFrame, keys: Sequence[str], k: int, kind: str, runs: int = 1, seed: int = 0, weight: str = "weight") -> DataFrame:
     """The same laws straight from whole-number totals, without unit points: ranks 1 - (1 - u)^(1 / w), then truncated counts.
 
-    Returns run, keys, adjusted. Each run keeps k keys by a top-k; the counts of a run's k keys are drawn in one small task."""
-    spark = weighted.sparkSession
+    Returns run, keys, adjusted. All runs are ranked in one pass, each cut to k + 1 keys before the shuffle; the counts of a run's k keys are drawn in one small task."""
     base = weighted.where(F.col(weight) > 0).select(*keys, F.col(weight).cast("double").alias("w"))
     total = base.agg(F.sum("w")).first()[0] or 0.0
-    out = None
-    for run in range(runs):
-        u = uniform(*keys, seed=f"{kind}{seed}.{run}")
-        rank = -F.expm1(F.log1p(-u) / F.col("w"))
-        top = base.withColumn("rank", rank).orderBy("rank", *keys).limit(k + 1).withColumn("run", F.lit(run))
-        out = top if out is None else out.unionByName(top)
+    ranks = base.withColumn("run", F.explode(F.sequence(F.lit(0), F.lit(runs - 1))))
+    ranks = ranks.withColumn("rank", -F.expm1(F.log1p(-uniform("run", *keys, seed=f"{kind}{seed}")) / F.col("w")))
+    order = Window.partitionBy("run").orderBy("rank", *keys)
+    out = ranks.withColumn("_n", F.row_number().over(order)).where(F.col("_n") <= k + 1).drop("_n")
 
     def draw(group: pd.DataFrame) -> pd.DataFrame:
         group = group.sort_values(["rank", *keys])
@@ -91,8 +96,6 @@ def aggregated_baseline(weighted: DataFrame, keys: Sequence[str], k: int, kind:
         return pd.DataFrame({"run": group["run"].astype("int32"), **{c: group[c] for c in keys}, "adjusted": adjusted})
 
     fields = ", ".join(f"`{c}` {weighted.schema[c].dataType.simpleString()}" for c in keys)
-    if out is None:
-        return spark.createDataFrame([], f"run int, {fields}, adjusted double")
     return out.groupBy("run").applyInPandas(draw, f"run int, {fields}, adjusted double")
 
 

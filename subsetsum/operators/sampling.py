@@ -2,22 +2,30 @@
 
 from __future__ import annotations
 
+import math
 from collections.abc import Iterator, Sequence
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
 from subsetsum.functions.hashing import uniform
-from subsetsum.kernels.reservoir import pivotal, seeded
+from subsetsum.kernels.batch import settle
+from subsetsum.kernels.reservoir import seeded
+from subsetsum.plans.scratch import materialize
 
 
-def top_and_total(weighted: DataFrame, most: int, weight: str = "weight") -> tuple[list[float], float, int]:
-    """The ``most`` largest weights, the total and the number of positive ones; the driver gets that many numbers."""
+def top_and_total(weighted: DataFrame, most: int, weight: str = "weight") -> tuple[list[float], float, int, float]:
+    """The ``most`` largest weights, the total, the number of positive ones and the sum of squares, in one job; the driver gets that many numbers."""
+    w = F.col("w")
     positive = weighted.where(F.col(weight) > 0).select(F.col(weight).cast("double").alias("w"))
-    facts = positive.agg(F.sum("w").alias("total"), F.count("*").alias("n")).first()
-    top = [r["w"] for r in positive.orderBy(F.desc("w")).limit(most).collect()]
-    return top, facts["total"] or 0.0, facts["n"]
+    none = F.lit(None).cast("long")
+    top = positive.orderBy(F.desc("w")).limit(most).select("w", none.alias("n"), F.lit(0.0).alias("squares"))
+    facts = positive.agg(F.coalesce(F.sum(w), F.lit(0.0)).alias("w"), F.count("*").alias("n"), F.coalesce(F.sum(w * w), F.lit(0.0)).alias("squares"))
+    rows = top.unionByName(facts).collect()
+    total = next(r for r in rows if r["n"] is not None)
+    return sorted((r["w"] for r in rows if r["n"] is None), reverse=True), total["w"], total["n"], total["squares"]
 
 
 def threshold_from(top: Sequence[float], total: float, n: int, k: int) -> float:
@@ -35,7 +43,8 @@ def threshold_from(top: Sequence[float], total: float, n: int, k: int) -> float:
 
 def exact_threshold(weighted: DataFrame, k: int, weight: str = "weight") -> float:
     """The tau with sum(min(1, w / tau)) = k, 0 for k keys or fewer: one scan and a top-k, no global sort."""
-    return threshold_from(*top_and_total(weighted, k, weight), k)
+    top, total, n, _ = top_and_total(weighted, k, weight)
+    return threshold_from(top, total, n, k)
 
 
 def inclusion_probabilities(weighted: DataFrame, k: int, weight: str = "weight") -> DataFrame:
@@ -47,14 +56,16 @@ def inclusion_probabilities(weighted: DataFrame, k: int, weight: str = "weight")
 def optimal_sum_var(weighted: DataFrame, ks: Sequence[int], weight: str = "weight") -> DataFrame:
     """For each k: tau, the least possible sum of per-key variances of k kept keys, and the same over the squared total.
 
-    One top-k for the largest k and one scan for all sums."""
-    spark = weighted.sparkSession
-    top, total, n = top_and_total(weighted, max(ks), weight)
-    taus = {k: threshold_from(top, total, n, k) for k in ks}
-    w = F.col(weight).cast("double")
-    sums = weighted.where(w > 0).agg(*[F.sum(F.when(w < t, w * (t - w)).otherwise(0.0)).alias(f"k{k}") for k, t in taus.items()]).first()
-    rows = [(k, taus[k], float(sums[f"k{k}"] or 0.0), float((sums[f"k{k}"] or 0.0) / total**2) if total else 0.0) for k in ks]
-    return spark.createDataFrame(rows, "k int, tau double, sum_var double, normalized double")
+    One scan: a key at tau or above is among the k largest, so the sums over the others follow from those of all and the largest."""
+    top, total, n, squares = top_and_total(weighted, max(ks), weight)
+    rows = []
+    for k in ks:
+        tau = threshold_from(top, total, n, k)
+        sure = [w for w in top if w >= tau] if tau else []
+        # w (tau - w) summed over the weights below tau
+        value = max(0.0, tau * (total - math.fsum(sure)) - (squares - math.fsum(w * w for w in sure))) if tau else 0.0
+        rows.append((k, tau, value, value / total**2 if total else 0.0))
+    return weighted.sparkSession.createDataFrame(rows, "k int, tau double, sum_var double, normalized double")
 
 
 def average_subset_variance(sum_var: Column, n: Column, m: int, var_sum: Column | float = 0.0) -> Column:
@@ -91,48 +102,33 @@ def pivotal_sample(weighted: DataFrame, keys: Sequence[str], k: int, seed: int =
     # The draw of a partition depends on its rows alone, so retries agree.
     small = rows.where(F.col("adjusted") < tau).withColumn("chance", F.col("adjusted") / tau)
 
-    def settle(last: bool):
-        def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-            rng, carried = None, None
-            for batch in batches:
-                table = pa.Table.from_batches([batch] if carried is None else [carried, batch])
-                p = table.column("chance").to_pylist()
-                rng = rng or seeded("pivot", seed, last, *map(str, table.slice(0, 1).to_pylist()))
-                settled, open_row = [], None
-                for i, x in enumerate(p):
-                    if open_row is None:
-                        open_row = (i, x)
-                        continue
-                    j, y = open_row
-                    total = x + y
-                    if total < 1:
-                        open_row = (i if rng.random() * total < x else j, total)
-                    else:
-                        stays = rng.random() * (2 - total) < 1 - x
-                        settled.append(j if stays else i)
-                        open_row = (i if stays else j, total - 1)
-                        if open_row[1] <= 1e-12:
-                            open_row = None
-                if settled:
-                    got = table.take(settled)
-                    yield from got.set_column(got.schema.get_field_index("chance"), "chance", pa.array([1.0] * len(settled))).combine_chunks().to_batches()
-                carried = None
-                if open_row is not None:
-                    kept = table.take([open_row[0]])
-                    carried = kept.set_column(kept.schema.get_field_index("chance"), "chance", pa.array([open_row[1]])).combine_chunks().to_batches()[0]
-            if carried is not None:
-                p = carried.column("chance")[0].as_py()
-                if not last:
-                    yield carried
-                elif rng.random() < p + 1e-9:
-                    yield carried.set_column(carried.schema.get_field_index("chance"), "chance", pa.array([1.0]))
-
-        return run
-
-    from subsetsum.plans.scratch import materialize
-
-    once = materialize(small.mapInArrow(settle(False), small.schema), "pivotal")
-    rest = once.where("chance < 1").coalesce(1).mapInArrow(settle(True), small.schema)
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        rng, carried = None, None
+        for batch in batches:
+            table = pa.Table.from_batches([batch] if carried is None else [carried, batch])
+            if not table.num_rows:
+                continue
+            rng = rng or np.random.default_rng(seeded("pivot", seed, *map(str, table.slice(0, 1).to_pylist())).getrandbits(64))
+            chance = table.column("chance").to_numpy()
+            keep, last, left = settle(chance, rng)
+            at = table.schema.get_field_index("chance")
+            if keep.any():
+                got = table.filter(pa.array(keep))
+                yield from got.set_column(at, "chance", pa.array(np.ones(got.num_rows))).combine_chunks().to_batches()
+            carried = None
+            if last >= 0:
+                carried = table.slice(last, 1).set_column(at, "chance", pa.array([left])).combine_chunks().to_batches()[0]
+        if carried is not None:
+            yield carried
+
+    def finish(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in run(batches):
+            p = batch.column("chance")[0].as_py()
+            if p >= 1 or seeded("pivot", seed, "last", str(batch.slice(0, 1).to_pylist())).random() < p + 1e-9:
+                yield batch.set_column(batch.schema.get_field_index("chance"), "chance", pa.array(np.ones(batch.num_rows)))
+
+    once = materialize(small.mapInArrow(run, small.schema), "pivotal")
+    rest = once.where("chance < 1").coalesce(1).mapInArrow(finish, small.schema)
     kept = once.where("chance >= 1").unionByName(rest).select(*keys, F.lit(tau).alias("adjusted"), F.lit(False).alias("is_large"))
     return rows.where(F.col("adjusted") >= tau).withColumn("is_large", F.lit(True)).unionByName(kept)
 

@@ -1,33 +1,49 @@
 """Merge-and-reduce over trees of nodes: streams, servers, many streams, parallel workers.
 
-A node's input is merged key by key, then reduced to the node's capacity with a reservoir. Nodes are values of a column, so
-partitioning and adaptive planning never change a result; batches stream through a kernel whose memory is its reservoirs, not its
-input. Random numbers depend on seed, run, level and node, so nodes draw independently and a retried task repeats itself.
+A node's input is merged key by key, then reduced to the node's capacity with the node's scheme. Nodes are values of a column, so
+partitioning and adaptive planning never change their result; batches go through a kernel whose memory is its reservoirs, not its
+input. Random numbers depend on seed, run, level and node, so nodes draw independently and a retried task repeats itself, provided the order
+given tells all points of a node apart. Leaves that are input partitions (``parallel_summary``) draw by partition: their result depends on how the input is cut.
+
+Points without a key or a weight, or with a negative one, can't be summarized: they are left out, or stop the job with ``invalid='fail'``;
+``points.validate`` sets them aside with the reason.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable, Iterator, Sequence
-from dataclasses import dataclass
+from dataclasses import dataclass, field
 
+import numpy as np
 import pyarrow as pa
 from pyspark import TaskContext
 from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from subsetsum.kernels.reservoir import SimpleReservoir, StreamReservoir, seeded
+from subsetsum.kernels.batch import BatchReservoir
+from subsetsum.kernels.reservoir import PriorityReservoir, SimpleReservoir, StreamReservoir, seeded
+from subsetsum.plans.scratch import discard, materialize
+from subsetsum.points import invalid_reason
 
 NODE, RUN, TAU, LARGE, ADJUSTED = "node", "run", "tau", "is_large", "adjusted"
+_BLOCK = "_runs"
+#: Schemes that a node may reduce with: point by point, the same at O(k) a point, a batch of points at a time, or the k largest priorities (of unique keys).
+SCHEMES = ("stream", "simple", "batch", "priority")
+#: Independent runs over the same points that one task advances.
+RUNS_PER_TASK = 13
 
 
 @dataclass(frozen=True)
 class FlowTree:
-    """Parent of each node (None for the root) and capacity of the edge that leaves it."""
+    """Parent of each node (None for the root), capacity of the edge that leaves it, and the scheme it reduces with (the caller's where none is named)."""
 
     parent: dict[str, str | None]
     capacity: dict[str, int]
+    scheme: dict[str, str] = field(default_factory=dict)
 
     def __post_init__(self) -> None:
+        if unknown := {*self.scheme.values()} - {*SCHEMES}:
+            raise ValueError(f"no scheme {', '.join(sorted(unknown))}")
         for node in self.parent:
             seen, at = set(), node
             while at is not None:
@@ -75,55 +91,132 @@ def summary_schema(points: DataFrame, keys: Sequence[str], secondary: Sequence[s
     return ", ".join([*fields, *(f"`{s}` double" for s in secondary), f"`{LARGE}` boolean", f"`{TAU}` double"])
 
 
+def check_names(keys: Sequence[str], secondary: Sequence[str] = ()) -> None:
+    """Columns of a summary have fixed names, which keys and secondary weights can't have too."""
+    names = [c.lower() for c in (*keys, *secondary)]
+    if clash := {*names} & {NODE, RUN, TAU, LARGE, ADJUSTED, _BLOCK}:
+        raise ValueError(f"rename the key or weight {', '.join(sorted(clash))}: summaries have a column of that name")
+    if len({*names}) < len(names):
+        raise ValueError("keys and secondary weights need names of their own")
+
+
+def usable(points: DataFrame, keys: Sequence[str], weight: str, secondary: Sequence[str] = (), invalid: str = "skip") -> DataFrame:
+    """The points that can be summarized; the others are left out, or stop the job."""
+    if invalid not in ("skip", "fail"):
+        raise ValueError("invalid must be 'skip' or 'fail'")
+    reason = invalid_reason(keys, weight, secondary)
+    return points.where(reason.isNull() if invalid == "skip" else F.when(reason.isNotNull(), F.raise_error(reason)).isNull())
+
+
+def _coded(columns: Sequence[pa.Array]) -> tuple[np.ndarray, list[tuple]]:
+    """Rows of the columns as numbers from 0 on, and the distinct rows they stand for."""
+    code = np.zeros(len(columns[0]), np.int64)
+    parts = []
+    for c in columns:
+        d = c.dictionary_encode(null_encoding="encode")
+        own = d.indices.to_numpy(zero_copy_only=False).astype(np.int64)
+        parts.append((own, d.dictionary))
+        code = code * len(d.dictionary) + own
+    _, first, place = np.unique(code, return_index=True, return_inverse=True)
+    return place, list(zip(*(values.take(pa.array(own[first])).to_pylist() for own, values in parts)))
+
+
+class Keys:
+    """Numbers for keys, dealt as they come; those that no reservoir holds are forgotten from time to time."""
+
+    def __init__(self) -> None:
+        self.number: dict[tuple, int] = {}
+        self.key: dict[int, tuple] = {}
+        self.next = 0
+
+    def deal(self, keys: list[tuple]) -> np.ndarray:
+        for key in keys:
+            if key not in self.number:
+                self.number[key] = self.next
+                self.key[self.next] = key
+                self.next += 1
+        return np.fromiter(map(self.number.__getitem__, keys), np.int64, len(keys))
+
+    def forget(self, held: set[int]) -> None:
+        self.key = {i: self.key[i] for i in held}
+        self.number = {key: i for i, key in self.key.items()}
+
+
+def _reservoir(scheme: str, k: int, secondary: int, *seeds: object):
+    if scheme == "batch":
+        return BatchReservoir(k, np.random.default_rng(seeded(*seeds).getrandbits(64)), secondary)
+    if scheme == "priority":
+        return PriorityReservoir(k, seeded(*seeds))
+    return SimpleReservoir(k, seeded(*seeds)) if scheme == "simple" else StreamReservoir(k, seeded(*seeds), secondary)
+
+
 def reservoir_kernel(
-    keys: Sequence[str], weight: str, secondary: Sequence[str], capacity: Callable[[str], int], runs: int | None, seed: object, simple: bool = False
+    keys: Sequence[str], weight: str, secondary: Sequence[str], capacity: Callable[[str], int], scheme: Callable[[str], str], runs: int | None, seed: object
 ) -> Callable[[Iterator[pa.RecordBatch]], Iterator[pa.RecordBatch]]:
-    """Kernel over rows grouped by node (and run, if ``runs`` is None): reservoirs of one node at a time.
+    """Kernel over rows grouped by node (and run, if ``runs`` is None; or block of runs, if there is such a column): reservoirs of one node at a time.
 
     With ``runs`` every point goes to that many independent reservoirs in one pass over the data."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         now: tuple[str, int] | None = None
         held: list = []
+        names = Keys()
 
-        def fresh(node: str, number: int) -> list:
-            kind = SimpleReservoir if simple else lambda k, rng: StreamReservoir(k, rng, len(secondary))
-            return [kind(capacity(node), seeded(seed, r, node)) for r in (range(runs) if runs is not None else [number])]
+        def numbers(block: int) -> range:
+            if runs is None:
+                return range(block, block + 1)
+            return range(runs) if block < 0 else range(block * RUNS_PER_TASK, min(runs, (block + 1) * RUNS_PER_TASK))
 
-        def emit(node: str, number: int, like: pa.Schema) -> pa.RecordBatch:
+        def emit(node: str, block: int, like: pa.Schema) -> pa.RecordBatch:
             rows: list[list] = [[] for _ in range(len(keys) + len(secondary) + 5)]
-            for r, s in enumerate(held):
-                for key, adjusted, large in s.items():
-                    more = [] if simple else s.secondary(key, adjusted)
-                    for col, value in zip(rows, (node, r if runs is not None else number, *key, adjusted, *more, large, s.tau)):
+            for r, s in zip(numbers(block), held):
+                at_hand = s.more.T.tolist() if isinstance(s, BatchReservoir) else None
+                for i, (key, adjusted, large) in enumerate(s.items()):
+                    more = () if not secondary else at_hand[i] if at_hand is not None else s.secondary(key, adjusted)
+                    for col, value in zip(rows, (node, r, *names.key[key], adjusted, *more, large, s.tau)):
                         col.append(value)
             kinds = [pa.string(), pa.int32(), *(like.field(k).type for k in keys), pa.float64(), *[pa.float64()] * len(secondary), pa.bool_(), pa.float64()]
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, kinds)], [NODE, RUN, *keys, ADJUSTED, *secondary, LARGE, TAU])
 
-        schema = None
         for batch in batches:
+            if not batch.num_rows:
+                continue
             schema = batch.schema
-            names = schema.names
-            nodes = batch.column(NODE).to_pylist() if NODE in names else [str(TaskContext.get().partitionId())] * batch.num_rows
-            numbers = batch.column(RUN).to_pylist() if runs is None else [0] * batch.num_rows
-            columns = [batch.column(k).to_pylist() for k in keys]
-            weights = batch.column(weight).cast(pa.float64()).to_pylist()
-            extra = list(zip(*(batch.column(s).cast(pa.float64()).to_pylist() for s in secondary))) if secondary else None
-            for i, key in enumerate(zip(*columns)):
-                at = (nodes[i], numbers[i])
+            group = RUN if runs is None else _BLOCK if _BLOCK in schema.names else None
+            spots = [batch.column(c) for c in (NODE, group) if c in schema.names]
+            place, found = _coded([batch.column(k) for k in keys])
+            weights = batch.column(weight).cast(pa.float64()).to_numpy(zero_copy_only=False)
+            extra = np.stack([np.nan_to_num(batch.column(c).cast(pa.float64()).to_numpy(zero_copy_only=False)) for c in secondary]) if secondary else None
+            if spots:
+                cuts = np.flatnonzero(np.diff(_coded(spots)[0])) + 1
+            else:
+                cuts = np.zeros(0, np.int64)
+            edges = [0, *cuts.tolist(), batch.num_rows]
+            for start, end in zip(edges, edges[1:]):
+                node = batch.column(NODE)[start].as_py() if NODE in schema.names else str(TaskContext.get().partitionId())
+                at = (node, batch.column(group)[start].as_py() if group else -1)
                 if at != now:
                     if now is not None:
                         yield emit(*now, schema)
-                    now, held = at, fresh(*at)
-                w = weights[i]
-                if w is None:
-                    continue
-                if extra is None:
+                    now, names = at, Keys()
+                    kind = scheme(node)
+                    held = [_reservoir(kind, capacity(node), len(secondary), seed, r, node) for r in numbers(at[1])]
+                own, inverse = np.unique(place[start:end], return_inverse=True)
+                ids = names.deal([found[i] for i in own.tolist()])[inverse]
+                w = weights[start:end]
+                if kind == "batch":
                     for s in held:
-                        s.add(key, w)
-                else:
+                        s.extend(ids, w, None if extra is None else extra[:, start:end])
+                elif extra is None:
+                    points = list(zip(ids.tolist(), w.tolist()))
                     for s in held:
-                        s.add(key, w, extra[i])
+                        s.extend(points)
+                else:
+                    for i, x, more in zip(ids.tolist(), w.tolist(), extra[:, start:end].T.tolist()):
+                        for s in held:
+                            s.add(i, x, more)
+                if len(names.key) > 65_536 + 4 * sum(map(len, held)):
+                    names.forget({key for s in held for key, _, _ in s.items()})
         if now is not None:
             yield emit(*now, schema)
 
@@ -142,15 +235,22 @@ def leaf_summaries(
     runs: int = 1,
     seed: object = 0,
     pre_aggregate: bool = False,
-    simple: bool = False,
+    scheme: str | dict[str, str] = "",
+    invalid: str = "skip",
 ) -> DataFrame:
     """One summary for each value of ``node``, or for each input partition where there is none (no shuffle at all).
 
     ``order`` is that of the stream within a node. ``pre_aggregate`` merges before reducing: each node's points are
-    added up by key first, in the shuffle that brings them together, which is closer to the optimum and cheaper where keys repeat."""
+    added up by key first, in the shuffle that brings them together, which is closer to the optimum and cheaper where keys repeat. The scheme is 'stream' if there is an order, else 'batch', which
+    reduces once for each batch of points. Many runs are dealt over tasks."""
+    check_names(keys, secondary)
+    points = usable(points, keys, weight, secondary, invalid)
     wanted = [*keys, weight, *secondary]
     capacity = k if callable(k) else (lambda n: k) if isinstance(k, int) else k.__getitem__
-    kernel = reservoir_kernel(keys, weight, secondary, capacity, runs, (seed, 0), simple)
+    default = "stream" if order and not pre_aggregate else "batch"
+    named = {} if isinstance(scheme, str) else scheme
+    chosen = lambda n: named.get(n) or (scheme if isinstance(scheme, str) and scheme else default)
+    kernel = reservoir_kernel(keys, weight, secondary, capacity, chosen, runs, (seed, 0))
     schema = summary_schema(points, keys, secondary)
     if node is None:
         return points.select(*wanted).mapInArrow(kernel, schema)
@@ -159,11 +259,17 @@ def leaf_summaries(
         rows = rows.groupBy(NODE, *keys).agg(*[F.sum(c).alias(c) for c in (weight, *secondary)])
         order = keys
     rows = rows.select(NODE, *wanted, *[c for c in order if c not in wanted])
-    rows = rows.repartition(NODE).sortWithinPartitions(NODE, *order)
-    return rows.select(NODE, *wanted).mapInArrow(kernel, schema)
+    group = [NODE]
+    if runs > RUNS_PER_TASK:
+        rows = rows.withColumn(_BLOCK, F.explode(F.sequence(F.lit(0), F.lit((runs - 1) // RUNS_PER_TASK))))
+        group.append(_BLOCK)
+    rows = rows.repartition(*group).sortWithinPartitions(*group, *order)
+    return rows.select(*group, *wanted).mapInArrow(kernel, schema)
 
 
-def reduce_level(summaries: DataFrame, parent: Column, keys: Sequence[str], k: int | dict[str, int], *, secondary: Sequence[str] = (), seed: object = 0, level: int = 1, merged: bool = True) -> DataFrame:
+def reduce_level(
+    summaries: DataFrame, parent: Column, keys: Sequence[str], k: int | dict[str, int], *, secondary: Sequence[str] = (), seed: object = 0, level: int = 1, merged: bool = True, scheme: dict[str, str] | None = None
+) -> DataFrame:
     """Merge the summaries that share a parent and reduce each result to the parent's capacity.
 
     ``merged=False`` hands the children's rows to the reservoir one by one instead (for comparison)."""
@@ -171,13 +277,15 @@ def reduce_level(summaries: DataFrame, parent: Column, keys: Sequence[str], k: i
     rows = summaries.withColumn(NODE, parent.cast("string"))
     if merged:
         rows = rows.groupBy(NODE, RUN, *keys).agg(*[F.sum(c).alias(c) for c in (ADJUSTED, *secondary)])
-    rows = rows.select(NODE, RUN, *keys, ADJUSTED, *secondary).repartition(NODE, RUN).sortWithinPartitions(NODE, RUN, *(keys if merged else [F.xxhash64(ADJUSTED, *keys)]))
-    return rows.mapInArrow(reservoir_kernel(keys, ADJUSTED, secondary, capacity, None, (seed, level)), summary_schema(summaries, keys, secondary))
+    rows = rows.select(NODE, RUN, *keys, ADJUSTED, *secondary).repartition(NODE, RUN).sortWithinPartitions(NODE, RUN, *(keys if merged else [F.xxhash64(ADJUSTED, *keys), *keys, ADJUSTED]))
+    named, default = scheme or {}, "batch" if merged else "stream"
+    kernel = reservoir_kernel(keys, ADJUSTED, secondary, capacity, lambda n: named.get(n, default), None, (seed, level))
+    return rows.mapInArrow(kernel, summary_schema(summaries, keys, secondary))
 
 
 def optimal_sample(weighted: DataFrame, keys: Sequence[str], k: int, *, weight: str = "weight", secondary: Sequence[str] = (), runs: int = 1, seed: object = 0) -> DataFrame:
     """Optimal sample of a set unique on its keys: the offline reference. For very large sets see ``pivotal_sample``."""
-    return leaf_summaries(weighted.withColumn(NODE, F.lit("root")), keys, k, node=NODE, order=keys, weight=weight, secondary=secondary, runs=runs, seed=seed)
+    return leaf_summaries(weighted.withColumn(NODE, F.lit("root")), keys, k, node=NODE, order=keys, weight=weight, secondary=secondary, runs=runs, seed=seed, scheme="batch")
 
 
 def summarize_stream(points: DataFrame, keys: Sequence[str], k: int, order: Sequence[str], **options) -> DataFrame:
@@ -202,45 +310,57 @@ def run_tree(
 ) -> DataFrame:
     """Summaries of a whole tree, bottom up: the root's, or every node's with ``keep_all``.
 
-    ``leaf`` names the leaf a point arrives at. One shuffle of at most fan-in x capacity rows for each node and level, one lazy plan.
-    ``parent_of`` may choose parents by rule; without it they are the tree's."""
+    ``leaf`` names the leaf a point arrives at. One shuffle of at most fan-in x capacity rows for each node and level, and one run of
+    the kernel for each level: a level whose rows go to several later ones is written once. ``parent_of`` may choose parents by rule; without it they are the tree's."""
     spark = points.sparkSession
     secondary, seed = options.get("secondary", ()), options.get("seed", 0)
-    now = leaf_summaries(points, keys, tree.capacity, node=leaf, order=order, **options)
-    done = [now]
-    # One row for each node of the tree: bounded by its size.
-    table = spark.createDataFrame([(n, (parent_of or tree.parent.get)(n), tree.height(n)) for n in tree.parent], "node string, parent string, height int")
-    waiting = now
-    for height in range(1, len(tree.levels())):
-        up = F.broadcast(table.where(F.col("parent").isNotNull()).select("node", "parent"))
-        parents = [n for n in tree.parent if tree.height(n) == height]
-        lifted = waiting.join(up, NODE)
-        ready = lifted.where(F.col("parent").isin(parents))
-        later = waiting.join(table.where(~F.coalesce(F.col("parent").isin(parents), F.lit(False))).select("node"), NODE, "left_semi")
-        level = reduce_level(ready.drop(NODE), F.col("parent"), keys, tree.capacity, secondary=secondary, seed=seed, level=height)
-        done.append(level)
-        waiting = level.unionByName(later)
+    if parent_of is not None:
+        tree = FlowTree({n: parent_of(n) for n in tree.parent}, tree.capacity, tree.scheme)
+    levels = tree.levels()
+    height = {n: h for h, nodes in enumerate(levels) for n in nodes}
+    done: list[DataFrame] = []
+    for h, nodes in enumerate(levels):
+        if h == 0:
+            now = leaf_summaries(points, keys, tree.capacity, node=leaf, order=order, scheme=tree.scheme or "", **options)
+        else:
+            ready = None
+            for g in range(h):
+                # One row for each edge between the two levels: bounded by the tree.
+                edges = [(n, tree.parent[n]) for n in levels[g] if tree.parent[n] is not None and height[tree.parent[n]] == h]
+                if edges:
+                    up = F.broadcast(spark.createDataFrame(edges, f"{NODE} string, _parent string"))
+                    part = done[g].join(up, NODE)
+                    ready = part if ready is None else ready.unionByName(part)
+            now = reduce_level(ready.drop(NODE), F.col("_parent"), keys, tree.capacity, secondary=secondary, seed=seed, level=h, scheme=tree.scheme)
+        later = {height[tree.parent[n]] for n in nodes if tree.parent[n] is not None}
+        done.append(materialize(now, f"level{h}") if len(later) + keep_all > 1 else now)
     if keep_all:
         out = done[0]
         for d in done[1:]:
             out = out.unionByName(d)
         return out
     root = next(n for n, p in tree.parent.items() if p is None)
-    return waiting.where(F.col(NODE) == root)
+    return done[-1].where(F.col(NODE) == root)
 
 
-def multi_stream_summary(points: DataFrame, keys: Sequence[str], stream: str, order: Sequence[str], k_local: int, k_edge: int, k: int, fanin: int = 4, **options) -> DataFrame:
-    """Many streams, each kept at ``k_local``, sent on at ``k_edge`` through a communication tree, k at its root."""
-    streams = sorted(str(r[0]) for r in points.select(stream).distinct().collect())  # one name for each stream
-    local = leaf_summaries(points, keys, k_local, node=stream, order=order, **options)
-    tree = FlowTree.balanced(streams, fanin, [k_edge, k_edge, k])
-    sent = local
-    for level, nodes in enumerate(tree.levels()[1:], 1):
-        spark = points.sparkSession
-        up = spark.createDataFrame([(n, tree.parent[n]) for n in tree.parent if tree.parent[n] in nodes], "node string, parent string")
-        size = k if level == len(tree.levels()) - 1 else k_edge
-        sent = reduce_level(sent.join(F.broadcast(up), NODE).drop(NODE), F.col("parent"), keys, size, secondary=options.get("secondary", ()), seed=options.get("seed", 0), level=level)
-    return sent
+def multi_stream_summary(
+    points: DataFrame, keys: Sequence[str], stream: str, order: Sequence[str], k_local: int, k_edge: int, k: int, fanin: int = 4, tree: FlowTree | None = None, **options
+) -> DataFrame:
+    """Many streams, each kept at ``k_local``, sent on at ``k_edge`` through a communication tree, k at its root.
+
+    ``tree`` may be any tree whose leaves are the streams; its shape is kept, and its inner capacities are those of its edges. Without it a balanced one is made."""
+    if tree is None:
+        streams = sorted(str(r[0]) for r in points.select(stream).distinct().collect())  # one name for each stream
+        if not streams:
+            return leaf_summaries(points, keys, k, node=stream, order=order, **options)
+        tree = FlowTree.balanced(streams, fanin, [k_local, k_edge])
+        root = next(n for n, p in tree.parent.items() if p is None)
+        tree.capacity[root] = k
+    else:
+        root = next(n for n, p in tree.parent.items() if p is None)
+        leaves = {*tree.parent} - {*tree.parent.values()}
+        tree = FlowTree(tree.parent, {**tree.capacity, **dict.fromkeys(leaves, k_local), root: k}, tree.scheme)
+    return run_tree(points, keys, stream, tree, order=order, **options)
 
 
 def parallel_summary(points: DataFrame, keys: Sequence[str], k: int, *, k_leaf: int | None = None, fanin: int = 32, leaves: int | None = None, **options) -> DataFrame:
@@ -261,15 +381,14 @@ def parallel_summary(points: DataFrame, keys: Sequence[str], k: int, *, k_leaf:
 
 def merge_adaptively(summaries: Sequence[DataFrame], keys: Sequence[str], k: int, *, secondary: Sequence[str] = (), seed: object = 0) -> DataFrame:
     """A tree whose shape depends on the data: the two summaries with the fewest rows are merged next (sizes are counted)."""
-    from subsetsum.plans.scratch import materialize
-
     pool = [(s.count(), i, s) for i, s in enumerate(summaries)]
-    level = 1
+    given, level = len(pool), 1
     while len(pool) > 1:
         pool.sort(key=lambda x: x[:2])
-        (_, i, a), (_, _, b), *rest = pool
+        (_, i, a), (_, j, b), *rest = pool
         got = materialize(reduce_level(a.unionByName(b), F.lit(f"m{level}"), keys, k, secondary=secondary, seed=seed, level=level), "merged")
-        pool = [*rest, (got.count(), i, got)]
+        pool = [*rest, (got.count(), given + level, got)]
+        discard(*(x for n, x in ((i, a), (j, b)) if n >= given))
         level += 1
     return pool[0][2]
 

@@ -24,3 +24,13 @@ def materialize(df: DataFrame, tag: str) -> DataFrame:
     path = f"{scratch_root(df.sparkSession)}/subsetsum-{tag}-{uuid.uuid4().hex}"
     df.write.parquet(path)
     return df.sparkSession.read.schema(df.schema).parquet(path)
+
+
+def discard(*tables: DataFrame) -> None:
+    """Delete scratch tables that nothing reads any more; frames that are no scratch tables are left alone."""
+    for df in tables:
+        path = df.inputFiles()[0].rsplit("/", 1)[0] if df.inputFiles() else None
+        if path and "/subsetsum-" in path:
+            spark = df.sparkSession
+            target = spark._jvm.org.apache.hadoop.fs.Path(path)
+            target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
