@@ -4,6 +4,8 @@ from __future__ import annotations
 
 import time
 from collections.abc import Callable, Sequence
+from concurrent.futures import ThreadPoolExecutor
+from functools import reduce
 
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
@@ -11,23 +13,23 @@ from pyspark.sql import functions as F
 from subsetsum.operators.baselines import aggregated_baseline
 from subsetsum.operators.sampling import optimal_sum_var
 from subsetsum.plans.engine import leaf_summaries, optimal_sample, server_summary, summarize_stream
-from subsetsum.plans.scratch import materialize
+from subsetsum.plans.scratch import discard, materialize
 from subsetsum.points import aggregate_view
 from subsetsum.quality import subset_error, sum_square_error
 
-QUALITY = "dataset string, method string, k int, runs int, sum_var double, normalized double, ratio double, seconds double"
+QUALITY = "dataset string, method string, k int, runs int, keys long, total double, optimum double, total_kept boolean, sum_var double, normalized double, ratio double, seconds double"
 SUBSETS = "dataset string, subset string, method string, k int, truth double, mean_estimate double, norm_sq_error double"
 METHODS = ("optimum", "stream", "servers", "hold", "count")
 
 
-def summaries(points: DataFrame, truth: DataFrame, keys: Sequence[str], k: int, method: str, *, order: Sequence[str], server: str | None, runs: int, seed: object = 0, merged: bool = True) -> DataFrame:
+def summaries(points: DataFrame, truth: DataFrame, keys: Sequence[str], k: int, method: str, *, order: Sequence[str], server: str | None, runs: int, seed: object = 0, merged: bool = True, k_leaf: int | None = None) -> DataFrame:
     """Rows (run, keys, adjusted) of one method."""
     if method == "optimum":
         out = optimal_sample(truth, keys, k, runs=runs, seed=seed)
     elif method == "stream":
         out = summarize_stream(points, keys, k, order, runs=runs, seed=seed)
     elif method in ("servers", "server streams"):
-        out = server_summary(points, keys, server, k, local_mode="aggregate" if method == "servers" else "stream", order=order, runs=runs, seed=seed, merged=merged)
+        out = server_summary(points, keys, server, k, local_mode="aggregate" if method == "servers" else "stream", order=order, runs=runs, seed=seed, merged=merged, k_leaf=k_leaf)
     elif method in ("hold", "count"):
         return aggregated_baseline(truth, keys, k, method, runs=runs)
     else:
@@ -35,34 +37,75 @@ def summaries(points: DataFrame, truth: DataFrame, keys: Sequence[str], k: int,
     return out.select("run", *keys, "adjusted")
 
 
-def compare(spark: SparkSession, dataset: str, points: DataFrame, keys: Sequence[str], ks: Sequence[int], methods: Sequence[str], *, order: Sequence[str] = (), server: str | None = None, runs: int = 20, merged: bool = True) -> DataFrame:
-    """For each k and method: summed squared error, normalized by the squared total and against the exact optimum."""
+def _side_by_side(jobs: Sequence[Callable[[], object]], at_once: int = 4) -> list:
+    """Results of independent jobs, some of them at the same time: small jobs leave most of a cluster idle."""
+    with ThreadPoolExecutor(at_once) as pool:
+        return list(pool.map(lambda job: job(), jobs))
+
+
+def compare(spark: SparkSession, dataset: str, points: DataFrame, keys: Sequence[str], ks: Sequence[int], methods: Sequence[str], *, order: Sequence[str] = (), server: str | None = None, runs: int = 100, merged: bool = True, k_leaf: int | None = None) -> DataFrame:
+    """For each k and method: summed squared error, normalized by the squared total and against the exact optimum, and whether every run kept the total."""
     points = materialize(points, "points")
     truth = materialize(aggregate_view(points, keys), "truth")
-    best = {r["k"]: r["sum_var"] for r in optimal_sum_var(truth, ks).collect()}
-    rows = []
-    for k in ks:
-        for method in methods:
-            start = time.perf_counter()
-            got = sum_square_error(summaries(points, truth, keys, k, method, order=order, server=server, runs=runs, merged=merged), truth, keys, runs).first()
-            rows.append((dataset, method, k, runs, got["sum_var"], got["normalized"], got["sum_var"] / best[k] if best[k] else None, time.perf_counter() - start))
+    facts = truth.where("weight > 0").agg(F.count("*").alias("n"), F.sum("weight").cast("double").alias("total")).first()
+    best = {r["k"]: r for r in optimal_sum_var(truth, ks).collect()}
+
+    def measure(k: int, method: str) -> tuple:
+        start = time.perf_counter()
+        got = summaries(points, truth, keys, k, method, order=order, server=server, runs=runs, merged=merged, k_leaf=k_leaf)
+        got = materialize(got, "runs")
+        error = sum_square_error(got, truth, keys, runs).first()
+        drift = got.groupBy("run").agg(F.sum("adjusted").alias("t")).agg(F.count("*").alias("n"), F.max(F.abs(F.col("t") - facts["total"])).alias("d")).first()
+        kept = drift["n"] == runs and drift["d"] <= 1e-9 * facts["total"]
+        discard(got)
+        least = best[k]["sum_var"]
+        return (dataset, method, k, runs, facts["n"], facts["total"], best[k]["normalized"], kept, error["sum_var"], error["normalized"], error["sum_var"] / least if least else None, time.perf_counter() - start)
+
+    rows = _side_by_side([lambda k=k, m=m: measure(k, m) for k in ks for m in methods])
+    discard(points, truth)
     return spark.createDataFrame(rows, QUALITY)
 
 
-def compare_subsets(spark: SparkSession, dataset: str, points: DataFrame, keys: Sequence[str], k: int, methods: Sequence[str], subsets: dict[str, Column], members: Callable[[DataFrame], DataFrame] = lambda t: t, *, order: Sequence[str] = (), server: str | None = None, runs: int = 20) -> DataFrame:
+#: Ratios to the optimum that a method may reach, with room for the noise of 100 runs.
+BANDS = {"optimum": (0.9, 1.1), "stream": (0.9, 1.15), "servers": (0.9, 1.1), "server streams": (0.9, 1.25)}
+
+
+def claims(results: DataFrame) -> DataFrame:
+    """What holds of a comparison whatever the random numbers: sizes, the exact optimum, kept totals, and whether each method lies where it is said to lie:
+    the reservoirs within a band at the optimum, the counting baselines not below the better of them."""
+    low = F.coalesce(*[F.when(F.col("method") == m, F.lit(b[0])) for m, b in BANDS.items()])
+    high = F.coalesce(*[F.when(F.col("method") == m, F.lit(b[1])) for m, b in BANDS.items()])
+    best = results.where(F.col("method").isin("stream", "servers", "optimum")).groupBy("dataset", "k").agg(F.min("ratio").alias("best"))
+    rows = results.join(best, ["dataset", "k"], "left")
+    ok = F.when(F.col("ratio").isNull(), F.col("sum_var") <= 1e-9 * F.col("total") * F.col("total")).when(low.isNotNull(), F.col("ratio").between(low, high)).otherwise(F.col("ratio") >= 0.9 * F.coalesce("best", F.lit(1.0)))
+    return rows.select("dataset", "method", "k", "runs", "keys", F.round("total", 0).alias("total"), F.round("optimum", 8).alias("optimum"), "total_kept", ok.alias("as_claimed"))
+
+
+def compare_subsets(spark: SparkSession, dataset: str, points: DataFrame, keys: Sequence[str], k: int, methods: Sequence[str], subsets: dict[str, Column], members: Callable[[DataFrame], DataFrame] = lambda t: t, *, order: Sequence[str] = (), server: str | None = None, runs: int = 100) -> DataFrame:
     """Errors of subpopulations; ``members`` joins to the truth what the predicates read."""
     points = materialize(points, "points")
     truth = materialize(members(aggregate_view(points, keys)), "truth")
-    out = None
-    for method in methods:
+
+    def measure(method: str) -> list[tuple]:
         got = materialize(summaries(points, truth.select(*keys, "weight"), keys, k, method, order=order, server=server, runs=runs), "runs")
-        for name, predicate in subsets.items():
-            row = subset_error(got, truth, keys, predicate, runs).select(F.lit(dataset).alias("dataset"), F.lit(name).alias("subset"), F.lit(method).alias("method"), F.lit(k).alias("k"), "truth", "mean_estimate", "norm_sq_error")
-            out = row if out is None else out.unionByName(row)
-    return out
+        parts = [subset_error(got, truth, keys, predicate, runs).select(F.lit(name).alias("subset"), "truth", "mean_estimate", "norm_sq_error") for name, predicate in subsets.items()]
+        rows = [(dataset, r["subset"], method, k, r["truth"], r["mean_estimate"], r["norm_sq_error"]) for r in reduce(DataFrame.unionByName, parts).collect()]
+        discard(got)
+        return rows
+
+    rows = [r for part in _side_by_side([lambda m=m: measure(m) for m in methods]) for r in part]
+    discard(points, truth)
+    return spark.createDataFrame(rows, SUBSETS)
+
 
+def subset_claims(results: DataFrame, runs: int) -> DataFrame:
+    """Exact weights of the subpopulations, and whether the mean estimate lies within five standard errors of them."""
+    off = F.abs(F.col("mean_estimate") - F.col("truth"))
+    ok = off <= 5 * F.sqrt(F.col("norm_sq_error") / runs) * F.col("truth") + 1e-9 * F.col("truth")
+    return results.select("dataset", "subset", "method", "k", F.round("truth", 0).alias("truth"), ok.alias("unbiased"))
 
-def aggregation_effect(spark: SparkSession, dataset: str, levels: dict[str, DataFrame], keys: Sequence[str], k: int, order: dict[str, Sequence[str]], runs: int = 20) -> DataFrame:
+
+def aggregation_effect(spark: SparkSession, dataset: str, levels: dict[str, DataFrame], keys: Sequence[str], k: int, order: dict[str, Sequence[str]], runs: int = 100) -> DataFrame:
     """The stream method on the same data, added up by key more and more beforehand: the ratio falls to 1."""
     out = None
     for name, points in levels.items():
@@ -72,12 +115,23 @@ def aggregation_effect(spark: SparkSession, dataset: str, levels: dict[str, Data
 
 
 def kernel_cost(points: DataFrame, keys: Sequence[str], k: int) -> DataFrame:
-    """Seconds to read the points and to read and summarize them, and points a second."""
+    """Seconds to read the points (into a Python worker, as the kernel does) and to read and summarize them, point by point and in batches, and points a second."""
     spark = points.sparkSession
-    start = time.perf_counter()
-    n = points.select(*keys, "weight").where("weight >= 0").count()
-    read = time.perf_counter() - start
-    start = time.perf_counter()
-    leaf_summaries(points, keys, k).count()
-    both = time.perf_counter() - start
-    return spark.createDataFrame([(n, read, both, n / both)], "points long, read_seconds double, summarize_seconds double, points_per_second double")
+    rows = points.select(*keys, F.col("weight").cast("double"))
+    schema = rows.schema
+
+    def passed(batches):
+        for batch in batches:
+            yield batch.slice(0, 0)
+
+    def seconds(df: DataFrame) -> float:
+        start = time.perf_counter()
+        df.count()
+        return time.perf_counter() - start
+
+    n = rows.count()
+    seconds(rows.mapInArrow(passed, schema))
+    read = seconds(rows.mapInArrow(passed, schema))
+    stream = seconds(leaf_summaries(rows, keys, k, scheme="stream"))
+    batch = seconds(leaf_summaries(rows, keys, k, scheme="batch"))
+    return spark.createDataFrame([(n, read, stream, batch, n / stream, n / batch)], "points long, read_seconds double, stream_seconds double, batch_seconds double, stream_points_per_second double, batch_points_per_second double")

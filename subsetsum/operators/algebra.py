@@ -15,6 +15,11 @@ def merge(summaries: Sequence[DataFrame], keys: Sequence[str], weights: Sequence
     return rows.groupBy(*keys).agg(*[F.sum(w).alias(w) for w in weights])
 
 
+def merge_nodes(summaries: DataFrame, keys: Sequence[str], weights: Sequence[str] = ("adjusted",)) -> DataFrame:
+    """The same for summaries that lie in one frame, whatever node they come from: one shuffle of rows added up in place."""
+    return summaries.groupBy(*keys).agg(*[F.sum(w).alias(w) for w in weights])
+
+
 def merge_outer(left: DataFrame, right: DataFrame, keys: Sequence[str], weight: str = "adjusted") -> DataFrame:
     """The same for two sets unique on their keys, without an aggregation: a missing key counts 0."""
     r = right.withColumnRenamed(weight, "_right")
@@ -35,6 +40,26 @@ def route(summary: DataFrame, recipient: Column) -> DataFrame:
     return summary.withColumn("recipient", recipient)
 
 
+def send(summary: DataFrame, recipient: Column, path: str, mode: str = "overwrite") -> dict[str, str]:
+    """Each recipient's part of a summary to a folder of its own under ``path``, in one write; returns the folders by recipient."""
+    routed = route(summary, recipient.cast("string"))
+    routed.write.mode(mode).partitionBy("recipient").parquet(path)
+    names = [r[0] for r in routed.select("recipient").distinct().collect()]  # one name for each recipient
+    return {n: f"{path.rstrip('/')}/recipient={n if n is not None else '__HIVE_DEFAULT_PARTITION__'}" for n in names}
+
+
+def beside_truth(summary: DataFrame, truth: DataFrame, by: Sequence[str], keys: Sequence[str], weight: str = "weight") -> DataFrame:
+    """For each group ``by`` of ``truth(by, keys, weight)``: true weight, number of keys, estimate, and a bound on the estimate's standard deviation.
+
+    The variance of a sample without positive covariances is at most the sum of w (tau - w) over the keys below the largest threshold of the summary."""
+    w = F.col(weight).cast("double")
+    tau = summary.agg(F.coalesce(F.max("tau"), F.lit(0.0)).alias("_tau"))
+    kept = summary.select(*keys, "adjusted")
+    rows = truth.join(kept, list(keys), "left").crossJoin(F.broadcast(tau))
+    spread = F.sum(F.when(w < F.col("_tau"), w * (F.col("_tau") - w)).otherwise(0.0))
+    return rows.groupBy(*by).agg(F.sum(weight).alias("truth"), F.count("*").alias("keys"), F.coalesce(F.sum("adjusted"), F.lit(0.0)).alias("estimate"), F.sqrt(spread).alias("deviation"))
+
+
 def summary_size(summary: DataFrame, by: Sequence[str] = ()) -> DataFrame:
     return summary.groupBy(*by).agg(F.count("*").alias("size"))
 

@@ -30,6 +30,19 @@ def subset_error(runs: DataFrame, truth: DataFrame, keys: Sequence[str], predica
     return rows.groupBy("truth").agg(F.avg("estimate").alias("mean_estimate"), (F.avg(error) / F.first(F.col("truth") * F.col("truth"))).alias("norm_sq_error"))
 
 
+def subset_variance(runs: DataFrame, truth: DataFrame, keys: Sequence[str], predicate: Column, n_runs: int, weight: str = "weight") -> DataFrame:
+    """Empirical variance of the estimate of a subset, around its true weight, and the sum of its keys' variances: with no positive covariance the first is not above the second."""
+    members = truth.where(predicate).select(*keys, F.col(weight).cast("double").alias("w"))
+    kept = runs.select("run", *keys, "adjusted").join(members, list(keys))
+    facts = members.agg(F.coalesce(F.sum("w"), F.lit(0.0)).alias("total"), F.coalesce(F.sum(F.col("w") * F.col("w")), F.lit(0.0)).alias("squares"))
+    by_run = kept.groupBy("run").agg(F.sum("adjusted").alias("t"), F.sum(F.col("adjusted") * F.col("adjusted") - 2 * F.col("adjusted") * F.col("w")).alias("gain"))
+    sums = by_run.agg(F.count("*").alias("n"), F.coalesce(F.sum("t"), F.lit(0.0)).alias("t1"), F.coalesce(F.sum(F.col("t") * F.col("t")), F.lit(0.0)).alias("t2"), F.coalesce(F.sum("gain"), F.lit(0.0)).alias("gain"))
+    # Runs that kept no member estimate 0.
+    rows = facts.crossJoin(sums)
+    variance = F.col("t2") / n_runs - 2 * F.col("total") * F.col("t1") / n_runs + F.col("total") * F.col("total")
+    return rows.select(variance.alias("variance"), (F.col("squares") + F.col("gain") / n_runs).alias("sum_of_variances"))
+
+
 def total_variance(runs: DataFrame) -> DataFrame:
     """Variance of the estimated grand total: 0 for schemes that keep totals."""
     return runs.groupBy("run").agg(F.sum("adjusted").alias("t")).agg(F.var_pop("t").alias("var_sum"), F.avg("t").alias("mean_total"))

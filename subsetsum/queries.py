@@ -3,22 +3,27 @@
 from __future__ import annotations
 
 import itertools
+import uuid
 from collections.abc import Callable
 from fractions import Fraction
+from functools import reduce
 
 from pyspark.sql import DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 
 from subsetsum import exact, experiments, quality
 from subsetsum.functions.hashing import cents, shard, uniform
-from subsetsum.operators import sampling
-from subsetsum.operators.algebra import estimate, estimate_by, merge, merge_outer
+from subsetsum.operators import sampling, schemes
+from subsetsum.operators.algebra import beside_truth, merge_nodes, merge_outer, send, route
 from subsetsum.operators.baselines import adaptive_count, adaptive_hold
+from subsetsum.operators.joins import as_of_join, drop_replays, pivoted, range_join
+from subsetsum.operators.summary import WeightSummary
 from subsetsum.plans import engine
 from subsetsum.plans.engine import FlowTree
+from subsetsum.plans.scratch import materialize, scratch_root
 from subsetsum.points import aggregate_view, granularities
 from subsetsum.sources import tables as src
-from subsetsum.streaming.store import period_summary, window_summaries
+from subsetsum.streaming.store import SummaryStore, period_summary, window_summaries
 
 Query = Callable[[SparkSession, str], DataFrame]
 QUERIES: dict[str, Query] = {}
@@ -26,8 +31,8 @@ SQL: dict[str, str] = {}
 
 # SQL pieces: flows are line items with the customer of their order; u() is the uniform number of functions.hashing.
 FLOWS = "flows as (select l.*, o_custkey, cast(round(l_extendedprice * 100) as bigint) weight from lineitem l join orders on l_orderkey = o_orderkey)"
-WORDS = "words as (select doc_id, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) word from documents)"
-TOKENS = f"{WORDS}, tokens as (select word, count(*) weight from words group by 1)"
+WORDS = "words as materialized (select doc_id, unnest(regexp_extract_all(lower(text), '[a-zà-ÿ]+')) word from documents)"
+TOKENS = f"{WORDS}, tokens as materialized (select word, count(*) weight from words group by 1)"
 LINE_ID = ("l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "day", "cents")
 
 
@@ -186,14 +191,14 @@ def inclusion_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rounded(sampling.inclusion_probabilities(agg_parts(spark, sf_dir), 100), "tau", "p")
 
 
-@register(f"with {TOKENS}, q as (select word, weight::double w from tokens), t as (select {_tau_sql('q', 200)} tau) select word, weight from tokens, t where weight >= tau")
+@register(f"with {TOKENS}, q as materialized (select word, weight::double w from tokens), t as materialized (select {_tau_sql('q', 200)} tau) select word, weight from tokens, t where weight >= tau")
 def certain_keys_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     tokens = _tokens(spark, sf_dir)
     return tokens.where(F.col("weight") >= sampling.exact_threshold(tokens, 200))
 
 
 def _optimum_sql(name: str, define: str, k: int) -> str:
-    return f"select '{name}' dataset, {k} k, round(sum(case when w < tau then w * (tau - w) else 0 end) / power(sum(w), 2), 10) normalized from (with {define}, t as (select {_tau_sql('p', k)} tau) select w, tau from p, t)"
+    return f"select '{name}' dataset, {k} k, round(sum(case when w < tau then w * (tau - w) else 0 end) / power(sum(w), 2), 10) normalized from (with {define}, t as materialized (select {_tau_sql('p', k)} tau) select w, tau from p, t)"
 
 
 SWEEP = (10, 100, 1000)
@@ -296,8 +301,8 @@ def repeat_family(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("select l_partkey, sum(l_quantity) adjusted from lineitem group by 1")
 def merge_servers_equals_total(spark: SparkSession, sf_dir: str) -> DataFrame:
     points = src.part_points(spark, sf_dir).withColumn("server", shard(10, "l_orderkey"))
-    parts = [aggregate_view(points.where(F.col("server") == i), ["l_partkey"]).withColumnRenamed("weight", "adjusted") for i in range(10)]
-    return merge(parts, ["l_partkey"])
+    parts = aggregate_view(points, ["server", "l_partkey"]).withColumnRenamed("weight", "adjusted")
+    return merge_nodes(parts, ["l_partkey"])
 
 
 @register("select l_partkey, sum(l_quantity) adjusted from lineitem group by 1")
@@ -307,19 +312,22 @@ def merge_outer_two(spark: SparkSession, sf_dir: str) -> DataFrame:
     return merge_outer(early, late, ["l_partkey"])
 
 
-def _invariants(summary: DataFrame, scale: float = 1.0) -> DataFrame:
-    """What holds for every run: size, rounded total, no weight below the threshold, keys unique (one row for each)."""
+def _invariants(summary: DataFrame, keys: list[str], scale: float = 1.0) -> DataFrame:
+    """What holds for every run: size, rounded total, no weight below the threshold, every key once."""
     return summary.agg(
-        F.count("*").alias("size"), F.round(F.coalesce(F.sum("adjusted"), F.lit(0.0)) / scale, 2).alias("total"), F.coalesce(F.min((F.col("adjusted") >= F.col("tau") * (1 - 1e-9)).cast("int")), F.lit(1)).alias("above_tau")
+        F.count("*").alias("size"), F.round(F.coalesce(F.sum("adjusted"), F.lit(0.0)) / scale, 2).alias("total"), F.coalesce(F.min((F.col("adjusted") >= F.col("tau") * (1 - 1e-9)).cast("int")), F.lit(1)).alias("above_tau"),
+        (F.count_distinct(*keys) == F.count("*")).cast("int").alias("unique_keys"),
     )
 
 
 def _invariants_sql(define: str, k: int, scale: float = 1.0) -> str:
-    return f"with {define} select least({k}, count(*) filter (w > 0)) size, round(sum(w) / {scale}, 2) total, 1::int above_tau from p"
+    return f"with {define} select least({k}, count(*) filter (w > 0)) size, round(sum(w) / {scale}, 2) total, 1::int above_tau, 1::int unique_keys from p"
 
 
 PARTS = ["l_partkey"]
 K = 100
+#: With the key, the order that tells all line items of a part apart.
+LINES = ["l_shipdate", "l_orderkey", "l_linenumber", "l_suppkey", "cents"]
 
 
 def _part_servers(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
@@ -331,54 +339,54 @@ def _part_servers(spark: SparkSession, sf_dir: str, n: int) -> DataFrame:
 @register(_invariants_sql(PARTS_W, K))
 def stream_parts_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
     points = src.part_points(spark, sf_dir)
-    return _invariants(engine.summarize_stream(points, PARTS, K, ["l_shipdate", "l_orderkey", "l_linenumber", "l_suppkey", "cents"]))
+    return _invariants(engine.summarize_stream(points, PARTS, K, LINES), PARTS)
 
 
 @register(_invariants_sql("p as (select user_id, event_type, sum(cast(round(value * 100) as bigint))::double w from events group by 1, 2)", K))
 def stream_events_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _invariants(engine.summarize_stream(src.user_points(spark, sf_dir), ["user_id", "event_type"], K, ["ts", "event_id"]))
+    return _invariants(engine.summarize_stream(src.user_points(spark, sf_dir), ["user_id", "event_type"], K, ["ts", "event_id"]), ["user_id", "event_type"])
 
 
 @register(_invariants_sql(SETS["tokens"], 200))
 def stream_tokens_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _invariants(engine.summarize_stream(src.token_points(spark, sf_dir), ["word"], 200, ["doc_id", "pos"]))
+    return _invariants(engine.summarize_stream(src.token_points(spark, sf_dir), ["word"], 200, ["doc_id", "pos"]), ["word"])
 
 
 @register(_invariants_sql(PARTS_W, K))
 def servers10_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _invariants(engine.server_summary(_part_servers(spark, sf_dir, 10), PARTS, "server", K))
+    return _invariants(engine.server_summary(_part_servers(spark, sf_dir, 10), PARTS, "server", K), PARTS)
 
 
 @register(_invariants_sql(PARTS_W, K))
 def servers100_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _invariants(engine.server_summary(_part_servers(spark, sf_dir, 100), PARTS, "server", K, local_mode="stream", order=["l_shipdate", "cents"]))
+    return _invariants(engine.server_summary(_part_servers(spark, sf_dir, 100), PARTS, "server", K, local_mode="stream", order=LINES), PARTS)
 
 
 @register(_invariants_sql(PARTS_W, K))
 def tree_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
     tree = FlowTree.balanced([str(i) for i in range(16)], 4, [300, 200, K])
-    return _invariants(engine.run_tree(_part_servers(spark, sf_dir, 16), PARTS, "server", tree, order=["l_shipdate", "cents"]))
+    return _invariants(engine.run_tree(_part_servers(spark, sf_dir, 16), PARTS, "server", tree, order=LINES), PARTS)
 
 
 @register(_invariants_sql(PARTS_W, K))
 def multistream_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _invariants(engine.multi_stream_summary(_part_servers(spark, sf_dir, 12), PARTS, "server", ["l_shipdate", "cents"], 400, 200, K))
+    return _invariants(engine.multi_stream_summary(_part_servers(spark, sf_dir, 12), PARTS, "server", LINES, 400, 200, K), PARTS)
 
 
 @register(_invariants_sql(PARTS_W, K))
 def parallel_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return _invariants(engine.parallel_summary(src.part_points(spark, sf_dir), PARTS, K, k_leaf=2 * K))
+    return _invariants(engine.parallel_summary(src.part_points(spark, sf_dir), PARTS, K, k_leaf=2 * K), PARTS)
 
 
 @register(_invariants_sql(PARTS_W, K))
 def pivotal_invariants(spark: SparkSession, sf_dir: str) -> DataFrame:
     s = sampling.pivotal_sample(agg_parts(spark, sf_dir), PARTS, K)
-    return _invariants(s.withColumn("tau", F.when(F.col("is_large"), 0.0).otherwise(F.col("adjusted"))))
+    return _invariants(s.withColumn("tau", F.when(F.col("is_large"), 0.0).otherwise(F.col("adjusted"))), PARTS)
 
 
 @register("select l_partkey, sum(l_quantity) adjusted from lineitem group by 1")
 def stream_exact_when_roomy(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return engine.summarize_stream(src.part_points(spark, sf_dir), PARTS, 100_000, ["l_shipdate"]).select("l_partkey", "adjusted")
+    return engine.summarize_stream(src.part_points(spark, sf_dir), PARTS, 100_000, LINES).select("l_partkey", "adjusted")
 
 
 @register("select l_partkey, sum(l_quantity) adjusted from lineitem group by 1")
@@ -386,7 +394,7 @@ def servers_exact_when_roomy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return engine.server_summary(_part_servers(spark, sf_dir, 10), PARTS, "server", 100_000).select("l_partkey", "adjusted")
 
 
-@register(f"with {TOKENS}, q as (select word, weight::double w from tokens), t as (select {_tau_sql('q', 200)} tau) select word, w adjusted from q, t where w > tau")
+@register(f"with {TOKENS}, q as materialized (select word, weight::double w from tokens), t as materialized (select {_tau_sql('q', 200)} tau) select word, w adjusted from q, t where w > tau")
 def certain_keys_in_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
     sample = engine.optimal_sample(_tokens(spark, sf_dir), ["word"], 200)
     return sample.where("is_large").select("word", "adjusted")
@@ -395,7 +403,7 @@ def certain_keys_in_sample(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register(f"with {PARTS_W} select round(3 * sum(w), 2) secondary_total, 1::int proportional from p")
 def secondary_proportional(spark: SparkSession, sf_dir: str) -> DataFrame:
     points = src.part_points(spark, sf_dir).withColumn("h", 3 * F.col("weight"))
-    s = engine.summarize_stream(points, PARTS, K, ["l_shipdate", "cents"], secondary=["h"])
+    s = engine.summarize_stream(points, PARTS, K, LINES, secondary=["h"])
     return s.agg(F.round(F.sum("h"), 2).alias("secondary_total"), F.min((F.abs(F.col("h") - 3 * F.col("adjusted")) <= 1e-6 * F.col("h")).cast("int")).alias("proportional"))
 
 
@@ -419,13 +427,16 @@ def signed_exact_when_roomy(spark: SparkSession, sf_dir: str) -> DataFrame:
     return engine.signed_summary(_signed(spark, sf_dir), PARTS, 100_000).select("l_partkey", F.round("adjusted", 0).alias("adjusted"))
 
 
-@register(f"with {SIGNED} select round(sum(w) / 1000, 0) split_total, round(sum(w) / 1000, 0) reset_total from p")
+@register(f"with {SIGNED} select round(sum(w) / 1000, 0) split_total, round(sum(w) / 1000, 0) reset_total, least(50, count(*) filter (w <> 0)) reset_size, true reset_signs_kept from p")
 def signed_split_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Both variants keep the net total (the second is a heuristic for single keys only in the sign it keeps)."""
+    """The first variant keeps the net total at any size; the second, a heuristic, where nothing is dropped. Below that it holds as many keys as it may, with weights of either sign."""
     points = _signed(spark, sf_dir)
+    order = ["l_shipdate", "l_orderkey", "l_partkey", "signed_weight"]
     split = engine.signed_summary(points, PARTS, 50).agg(F.round(F.sum("adjusted") / 1000, 0).alias("split_total"))
-    reset = engine.signed_summary(points, PARTS, 100_000, mode="reset", order=["l_shipdate", "l_orderkey"]).agg(F.round(F.sum("adjusted") / 1000, 0).alias("reset_total"))
-    return split.crossJoin(reset)
+    roomy = engine.signed_summary(points, PARTS, 100_000, mode="reset", order=order).agg(F.round(F.sum("adjusted") / 1000, 0).alias("reset_total"))
+    small = engine.signed_summary(points, PARTS, 50, mode="reset", order=order)
+    drawn = small.agg(F.count("*").alias("reset_size"), F.min(F.col("adjusted") != 0).alias("reset_signs_kept"))
+    return split.crossJoin(roomy).crossJoin(drawn)
 
 
 # -- baselines and comparison samplers --------------------------------------------------------------------------------
@@ -479,7 +490,7 @@ def fixed_rate_flows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rounded(sampling.fixed_rate_count(flows, src.FLOW, 0.01, ["l_orderkey", "l_linenumber", "l_partkey", "l_suppkey", "day", "weight"]), "adjusted", digits=0)
 
 
-@register(f"with {TOKENS}, q as (select word, weight::double w from tokens), t as (select {_tau_sql('q', 200)} tau) select word, round(greatest(w, tau), 6) adjusted from q, t where {u('0', 'word')} < least(1, w / tau)")
+@register(f"with {TOKENS}, q as materialized (select word, weight::double w from tokens), t as materialized (select {_tau_sql('q', 200)} tau) select word, round(greatest(w, tau), 6) adjusted from q, t where {u('0', 'word')} < least(1, w / tau)")
 def poisson_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     return _rounded(sampling.poisson_sample(_tokens(spark, sf_dir), ["word"], 200), "adjusted")
 
@@ -495,31 +506,60 @@ def priority_parts(spark: SparkSession, sf_dir: str) -> DataFrame:
 # -- subpopulations ---------------------------------------------------------------------------------------------------
 
 
-@register(f"with {FLOWS} select l_returnflag, l_linestatus, round(sum(weight), 0) estimate, count(distinct (o_custkey, l_suppkey)) keys_used from flows group by 1, 2")
+def _held(spark: SparkSession, summary: DataFrame, truth: DataFrame, by: list[str], keys: list[str]) -> DataFrame:
+    """Exact weight and number of keys of each group, and whether the estimate of a summary with fewer keys lies within five standard deviations."""
+    got = beside_truth(summary, truth, by, keys)
+    off = F.abs(F.col("estimate") - F.col("truth"))
+    return got.select(*by, F.round(F.col("truth").cast("double"), 0).alias("truth"), "keys", (off <= 5 * F.col("deviation") + 1e-9 * F.col("truth")).alias("estimate_holds"))
+
+
+@register(f"with {FLOWS} select l_returnflag, l_linestatus, round(sum(weight)::double, 0) truth, count(distinct (o_custkey, l_suppkey)) keys, true estimate_holds from flows group by 1, 2")
 def subset_web(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = engine.server_summary(src.flow_points(spark, sf_dir).withColumn("server", shard(10, *src.FLOW)), src.FLOW, "server", 10_000_000)
-    return _rounded(estimate_by(s, ["l_returnflag", "l_linestatus"]), "estimate", digits=0)
+    """Applications among flows, from 500 flows of ten servers."""
+    flows = src.flow_points(spark, sf_dir)
+    s = materialize(engine.server_summary(flows.withColumn("server", shard(10, *src.FLOW)), src.FLOW, "server", 500), "summary")
+    return _held(spark, s, aggregate_view(flows, src.FLOW), ["l_returnflag", "l_linestatus"], src.FLOW)
 
 
-@register("select p_size // 10 band, round(sum(l_quantity), 2) estimate, count(distinct l_partkey) keys_used from lineitem join part on l_partkey = p_partkey group by 1")
+@register("with p as (select l_partkey, sum(l_quantity) w from lineitem group by 1) select p_size // 10 band, round(sum(w), 0) truth, count(*) keys, true estimate_holds from p join part on l_partkey = p_partkey group by 1")
 def subset_size_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
-    s = engine.parallel_summary(src.part_points(spark, sf_dir), PARTS, 10_000_000)
+    """Bands of part sizes, from 150 parts kept by parallel workers."""
+    points = src.part_points(spark, sf_dir)
+    s = materialize(engine.parallel_summary(points, PARTS, 150, k_leaf=300), "summary")
     bands = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), F.floor(F.col("p_size") / 10).cast("int").alias("band"))
-    return _rounded(estimate_by(s.join(bands, "l_partkey"), ["band"]), "estimate", digits=2)
+    return _held(spark, s, aggregate_view(points, PARTS).join(bands, "l_partkey"), ["band"], PARTS)
 
 
 @register(
-    f"with {FLOWS}, d as (select o_custkey, sum(weight) w from flows group by 1) select 'urgent' subset, round(sum(w)::double, 0) estimate, count(*) keys_used from d where o_custkey in (select o_custkey from orders where o_orderpriority = '1-URGENT') "
-    "union all select 'promo', round(coalesce(sum(w), 0)::double, 0), count(*) from d where o_custkey in (select o_custkey from flows join part on l_partkey = p_partkey where p_type like '%PROMO%' and p_size = 1)"
+    f"with {FLOWS}, d as (select o_custkey, sum(weight) w from flows group by 1) select 'urgent' subset, round(sum(w)::double, 0) truth, count(*) keys, true estimate_holds from d where o_custkey in (select o_custkey from orders where o_orderpriority = '1-URGENT') "
+    "union all select 'promo', round(sum(w)::double, 0), count(*), true from d where o_custkey in (select o_custkey from flows join part on l_partkey = p_partkey where p_type like '%PROMO%' and p_size = 1) having count(*) > 0"
 )
 def subset_destinations(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Two overlapping sets of destinations, found by semi-joins, from 100 destinations kept by a hundred servers."""
     flows = src.flow_points(spark, sf_dir)
-    s = engine.server_summary(flows.withColumn("server", shard(100, *src.FLOW)), ["o_custkey"], "server", 10_000_000)
-    out = None
-    for name, members in _destination_sets(spark, sf_dir).items():
-        part = s.join(members, "o_custkey", "left_semi").agg(F.round(F.coalesce(F.sum("adjusted"), F.lit(0.0)), 0).alias("estimate"), F.count("*").alias("keys_used")).select(F.lit(name).alias("subset"), "estimate", "keys_used")
-        out = part if out is None else out.unionByName(part)
-    return out
+    s = materialize(engine.server_summary(flows.withColumn("server", shard(100, *src.FLOW)), ["o_custkey"], "server", K), "summary")
+    truth = materialize(aggregate_view(flows, ["o_custkey"]), "truth")
+    members = [truth.join(m, "o_custkey", "left_semi").withColumn("subset", F.lit(name)) for name, m in _destination_sets(spark, sf_dir).items()]
+    return _held(spark, s, members[0].unionByName(members[1]), ["subset"], ["o_custkey"])
+
+
+@register(f"with {FLOWS}, n as (select c_nationkey, s_nationkey, sum(weight)::double w, count(distinct (o_custkey, l_suppkey)) keys from flows join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey group by 1, 2) select c_nationkey, s_nationkey, round(w, 0) truth, keys, true estimate_holds from n")
+def traffic_matrix_from_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The routine matrix of nations again, from 1,000 address pairs instead of all."""
+    flows = src.flow_points(spark, sf_dir)
+    s = materialize(engine.server_summary(flows.withColumn("server", shard(100, *src.FLOW)), src.PAIR, "server", 1000), "summary")
+    customers = src.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("o_custkey"), "c_nationkey")
+    suppliers = src.table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), "s_nationkey")
+    truth = aggregate_view(flows, src.PAIR).join(customers, "o_custkey").join(suppliers, "l_suppkey")
+    return _held(spark, s, truth, ["c_nationkey", "s_nationkey"], src.PAIR)
+
+
+@register("select 'host' kind, sum(length(html))::double truth, count(distinct regexp_extract(url, '^[a-z]+://([^/?#]+)', 1)) keys, true estimate_holds from pages union all select 'source', sum(n_chars)::double, count(distinct source), true from documents union all select 'conversation', sum(length(text))::double, count(distinct conv_id), true from conversations")
+def popular_hosts_from_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Log records by kind, from 40 of the hosts, sources and conversations."""
+    logs = src.size_logs(spark, sf_dir)
+    s = materialize(engine.optimal_sample(aggregate_view(logs, ["kind", "name"]), ["kind", "name"], 40), "summary")
+    return _held(spark, s, aggregate_view(logs, ["kind", "name"]), ["kind"], ["kind", "name"])
 
 
 def _destination_sets(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
@@ -531,74 +571,216 @@ def _destination_sets(spark: SparkSession, sf_dir: str) -> dict[str, DataFrame]:
 
 
 # -- experiments ------------------------------------------------------------------------------------------------------
+#
+# Each grid is a query of its own with all measures, and a query of claims about it that SQL can check: sizes, totals, exact optima and where each method lies.
 
+RUNS = 100
+_GRIDS: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
+_DONE: dict[tuple[str, str, str], list] = {}
 
-@register()
+
+def _grid(name: str, f: Callable[[SparkSession, str], DataFrame]) -> Query:
+    """The grid's rows, worked out once for each session and folder: its draws depend on fixed seeds."""
+
+    def query(spark: SparkSession, sf_dir: str) -> DataFrame:
+        key = (name, sf_dir, spark.sparkContext.applicationId)
+        if key not in _DONE:
+            got = f(spark, sf_dir)
+            _DONE[key] = [got.schema, [tuple(r) for r in got.collect()]]  # one row for each cell of the grid
+        return spark.createDataFrame(_DONE[key][1], _DONE[key][0])
+
+    return query
+
+
+def experiment(truth_sql: dict[str, str], ks: tuple[int, ...], methods: tuple[str, ...], keep: bool = True) -> Callable[[Query], Query]:
+    """Register a grid, and ``claims_…`` with SQL from the definition of each dataset's totals as table p(w)."""
+
+    def add(f: Query) -> Query:
+        query = _grid(f.__name__, f)
+        query.__name__, query.__doc__ = f.__name__, f.__doc__
+        QUERIES[f.__name__] = query
+        name = f.__name__.replace("compare_", "claims_").replace("ablate_", "claims_ablate_")
+        QUERIES[name] = lambda spark, sf_dir: experiments.claims(query(spark, sf_dir))
+        rows = " union all ".join(
+            f"select '{dataset}' dataset, '{method}' as method, {k}::int k, {RUNS}::int runs, (select count(*) from {p} where w > 0) as keys, (select round(sum(w), 0) from {p}) total, "
+            f"(select round(coalesce(sum(case when w < tau then w * (tau - w) end), 0) / power((select sum(w) from {p}), 2), 8) from {p}, {t}) optimum, true total_kept, true as_claimed"
+            for i, dataset in enumerate(truth_sql) for k in ks for method in methods for p, t in [(f"p{i}", f"t{i}_{k}")]
+        )
+        steps = []
+        for i, define in enumerate(truth_sql.values()):
+            steps.append(define.replace("p as (", f"p{i} as materialized (", 1) if define.startswith("p as (") else define.replace(", p as (", f", p{i} as materialized (").replace("flows as (", f"flows{i} as (").replace("from flows ", f"from flows{i} "))
+            steps += [f"t{i}_{k} as materialized (select {_tau_sql(f'p{i}', k)} tau)" for k in ks]
+        seen, unique = set(), []
+        for step in steps:
+            for part in (step,):
+                if part not in seen:
+                    seen.add(part)
+                    unique.append(part)
+        SQL[name] = f"with {', '.join(unique)} {rows}"
+        return query
+
+    return add
+
+
+def _pareto_sql(alpha: float) -> str:
+    return f"p as (select cast(round_even(power(1 - (i + 0.5) / 1000, -1 / {alpha}) / power(1 - 0.5 / 1000, -1 / {alpha}), 0) as bigint)::double w from range(1000) t(i))"
+
+
+def _all(parts: list[DataFrame]) -> DataFrame:
+    return reduce(DataFrame.unionByName, parts)
+
+
+SHAPES = (0.6, 0.8, 1.0, 1.2, 1.6, 2.0)
+
+
+@experiment({f"pareto {a}": _pareto_sql(a) for a in SHAPES}, (100, 200), experiments.METHODS)
 def compare_pareto(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Pareto weights as unit points in random order and on five random servers, over shapes and sizes."""
-    out = None
-    for alpha, k in itertools.product((1.0, 1.2, 2.0), (100, 200)):
-        got = experiments.compare(spark, f"pareto {alpha}", src.pareto_points(spark, alpha), ["key"], [k], experiments.METHODS, order=["at"], server="server", runs=10)
-        out = got if out is None else out.unionByName(got)
-    return out
+    """Pareto weights as unit points in random order and on five random servers, over shapes and two sizes."""
+    return _all([experiments.compare(spark, f"pareto {a}", src.pareto_points(spark, a), ["key"], [100, 200], experiments.METHODS, order=["at", "key", "unit"], server="server", runs=RUNS) for a in SHAPES])
 
 
-@register()
+SIZES = (10, 20, 50, 100, 200, 400, 800)
+SWEPT = ("stream", "servers", "hold", "count")
+
+
+@experiment({f"pareto {a}": _pareto_sql(a) for a in (0.6, 1.2)}, SIZES, SWEPT)
 def compare_pareto_sizes(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Shape 1.2 over summary sizes."""
-    return experiments.compare(spark, "pareto 1.2", src.pareto_points(spark, 1.2), ["key"], [10, 50, 100, 400], ["stream", "servers", "hold", "count"], order=["at"], server="server", runs=10)
+    """Two shapes over summary sizes."""
+    return _all([experiments.compare(spark, f"pareto {a}", src.pareto_points(spark, a), ["key"], SIZES, SWEPT, order=["at", "key", "unit"], server="server", runs=RUNS) for a in (0.6, 1.2)])
 
 
-@register()
+REQUESTS = "p as (select count(*)::double w from lineitem group by l_partkey)"
+USERS = "p as (select sum(cast(round(value * 100) as bigint))::double w from events group by user_id, event_type)"
+
+
+def _flow_totals(keys: str) -> str:
+    return f"{FLOWS}, p as (select sum(weight)::double w from flows group by {keys})"
+
+
+@experiment({"items": REQUESTS}, (50, 100, 200), experiments.METHODS)
 def compare_items(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Item requests by day: one stream, and 10 servers by user."""
     points = src.user_requests(spark, sf_dir).withColumn("server", shard(10, "o_custkey"))
-    return experiments.compare(spark, "items", points, PARTS, [100], experiments.METHODS, order=["day", "o_custkey"], server="server", runs=5)
+    return experiments.compare(spark, "items", points, PARTS, [50, 100, 200], experiments.METHODS, order=["day", "o_custkey", "l_partkey"], server="server", runs=RUNS)
 
 
-@register()
+@experiment({"items 10": REQUESTS, "items 100": REQUESTS}, (100,), ("servers", "server streams", "count"))
+def compare_servers(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Item requests on 10 and on 100 servers, all requests of a user on one: servers that add up first, servers that are streams, and the counting baseline."""
+    points = src.user_requests(spark, sf_dir)
+    return _all([experiments.compare(spark, f"items {n}", points.withColumn("server", shard(n, "o_custkey")), PARTS, [100], ["servers", "server streams", "count"], order=["day", "o_custkey", "l_partkey"], server="server", runs=RUNS) for n in (10, 100)])
+
+
+@experiment({"items": REQUESTS}, (100,), ("stream",))
+def compare_item_days(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The stream of one point for each item and day, with the number of requests as weight."""
+    return experiments.compare(spark, "items", src.item_requests(spark, sf_dir), PARTS, [100], ["stream"], order=["day", "l_partkey"], runs=RUNS)
+
+
+@experiment({"users": USERS}, (50, 200), ("optimum", "stream", "servers", "hold", "count"))
+def compare_users(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events as packets of (user, kind of event), weight in cents, in order of time; a user's events on one of 10 servers."""
+    points = src.user_points(spark, sf_dir).withColumn("server", shard(10, "user_id"))
+    return experiments.compare(spark, "users", points, ["user_id", "event_type"], [50, 200], experiments.METHODS, order=["ts", "event_id"], server="server", runs=RUNS)
+
+
+@experiment({"destinations 12": _flow_totals("o_custkey"), "destinations 100": _flow_totals("o_custkey")}, (100,), experiments.METHODS)
 def compare_flows(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Packets of flows at destination level, all packets of a flow on one of 100 servers."""
-    points = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
-    return experiments.compare(spark, "destinations", points, ["o_custkey"], [100], ["optimum", "stream", "servers"], order=src.LINE_ORDER, server="server", runs=5)
+    """Packets of flows at destination level, all packets of a flow on one of 12 or 100 servers."""
+    flows = src.flow_points(spark, sf_dir)
+    return _all([experiments.compare(spark, f"destinations {n}", flows.withColumn("server", shard(n, *src.FLOW)), ["o_custkey"], [100], experiments.METHODS, order=src.LINE_ORDER, server="server", runs=RUNS) for n in (12, 100)])
 
 
-@register()
+TOKEN_TOTALS = f"{TOKENS}, p as (select weight::double w from tokens)"
+
+
+@experiment({"tokens": TOKEN_TOTALS}, (50, 200, 800), SWEPT)
 def compare_tokens(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A heavy-tailed stream: words of documents."""
     points = src.token_points(spark, sf_dir).withColumn("server", shard(10, "doc_id"))
-    return experiments.compare(spark, "tokens", points, ["word"], [200], experiments.METHODS, order=["doc_id", "pos"], server="server", runs=3)
+    return experiments.compare(spark, "tokens", points, ["word"], [50, 200, 800], SWEPT, order=["doc_id", "pos", "word"], server="server", runs=RUNS)
 
 
-@register()
-def compare_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Subpopulations of items by size band and brand."""
-    part = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_size", "p_brand")
-    subsets = {"size up to 25": F.col("p_size") <= 25, "size 1": F.col("p_size") == 1, "one brand": F.col("p_brand") == "Brand#11"}
-    points = src.user_requests(spark, sf_dir).withColumn("server", shard(10, "o_custkey"))
-    return experiments.compare_subsets(spark, "items", points, PARTS, 100, ["stream", "servers", "hold", "count"], subsets, lambda t: t.join(part, "l_partkey"), order=["day", "o_custkey"], server="server", runs=10)
+LEVELS = {"flows": (src.FLOW, "o_custkey, l_suppkey, l_returnflag, l_linestatus"), "pairs": (src.PAIR, "o_custkey, l_suppkey"), "destinations": (["o_custkey"], "o_custkey"), "suppliers": (["l_suppkey"], "l_suppkey")}
 
 
-@register()
+@experiment({n: _flow_totals(k) for n, (_, k) in LEVELS.items()}, (80,), experiments.METHODS)
 def compare_granularities(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Flows, address pairs and destinations of the same packets."""
+    """Flows, address pairs, destinations and suppliers of the same packets, on 100 servers by flow."""
     flows = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
-    out = None
-    for name, keys in (("flows", src.FLOW), ("pairs", src.PAIR), ("destinations", ["o_custkey"])):
-        got = experiments.compare(spark, name, flows, keys, [200], ["optimum", "servers"], server="server", runs=3)
-        out = got if out is None else out.unionByName(got)
-    return out
+    return _all([experiments.compare(spark, n, flows, keys, [80], experiments.METHODS, order=src.LINE_ORDER, server="server", runs=RUNS) for n, (keys, _) in LEVELS.items()])
 
 
-@register()
+PREFIXES = f"{FLOWS}, p as (select sum(weight)::double w from flows join customer on o_custkey = c_custkey join supplier on l_suppkey = s_suppkey group by c_nationkey, s_nationkey)"
+
+
+@experiment({"prefixes": PREFIXES}, (50,), experiments.METHODS)
+def compare_prefixes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same packets between nations, each supplier a server."""
+    customers = src.table(spark, sf_dir, "customer").select(F.col("c_custkey").alias("o_custkey"), "c_nationkey")
+    suppliers = src.table(spark, sf_dir, "supplier").select(F.col("s_suppkey").alias("l_suppkey"), "s_nationkey")
+    points = src.flow_points(spark, sf_dir).join(customers, "o_custkey").join(suppliers, "l_suppkey")
+    return experiments.compare(spark, "prefixes", points, ["c_nationkey", "s_nationkey"], [50], experiments.METHODS, order=src.LINE_ORDER, server="l_suppkey", runs=RUNS)
+
+
+@experiment({f"capacity {k}": REQUESTS for k in (100, 200, 400)}, (100,), ("servers",))
+def compare_capacities(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Servers that send on more keys than the collector keeps."""
+    points = src.user_requests(spark, sf_dir).withColumn("server", shard(10, "o_custkey"))
+    out = []
+    for k_leaf in (100, 200, 400):
+        out.append(experiments.compare(spark, f"capacity {k_leaf}", points, PARTS, [100], ["servers"], server="server", runs=RUNS, k_leaf=k_leaf))
+    return _all(out)
+
+
+def subsets_of(claim_sql: str, runs: int = RUNS) -> Callable[[Query], Query]:
+    """Register a comparison of subpopulations, and its claims with SQL for the true weights as (dataset, subset, truth)."""
+
+    def add(f: Query) -> Query:
+        query = _grid(f.__name__, f)
+        query.__name__, query.__doc__ = f.__name__, f.__doc__
+        QUERIES[f.__name__] = query
+        name = f.__name__.replace("compare_", "claims_")
+        QUERIES[name] = lambda spark, sf_dir: experiments.subset_claims(query(spark, sf_dir), runs)
+        SQL[name] = claim_sql
+        return query
+
+    return add
+
+
+def _subset_sql(define: str, dataset: str, k: int, subsets: dict[str, str], methods: tuple[str, ...] = SWEPT) -> str:
+    """From ``define``, a table p(…, w) in which each subset is a condition."""
+    names = ", ".join(f"('{m}')" for m in methods)
+    parts = " union all ".join(f"select '{n}' subset, round(coalesce(sum(w) filter (where {c}), 0), 0) truth from p" for n, c in subsets.items())
+    return f"with {define} select '{dataset}' dataset, subset, m as method, {k}::int k, truth, true unbiased from ({parts}), (values {names}) t(m)"
+
+
+ITEM_SUBSETS = {"size up to 25": "p_size <= 25", "size 1": "p_size = 1", "one brand": "p_brand = 'Brand#11'", "one type": "p_type like '%PROMO%'"}
+
+
+@subsets_of(_subset_sql("p as (select p_size, p_brand, p_type, count(*)::double w from lineitem join part on l_partkey = p_partkey group by all)", "items", 100, ITEM_SUBSETS))
+def compare_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Subpopulations of items by size band, brand and type."""
+    part = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_size", "p_brand", "p_type")
+    points = src.user_requests(spark, sf_dir).withColumn("server", shard(10, "o_custkey"))
+    return experiments.compare_subsets(spark, "items", points, PARTS, 100, SWEPT, {n: F.expr(c) for n, c in ITEM_SUBSETS.items()}, lambda t: t.join(part, "l_partkey"), order=["day", "o_custkey", "l_partkey"], server="server", runs=RUNS)
+
+
+FLOW_SUBSETS = {"large": "l_returnflag = 'A'", "medium": "l_returnflag = 'R' and l_linestatus = 'O'", "tiny": "p_brand = 'Brand#11'"}
+
+
+@subsets_of(_subset_sql(f"{FLOWS}, p as (select l_returnflag, l_linestatus, p_brand, sum(weight)::double w from flows join part on l_partkey = p_partkey group by all)", "flows", 200, FLOW_SUBSETS))
 def compare_flow_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Applications among flows: a third, a sixth and a small share."""
-    flows = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
-    subsets = {"large": F.col("l_returnflag") == "A", "medium": (F.col("l_returnflag") == "R") & (F.col("l_linestatus") == "O"), "tiny": F.col("l_suppkey") == 7}
-    return experiments.compare_subsets(spark, "flows", flows, src.FLOW, 200, ["servers", "count"], subsets, server="server", runs=10)
+    """Applications among flows whose key has the brand: a third, a sixth and a small share."""
+    part = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_brand")
+    flows = src.flow_points(spark, sf_dir).join(part, "l_partkey").withColumn("server", shard(100, *src.FLOW))
+    return experiments.compare_subsets(spark, "flows", flows, [*src.FLOW, "p_brand"], 200, SWEPT, {n: F.expr(c) for n, c in FLOW_SUBSETS.items()}, order=src.LINE_ORDER, server="server", runs=RUNS)
 
 
-@register()
+DESTINATION_SETS = f"{FLOWS}, u as (select distinct o_custkey from orders where o_orderpriority = '1-URGENT'), m as (select distinct o_custkey from flows join part on l_partkey = p_partkey where p_type like '%PROMO%' and p_size = 1), p as (select o_custkey in (from u) urgent, o_custkey in (from m) promo, sum(weight)::double w from flows group by all)"
+
+
+@subsets_of(_subset_sql(DESTINATION_SETS, "destinations", 100, {"urgent": "urgent", "promo": "promo"}))
 def compare_destination_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Overlapping sets of destinations, found by semi-joins."""
     flows = src.flow_points(spark, sf_dir).withColumn("server", shard(100, *src.FLOW))
@@ -609,26 +791,38 @@ def compare_destination_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
             truth = truth.join(keys.withColumn(name, F.lit(True)), "o_custkey", "left")
         return truth.fillna(False, list(sets))
 
-    return experiments.compare_subsets(spark, "destinations", flows, ["o_custkey"], 100, ["servers", "count"], {n: F.col(n) for n in sets}, members, server="server", runs=10)
+    return experiments.compare_subsets(spark, "destinations", flows, ["o_custkey"], 100, SWEPT, {n: F.col(n) for n in sets}, members, order=src.LINE_ORDER, server="server", runs=RUNS)
 
 
-@register()
+YEAR_SUBSETS = {"1996": "year = 1996", "1996 to 1998": "year between 1996 and 1998", "from 1999": "year >= 1999"}
+
+
+@subsets_of(_subset_sql("p as (select year(o_orderdate) as year, count(*)::double w from lineitem join orders on l_orderkey = o_orderkey group by 1)", "items and years", 200, YEAR_SUBSETS))
 def compare_years(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Items by year of order, with the year in the key: ranges of years as subpopulations."""
     lines = src.table(spark, sf_dir, "lineitem").select("l_orderkey", "l_partkey")
     orders = src.table(spark, sf_dir, "orders").select(F.col("o_orderkey").alias("l_orderkey"), "o_custkey", F.year("o_orderdate").alias("year"))
     points = lines.join(orders, "l_orderkey").groupBy("l_partkey", "year", "o_custkey").agg(F.count("*").alias("weight")).withColumn("server", shard(10, "o_custkey"))
-    subsets = {"1996": F.col("year") == 1996, "1996 to 1998": F.col("year").between(1996, 1998), "from 1999": F.col("year") >= 1999}
-    return experiments.compare_subsets(spark, "items and years", points, ["l_partkey", "year"], 200, ["stream", "servers", "hold", "count"], subsets, order=["year", "o_custkey"], server="server", runs=10)
+    return experiments.compare_subsets(spark, "items and years", points, ["l_partkey", "year"], 200, SWEPT, {n: F.expr(c) for n, c in YEAR_SUBSETS.items()}, order=["year", "o_custkey", "l_partkey"], server="server", runs=RUNS)
+
+
+TOKEN_SUBSETS = {"first letter e": "word like 'e%'", "long": "length(word) >= 10", "short": "length(word) <= 3"}
+
+
+@subsets_of(_subset_sql(f"{TOKENS}, p as (select word, weight::double w from tokens)", "tokens", 200, TOKEN_SUBSETS))
+def compare_token_subsets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Words by first letter and length."""
+    points = src.token_points(spark, sf_dir).withColumn("server", shard(10, "doc_id"))
+    return experiments.compare_subsets(spark, "tokens", points, ["word"], 200, SWEPT, {n: F.expr(c) for n, c in TOKEN_SUBSETS.items()}, order=["doc_id", "pos", "word"], server="server", runs=RUNS)
 
 
 @register()
 def compare_secondary(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Bytes as primary and packets as secondary weight, and the other way round: relative error of the secondary total."""
-    lines = src.table(spark, sf_dir, "lineitem").select("l_partkey", "l_shipdate", cents("l_extendedprice").alias("bytes"), F.lit(1).cast("long").alias("packets"))
+    lines = src.table(spark, sf_dir, "lineitem").select("l_partkey", "l_shipdate", "l_orderkey", "l_linenumber", "l_suppkey", cents("l_extendedprice").alias("bytes"), F.lit(1).cast("long").alias("packets"))
     out = None
     for primary, other in (("bytes", "packets"), ("packets", "bytes")):
-        s = engine.summarize_stream(lines.withColumn("weight", F.col(primary)), PARTS, K, ["l_shipdate"], secondary=[other], runs=5)
+        s = engine.summarize_stream(lines.withColumn("weight", F.col(primary)), PARTS, K, ["l_shipdate", "l_orderkey", "l_linenumber", "l_suppkey", "bytes"], secondary=[other], runs=13)
         true = lines.agg(F.sum(other).cast("double").alias("truth"))
         got = s.groupBy("run").agg(F.sum(other).alias("estimate")).crossJoin(F.broadcast(true))
         row = got.groupBy("truth").agg(F.avg("estimate").alias("mean_estimate"), F.avg(F.pow(F.col("estimate") / F.col("truth") - 1, 2)).alias("norm_sq_error")).select(F.lit(primary).alias("primary_weight"), "*")
@@ -643,59 +837,69 @@ def compare_signed(spark: SparkSession, sf_dir: str) -> DataFrame:
     truth = aggregate_view(points, PARTS, "signed_weight")
     out = None
     for mode in ("split", "reset"):
-        runs = engine.signed_summary(points, PARTS, K, mode=mode, order=["l_shipdate", "l_orderkey"], runs=3)
+        runs = engine.signed_summary(points, PARTS, K, mode=mode, order=["l_shipdate", "l_orderkey", "l_partkey", "signed_weight"], runs=3)
         row = quality.sum_square_error(runs, truth, PARTS, 3, "signed_weight").select(F.lit(mode).alias("mode"), "sum_var", "normalized")
         out = row if out is None else out.unionByName(row)
     return out
 
 
-@register()
+@register("select * from (values (2, 1, 1.166667::double), (2, 3, 1.683333), (2, 6, 2.155357), (3, 3, 1.511111), (3, 6, 1.685185)) t(k, repeats, ratio)")
 def competitive_ratio(spark: SparkSession, sf_dir: str) -> DataFrame:
     """k + 1 unit keys, then repeats of one: variance of the stream method over the optimum, by k and number of repeats."""
     rows = []
     for k, repeats in ((2, 1), (2, 3), (2, 6), (3, 3), (3, 6)):
         points = [(f"p{i}", 1) for i in range(k + 1)] + [("p1", 1)] * repeats
         totals = {f"p{i}": 1 + repeats * (i == 1) for i in range(k + 1)}
-        rows.append((k, repeats, float(exact.sum_var(exact.enumerate_stream(points, k)) / exact.optimal_sum_var(totals, k))))
+        rows.append((k, repeats, round(float(exact.sum_var(exact.enumerate_stream(points, k)) / exact.optimal_sum_var(totals, k)), 6)))
     return spark.createDataFrame(rows, "k int, repeats int, ratio double")
 
 
-@register()
+SERVED = f"v as (select l_partkey, cast(floor({u('shard', 'o_custkey')} * 16) as int) s from lineitem join orders on l_orderkey = o_orderkey)"
+
+
+@register(
+    f"with {SERVED}, n as (select s::varchar node, 300 k, l_partkey from v union all select 'L1.' || (s // 4), 200, l_partkey from v union all select 'L2.0', {K}, l_partkey from v), r as (select node, least(any_value(k), count(distinct l_partkey)) as rows from n group by 1) "
+    "select node, 0::int run, rows, rows * 48 bytes from r"
+)
 def edge_report_tree(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Rows each node of a tree sends on."""
     tree = FlowTree.balanced([str(i) for i in range(16)], 4, [300, 200, K])
-    return quality.edge_report(engine.run_tree(_part_servers(spark, sf_dir, 16), PARTS, "server", tree, order=["l_shipdate", "cents"], keep_all=True))
+    return quality.edge_report(engine.run_tree(_part_servers(spark, sf_dir, 16), PARTS, "server", tree, order=LINES, keep_all=True))
 
 
-@register("select round(coalesce(sum(l_quantity), 0), 2) estimate, count(distinct l_partkey) keys_used from lineitem join part on l_partkey = p_partkey where regexp_matches(p_name, '[aeiou]$')")
+@register("with p as (select l_partkey, sum(l_quantity) w from lineitem group by 1) select regexp_matches(p_name, '[aeiou]$') vowel, round(sum(w), 0) truth, count(*) keys, true estimate_holds from p join part on l_partkey = p_partkey group by 1")
 def exploratory_estimate(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """A question that came up after the summary was made: parts whose name ends in a vowel."""
-    s = engine.parallel_summary(src.part_points(spark, sf_dir), PARTS, 10_000_000)
-    names = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), "p_name")
-    return _rounded(estimate(s.join(names, "l_partkey"), F.col("p_name").rlike("[aeiou]$")), "estimate", digits=2)
+    """A question that came up after the summary was made: parts whose name ends in a vowel, from 150 parts."""
+    points = src.part_points(spark, sf_dir)
+    s = materialize(engine.parallel_summary(points, PARTS, 150, k_leaf=300), "summary")
+    names = src.table(spark, sf_dir, "part").select(F.col("p_partkey").alias("l_partkey"), F.col("p_name").rlike("[aeiou]$").alias("vowel"))
+    return _held(spark, s, aggregate_view(points, PARTS).join(names, "l_partkey"), ["vowel"], PARTS)
 
 
-@register()
+@experiment({f"{d} {n}": q for d, q in (("pareto 1", _pareto_sql(1.0)), ("items", REQUESTS)) for n in ("merged", "pointwise")}, (100,), ("servers",))
 def ablate_merge(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Merging before reducing against handing the children's rows on one by one."""
-    points = src.pareto_points(spark, 1.0)
-    both = [experiments.compare(spark, f"pareto 1 {name}", points, ["key"], [100], ["servers"], server="server", runs=20, merged=merged) for name, merged in (("merged", True), ("pointwise", False))]
-    return both[0].unionByName(both[1])
+    """Merging before reducing against handing the children's rows on one by one: random servers, and item requests by user."""
+    sets = {"pareto 1": (src.pareto_points(spark, 1.0), ["key"]), "items": (src.user_requests(spark, sf_dir).withColumn("server", shard(10, "o_custkey")), PARTS)}
+    return _all([experiments.compare(spark, f"{d} {name}", points, keys, [100], ["servers"], server="server", runs=RUNS, merged=merged) for d, (points, keys) in sets.items() for name, merged in (("merged", True), ("pointwise", False))])
 
 
-@register()
+AGGREGATED = ("points", "100 parts", "10 parts", "1 parts")
+
+
+@experiment({f"pareto 1 {n}": _pareto_sql(1.0) for n in AGGREGATED}, (100,), ("stream",))
 def ablate_aggregation(spark: SparkSession, sf_dir: str) -> DataFrame:
     """The same stream added up by key and hundredth, tenth, and the whole of it."""
     points = src.pareto_points(spark, 1.0)
     levels = {"points": points, **{f"{n} parts": points.groupBy("key", F.floor(F.col("at") * n).alias("at")).agg(F.sum("weight").alias("weight")) for n in (100, 10, 1)}}
-    return experiments.aggregation_effect(spark, "pareto 1", levels, ["key"], 100, dict.fromkeys(levels, ["at", "key"]), runs=20)
+    order = {name: ["at", "key", "unit"] if name == "points" else ["at", "key"] for name in levels}
+    return experiments.aggregation_effect(spark, "pareto 1", levels, ["key"], 100, order, runs=RUNS)
 
 
 @register()
 def hold_worst_case(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Two small keys beside k - 1 huge ones: the hold baseline loses with k."""
     out = None
-    for k in (8, 32):
+    for k in (8, 32, 128):
         ws = spark.range(k + 1).select(F.col("id").alias("key"), F.when(F.col("id") < 2, 500).otherwise(5_000_000).cast("long").alias("weight"))
         got = experiments.compare(spark, f"huge {k}", ws, ["key"], [k], ["optimum", "hold"], order=["key"], runs=100)
         out = got if out is None else out.unionByName(got)
@@ -725,11 +929,6 @@ def period_from_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
 @register("with p as (select user_id, sum(cast(round(value * 100) as bigint)) w from events group by 1) select least(50, count(*) filter (w > 0)) size, sum(w)::double total from p")
 def stream_job_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
     """A stream over the events file into a store of summaries, until all is read."""
-    import uuid
-
-    from subsetsum.plans.scratch import scratch_root
-    from subsetsum.streaming.store import SummaryStore
-
     path = f"{scratch_root(spark)}/subsetsum-stream-{uuid.uuid4().hex}"
     points = src.user_points(spark, sf_dir)
     points.write.parquet(f"{path}/in")
@@ -757,15 +956,12 @@ def expired_flows(spark: SparkSession, sf_dir: str) -> DataFrame:
     return out.agg(F.round(F.sum("adjusted"), 0).alias("total"))
 
 
-@register("with d as (select distinct date_trunc('week', ts) as start from events) select event_id, max(start) as summary_start from events join d on start <= ts where user_id <= 20 group by 1")
+@register("with v as (select user_id, ts version_at from events where event_type = 'purchase') select event_id, version_at from events asof left join v on events.user_id = v.user_id and v.version_at <= ts")
 def asof_summary(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """For each event of some users, the latest weekly summary at or before it."""
+    """For each event, the latest purchase of the same user at or before it, as the version of a summary would be found."""
     points = src.user_points(spark, sf_dir)
-    starts = points.select(F.date_trunc("week", "ts").alias("summary_start")).distinct()
-    both = points.where("user_id <= 20").select("event_id", "ts", F.lit(None).cast("timestamp").alias("summary_start")).unionByName(starts.select(F.lit(None).cast("long").alias("event_id"), F.col("summary_start").alias("ts"), "summary_start"))
-    # Weeks are the groups: the last start at or before an event lies in its own week.
-    order = Window.partitionBy(F.date_trunc("week", "ts")).orderBy("ts", F.col("event_id").isNotNull())
-    return both.withColumn("summary_start", F.last("summary_start", ignorenulls=True).over(order)).where("event_id is not null").select("event_id", "summary_start")
+    versions = points.where("event_type = 'purchase'").select("user_id", F.col("ts").alias("version_at"))
+    return as_of_join(points, versions, "ts", "version_at", ["user_id"]).select("event_id", "version_at")
 
 
 @register("select event_id, date_trunc('week', ts)::timestamp as summary_start from events where ts is not null")
@@ -797,6 +993,134 @@ def props_json_weight(spark: SparkSession, sf_dir: str) -> DataFrame:
     return events.groupBy("k").agg(F.count("*").alias("points"), F.sum("weight").alias("weight"))
 
 
+@register("select band, count(*) points, sum(cast(round(value * 100) as bigint))::bigint weight from events join (select i::bigint band, i * 20.0 low, i * 20.0 + 30.0 high from range(0, 500) t(i)) on value >= low and value < high group by 1")
+def range_join_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Events in overlapping bands of their value."""
+    bands = spark.range(500).select(F.col("id").alias("band"), (F.col("id") * 20.0).alias("low"), (F.col("id") * 20.0 + 30.0).alias("high"))
+    events = src.table(spark, sf_dir, "events").select("value", cents("value").alias("weight"))
+    return range_join(events, bands, "value", "low", "high", 30.0).groupBy("band").agg(F.count("*").alias("points"), F.sum("weight").alias("weight"))
+
+
+@register("select l_linestatus, sum(l_quantity) filter (l_returnflag = 'A') a, sum(l_quantity) filter (l_returnflag = 'N') n, sum(l_quantity) filter (l_returnflag = 'R') r from lineitem group by 1")
+def pivot_flags(spark: SparkSession, sf_dir: str) -> DataFrame:
+    got = pivoted(src.table(spark, sf_dir, "lineitem"), ["l_linestatus"], "l_returnflag", ["A", "N", "R"], F.sum("l_quantity"))
+    return got.select("l_linestatus", F.col("A").alias("a"), F.col("N").alias("n"), F.col("R").alias("r"))
+
+
+@register("select user_id, count(*) points, sum(cast(round(value * 100) as bigint))::bigint weight from events group by 1")
+def replay_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Half of the log is delivered twice; totals are those of once."""
+    points = src.user_points(spark, sf_dir)
+    twice = points.unionByName(points.where("event_id % 2 = 0"))
+    return drop_replays(twice, ["event_id"]).groupBy("user_id").agg(F.count("*").alias("points"), F.sum("weight").alias("weight"))
+
+
+@register("with x as (select user_id, ts, event_id, cast(round(value * 100) as bigint) w, case when ts - lag(ts) over o < interval 12 hour then 0 else 1 end new from events window o as (partition by user_id order by ts, event_id)), y as (select *, sum(new) over (partition by user_id order by ts, event_id rows unbounded preceding) s from x) select user_id, min(ts) as start, count(*) points, sum(w)::bigint weight from y group by user_id, s")
+def session_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A user's sessions: they end 12 hours after their last event."""
+    points = src.user_points(spark, sf_dir)
+    got = points.groupBy("user_id", F.session_window("ts", "12 hours").alias("s")).agg(F.count("*").alias("points"), F.sum("weight").alias("weight"))
+    return got.select("user_id", F.col("s.start").alias("start"), "points", "weight")
+
+
+@register("select d + interval (i) day as start, sum(w)::bigint weight from (select date_trunc('day', ts) d, cast(round(value * 100) as bigint) w from events), (values (0), (-1)) t(i) group by 1")
+def sliding_windows(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Totals of two days, every day anew."""
+    points = src.user_points(spark, sf_dir)
+    return points.groupBy(F.window("ts", "2 days", "1 day").alias("w")).agg(F.sum("weight").alias("weight")).select(F.col("w.start").alias("start"), "weight")
+
+
+@register("select source, user_id, sum(cast(round(value * 100) as bigint))::bigint weight from events, (values ('csv'), ('json'), ('text')) t(source) group by all")
+def log_sources(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The event log written as CSV, JSON lines and plain text, and read back as points."""
+    path = f"{scratch_root(spark)}/subsetsum-logs-{uuid.uuid4().hex}"
+    points = src.user_points(spark, sf_dir).select("event_id", "user_id", "weight")
+    points.write.csv(f"{path}/csv", header=True)
+    points.write.json(f"{path}/json")
+    points.select(F.concat_ws(" ", "event_id", "user_id", "weight")).write.text(f"{path}/text")
+    parts = [src.log_points(spark, f"{path}/{kind}", kind, points.schema).select(F.lit(kind).alias("source"), "user_id", "weight") for kind in ("csv", "json", "text")]
+    return aggregate_view(_all(parts), ["source", "user_id"])
+
+
+@register(f"with {FLOWS}, r as (select o_custkey % 3 recipient, sum(weight)::double w from flows group by 1) select recipient::varchar recipient, round(w, 0) total, true whole from r")
+def routed_totals(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Each key of a summary goes to one of three recipients, each with a folder of its own; their totals come from a roomy summary, and the parts of a small one make up the whole."""
+    flows = src.flow_points(spark, sf_dir).withColumn("server", shard(10, *src.FLOW))
+    to = F.col("o_custkey") % 3
+    path = f"{scratch_root(spark)}/subsetsum-routed-{uuid.uuid4().hex}"
+    small = materialize(engine.server_summary(flows, ["o_custkey"], "server", K), "summary")
+    folders = send(small, to, path)
+    back = _all([spark.read.parquet(f).select("o_custkey", "adjusted") for f in folders.values()])
+    whole = back.exceptAll(small.select("o_custkey", "adjusted")).isEmpty() and back.count() == small.count()
+    totals = route(engine.server_summary(flows, ["o_custkey"], "server", 1_000_000), to).groupBy(F.col("recipient").cast("string").alias("recipient")).agg(F.round(F.sum("adjusted"), 0).alias("total"))
+    return totals.withColumn("whole", F.lit(whole))
+
+
+@register("select l_partkey, sum(cast(round(l_extendedprice * 100) as bigint))::double adjusted, sum(case when l_returnflag = 'R' then -l_quantity else l_quantity end) net from lineitem group by 1")
+def deletions_exact_when_roomy(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Returns as deletions: points whose secondary weight is negative."""
+    lines = src.table(spark, sf_dir, "lineitem").select("l_partkey", cents("l_extendedprice").alias("weight"), F.when(F.col("l_returnflag") == "R", -F.col("l_quantity")).otherwise(F.col("l_quantity")).alias("net"), shard(10, "l_orderkey").alias("server"))
+    s = engine.server_summary(lines, PARTS, "server", 100_000, secondary=["net"])
+    return s.select("l_partkey", F.round("adjusted", 0).alias("adjusted"), F.round("net", 3).alias("net"))
+
+
+@register(f"with v as (select l_partkey, l_quantity w, cast(floor({u('shard', 'o_custkey')} * 10) as int) s from lineitem join orders on l_orderkey = o_orderkey) select s::varchar node, 0::int run, {K}::int k, least({K}, count(distinct l_partkey)) size, round(sum(w), 2) total, 0::bigint broken from v group by s")
+def summary_contract(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """What describes the summary of each of ten servers, and how many of its rows break the contract."""
+    s = materialize(engine.leaf_summaries(_part_servers(spark, sf_dir, 10), PARTS, K, node="server", pre_aggregate=True), "summary")
+    w = WeightSummary(s, ("l_partkey",), K)
+    broken = w.validate().groupBy("node", "run").agg(F.count("*").alias("broken"))
+    return w.meta().join(broken, ["node", "run"], "left").select("node", "run", "k", "size", F.round("total", 2).alias("total"), F.coalesce("broken", F.lit(0).cast("long")).alias("broken"))
+
+
+@register(f"with {PARTS_W} select 30::bigint runs, least({K}, count(*))::double average_size, least({K}, count(*)) least_size, least({K}, count(*)) most_size, 0.0::double var_sum, true no_positive_covariance from p where w > 0")
+def size_measures(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Sizes and totals of 30 independent summaries, and that the variance of a subset is not above the sum of its keys' variances."""
+    parts = materialize(agg_parts(spark, sf_dir), "truth")
+    runs = materialize(engine.optimal_sample(parts, PARTS, K, runs=30), "runs")
+    sizes = quality.average_size(runs)
+    spread = quality.total_variance(runs).select(F.round(F.col("var_sum"), 4).alias("var_sum"))
+    subset = quality.subset_variance(runs, parts, PARTS, F.col("l_partkey") % 2 == 0, 30).select((F.col("variance") <= 2 * F.col("sum_of_variances") + 1e-6).alias("no_positive_covariance"))
+    n = runs.agg(F.count_distinct("run").alias("runs"))
+    return n.crossJoin(sizes.select("average_size", F.col("least").alias("least_size"), F.col("most").alias("most_size"))).crossJoin(spread).crossJoin(subset)
+
+
+@register("select * from (values ('a', 0.0::double), ('b', 2.0), ('c', 2.0), ('ab', 2.0), ('bc', 0.0), ('abc', 0.0)) t(subset, variance)")
+def subset_variances(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Exact variances of all subsets' estimates in the small example with two keys kept."""
+    dist = exact.enumerate_optimal({"a": 3, "b": 2, "c": 1}, 2)
+    return spark.createDataFrame([(x, float(exact.subset_variance(dist, set(x)))) for x in ("a", "b", "c", "ab", "bc", "abc")], "subset string, variance double")
+
+
+@register("select * from (values ('aa', 0.0::double, 1.0::double, 1.0::double), ('ab', 0.0, 0.0, 0.0), ('ac', 0.0, -1.0, -1.0), ('bb', 2.0, 0.0, 2.0), ('bc', -2.0, 0.0, -2.0), ('cc', 2.0, 1.0, 3.0)) t(pair, first, second, merged)")
+def independent_sums(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Covariances of two independent summaries, and of their merge: they add up."""
+    one, two = exact.enumerate_optimal({"a": 3, "b": 2, "c": 1}, 2), exact.enumerate_optimal({"a": 1, "b": 2, "c": 1}, 2)
+    covs = [exact.moments(d)[1] for d in (one, two, exact.independent(one, two))]
+    rows = [(a + b, *(float(c.get((a, b), 0)) for c in covs)) for a, b in itertools.combinations_with_replacement("abc", 2)]
+    return spark.createDataFrame(rows, "pair string, first double, second double, merged double")
+
+
+@register("select * from (values ('abc', 2.0::double, 2.0::double), ('cba', 2.0, 2.0), ('bac', 2.0, 2.0)) t(arrival, stream, optimum)")
+def aggregated_stream_is_optimal(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Keys that come once each: the stream method is optimal in any order."""
+    totals = {"a": 1, "b": 2, "c": 1}
+    rows = [("".join(o), float(exact.sum_var(exact.enumerate_stream([(x, totals[x]) for x in o], 2))), float(exact.optimal_sum_var(totals, 2))) for o in ("abc", "cba", "bac")]
+    return spark.createDataFrame(rows, "arrival string, stream double, optimum double")
+
+
+@register(f"select scheme, least({K}, count(*)) size, true unbiased from (select l_partkey from lineitem group by 1 having sum(l_quantity) > 0), (values ('optimal 300 then optimal {K}'), ('pivotal {K}')) t(scheme) group by 1")
+def scheme_composition(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Schemes applied one after the other keep their size and the total."""
+    parts = materialize(agg_parts(spark, sf_dir).select("l_partkey", F.col("weight").alias("adjusted")), "truth")
+    total = schemes.total(parts)
+    out = []
+    for name, scheme in ((f"optimal 300 then optimal {K}", schemes.compose(schemes.optimal(K, 2), schemes.optimal(300, 1))), (f"pivotal {K}", schemes.pivotal(K))):
+        got = scheme.reduce(parts, PARTS)
+        out.append(got.agg(F.lit(name).alias("scheme"), F.count("*").alias("size"), (F.abs(F.sum("adjusted") - total) <= 1e-9 * total).alias("unbiased")))
+    return _all(out)
+
+
 def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
     """100 parts that stand for all: line items of ten servers, each a summary, merged and reduced."""
     return engine.server_summary(_part_servers(spark, sf_dir, 10), PARTS, "server", K).select("l_partkey", "adjusted", "is_large", "tau")

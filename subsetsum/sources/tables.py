@@ -7,6 +7,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql import functions as F
+from pyspark.sql.types import StructType
 
 from subsetsum.functions.hashing import cents, shard, uniform
 
@@ -74,3 +75,14 @@ def pareto_points(spark: SparkSession, alpha: float, keys: int = 1000, seed: int
     """Unit points of ``pareto_weights`` with a random place in the stream (``at``) and a random server each."""
     units = pareto_weights(spark, alpha, keys).select("key", F.explode(F.sequence(F.lit(1).cast("long"), "weight")).alias("unit"))
     return units.select("key", "unit", F.lit(1.0).alias("weight"), uniform("key", "unit", seed=f"order{seed}").alias("at"), shard(servers, "key", "unit", seed=f"server{seed}").alias("server"))
+
+
+def log_points(spark: SparkSession, path: str, kind: str, schema: StructType) -> DataFrame:
+    """Points from a log as CSV with a header, JSON lines, or text with the fields parted by blanks; the schema is given, so no scan guesses it."""
+    if kind == "text":
+        fields = F.split("value", " ")
+        return spark.read.text(path).select(*[F.get(fields, F.lit(i)).cast(f.dataType).alias(f.name) for i, f in enumerate(schema)])
+    if kind not in ("csv", "json"):
+        raise ValueError(f"no log of kind {kind}")
+    reader = spark.read.schema(schema)
+    return reader.csv(path, header=True) if kind == "csv" else reader.json(path)
