@@ -9,7 +9,7 @@ import pyarrow as pa
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
-from subsetsum.plans.scratch import materialize, scratch_root
+from subsetsum.plans.scratch import discard, materialize, scratch_root
 
 __all__ = ["discard", "fresh", "give_back", "map_batches", "materialize", "read_table", "release_others", "scratch_root", "small_batches", "text_slices", "unit_hash"]
 
@@ -92,17 +92,3 @@ def unit_hash(*cols: Column | str, seed: int = 0) -> Column:
     """Uniform number in [0, 1) that depends on the given columns only."""
     h = F.xxhash64(*[F.col(c) if isinstance(c, str) else c for c in cols], F.lit(seed))
     return F.pmod(h, F.lit(1 << 40)) / F.lit(float(1 << 40))
-
-
-def discard(*tables: DataFrame) -> None:
-    """Delete scratch tables that nothing reads any more: what was made of them has been written."""
-    for df in tables:
-        _discard(df)
-
-
-def _discard(df: DataFrame) -> None:
-    path = df.inputFiles()[0].rsplit("/", 1)[0] if df.inputFiles() else None
-    if path and "/subsetsum-" in path:
-        spark = df.sparkSession
-        target = spark._jvm.org.apache.hadoop.fs.Path(path)
-        target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)

@@ -1,17 +1,14 @@
 """From lists of records that share a key to verified links and their connected components.
 
 Lists may be large (a key that thousands of near copies share), so pairs are not formed outright. First each record is
-compared with one centre only, the one that heads most of its lists; then components are formed. While the pairs that lie
-across components are many, every list takes another centre, chosen by hash, and its records of other components are
-compared with that one. In the end, each pair of a list whose two records still lie in different components is
-compared, at the smallest key that both share. No link between components is lost, and a list that has
-become one component costs nothing more.
+compared with one centre only, the one that heads most of its lists; then components are formed; and each pair of a
+list whose two records still lie in different components is compared, at the smallest key that both share. No link
+between components is lost, and a list that has become one component costs nothing more.
 """
 
 from __future__ import annotations
 
 from collections.abc import Callable
-from functools import reduce
 
 import numpy as np
 import pyarrow as pa
@@ -84,20 +81,8 @@ def list_rows(rows: DataFrame) -> DataFrame:
     return rows.join(keys.hint("merge"), "key").select("key", "id", "head")
 
 
-#: Star rounds go on while the pairs that lie across components are over so many times the rows, and over so many in all.
-PAIRS_PER_ROW = 4
-MIN_PAIRS = 1 << 22
-MAX_ROUNDS = 8
 #: Of an id's keys so many are at hand where a pair meets, to compare it at one of its common keys only.
-KEYS_AT_HAND = 32
-
-
-def _crossing(placed: DataFrame) -> tuple[float, int]:
-    """Pairs across components, counted once for each key they share, and rows of ``placed(key, id, component)``."""
-    counts = placed.groupBy("key", "component").agg(F.count("*").cast("double").alias("n"))
-    per_key = counts.groupBy("key").agg(F.sum("n").alias("n"), F.sum(F.col("n") * F.col("n")).alias("inner"))
-    row = per_key.agg(F.sum((F.col("n") * F.col("n") - F.col("inner")) / 2), F.sum("n")).first()
-    return row[0] or 0.0, int(row[1] or 0)
+KEYS_AT_HAND = 8
 
 
 def _open_rows(placed: DataFrame) -> DataFrame:
@@ -125,44 +110,19 @@ def linked_components(pairs: DataFrame, lists: DataFrame, nodes: DataFrame, fits
     def plausible(found: DataFrame) -> DataFrame:
         return found.join(_renamed(nodes, "a"), "a").join(_renamed(nodes, "b"), "b").where(fits("a", "b")).select("a", "b")
 
-    links = [materialize(verify(plausible(pairs.unionByName(stars).distinct())), "links")]
-    comps = materialize(connected_components(links[0].select(F.col("a").alias("u"), F.col("b").alias("v"))), "comps")
+    first = materialize(verify(plausible(pairs.unionByName(stars).distinct())), "links")
+    comps = materialize(connected_components(first.select(F.col("a").alias("u"), F.col("b").alias("v"))), "comps")
     placed = lists.select("key", "id").join(comps.hint("merge"), "id", "left").withColumn("component", F.coalesce("component", "id"))
     now = materialize(_open_rows(placed), "open")
     discard(lists, comps)
-    for number in range(1, MAX_ROUNDS + 1):
-        pairs_left, rows = _crossing(now)
-        if pairs_left <= max(MIN_PAIRS, PAIRS_PER_ROW * rows):
-            break
-        # Each list gets a centre by hash; an id meets the centres of its lists that lie in other components.
-        full = materialize(now.join(nodes, "id"), "full")
-        columns = [c for c in full.columns if c != "key"]
-        heads = full.groupBy("key").agg(F.min_by(F.struct(*columns), F.xxhash64("id", F.lit(number))).alias("h"))
-        heads = materialize(heads.select("key", *[F.col(f"h.{c}").alias("a" if c == "id" else f"a_{c}") for c in columns]), "heads")
-        met = heads.hint("merge").join(_renamed(full, "b", ("key",)), "key").where((F.col("a_component") != F.col("b_component")) & fits("a", "b"))
-        found = materialize(verify(met.select(F.least("a", "b").alias("a"), F.greatest("a", "b").alias("b")).distinct()), "links")
-        links.append(found)
-        if found.count() * 8 < now.select("id").distinct().count():
-            # Links are few: most pairs of a list have to be compared, whatever the centre.
-            discard(full, heads)
-            break
-        home = now.select("id", "component").distinct()
-        u = home.select(F.col("id").alias("a"), F.col("component").alias("u"))
-        v = home.select(F.col("id").alias("b"), F.col("component").alias("v"))
-        joined = connected_components(found.join(u, "a").join(v, "b").select("u", "v"))
-        joined = materialize(joined.select(F.col("id").alias("component"), F.col("component").alias("to")), "joined")
-        moved = now.join(joined.hint("merge"), "component", "left").select("key", "id", F.coalesce("to", "component").alias("component"))
-        later = materialize(_open_rows(moved), "open")
-        discard(now, full, heads, joined)
-        now = later
     held = now.groupBy("id").agg(F.slice(F.array_sort(F.collect_set("key")), 1, KEYS_AT_HAND).alias("keys"))
     left = materialize(now.join(held, "id").join(nodes, "id"), "open")
     common = F.array_min(F.array_intersect("a_keys", "b_keys"))
     once = F.coalesce(common, F.col("key")) == F.col("key")
     across = (F.col("a") < F.col("b")) & (F.col("a_component") != F.col("b_component")) & fits("a", "b") & once
     rest = _renamed(left, "a", ("key",)).hint("merge").join(_renamed(left, "b", ("key",)), "key").where(across).select("a", "b").distinct()
-    links.append(materialize(verify(rest), "links"))
-    edges = [x.select(F.col("a").alias("u"), F.col("b").alias("v")) for x in links]
-    result = materialize(connected_components(reduce(DataFrame.unionByName, edges)), "comps")
-    discard(now, left, *links)
+    second = materialize(verify(rest), "links")
+    edges = first.unionByName(second).select(F.col("a").alias("u"), F.col("b").alias("v"))
+    result = materialize(connected_components(edges), "comps")
+    discard(now, left, first, second)
     return result

@@ -121,10 +121,8 @@ def test_short_near_copies(spark, monkeypatch, borders):
     assert {r.doc_id: (r.n_shingles, r.component_id) for r in rows} == {d: (sizes[d], comp[d]) for d in comp}
 
 
-def test_many_near_copies_that_share_keys(spark, monkeypatch):
-    """A group that falls into many components at first: star rounds and the comparison across components lose no link."""
-    from subsetsum.llm import linking
-
+def test_many_near_copies_that_share_keys(spark):
+    """A group that falls into many components at first, whose sets share several keys: the comparison across components loses no link."""
     rng = random.Random(8)
     base = [f"w{i}" for i in range(40)]
     docs = []
@@ -133,10 +131,6 @@ def test_many_near_copies_that_share_keys(spark, monkeypatch):
         for _ in range(rng.choice([1, 1, 2, 3])):
             words[rng.randrange(40)] = f"x{rng.randrange(6)}"
         docs.append((i, " ".join(words[: rng.choice([14, 20, 40])])))
-    table = spark.createDataFrame(docs, "doc_id long, text string")
     _, want = brute(docs)
-    for per_row in (4, 0):
-        monkeypatch.setattr(linking, "PAIRS_PER_ROW", per_row)
-        monkeypatch.setattr(linking, "MIN_PAIRS", 0)
-        got = {r.doc_id: r.component_id for r in join_sets(table).collect()}
-        assert got == want
+    got = {r.doc_id: r.component_id for r in join_sets(spark.createDataFrame(docs, "doc_id long, text string")).collect()}
+    assert got == want
