@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+from pyspark import TaskContext
 from pyspark.sql import Row, SparkSession
 from pyspark.sql.functions import udtf
 
@@ -17,8 +18,10 @@ class WeightSummary:
 
     def eval(self, row: Row, k: int, seed: int):
         if self.held is None:
-            self.held = StreamReservoir(k, seeded("sql", seed, row["key"]))
-        if row["key"] is not None and row["weight"] is not None:
+            # Partitions that begin with the same row lie in different tasks or differ in the columns they are parted by.
+            task = TaskContext.get()
+            self.held = StreamReservoir(k, seeded("sql", seed, task.partitionId() if task else 0, *row.asDict().items()))
+        if row["key"] is not None and row["weight"] is not None and row["weight"] > 0:
             self.held.add(str(row["key"]), float(row["weight"]))
 
     def terminate(self):

@@ -200,6 +200,9 @@ class StreamReservoir:
             s = len(small)
             if s and weight <= tau and s + len(large) >= k:
                 up = tau + weight / s
+                if up > low:
+                    # Large keys have grown since.
+                    low = self._smallest() or float("inf")
                 if up <= low:
                     at = draw() * up
                     tau = up

@@ -29,6 +29,8 @@ NODE, RUN, TAU, LARGE, ADJUSTED = "node", "run", "tau", "is_large", "adjusted"
 _BLOCK = "_runs"
 #: Schemes that a node may reduce with: point by point, the same at O(k) a point, a batch of points at a time, or the k largest priorities (of unique keys).
 SCHEMES = ("stream", "simple", "batch", "priority")
+#: Points of a node that are taken in at one time, counted from its first, so that results don't depend on how Arrow cuts batches.
+CHUNK = 8192
 #: Independent runs over the same points that one task advances.
 RUNS_PER_TASK = 13
 
@@ -178,6 +180,31 @@ def reservoir_kernel(
             kinds = [pa.string(), pa.int32(), *(like.field(k).type for k in keys), pa.float64(), *[pa.float64()] * len(secondary), pa.bool_(), pa.float64()]
             return pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(rows, kinds)], [NODE, RUN, *keys, ADJUSTED, *secondary, LARGE, TAU])
 
+        pending: list[tuple[np.ndarray, np.ndarray, np.ndarray | None]] = []
+        filled = 0
+
+        def take_in() -> None:
+            nonlocal filled
+            if not filled:
+                return
+            ids, w = (np.concatenate([p[i] for p in pending]) for i in (0, 1))
+            more = np.concatenate([p[2] for p in pending], axis=1) if secondary else None
+            pending.clear()
+            filled = 0
+            if isinstance(held[0], BatchReservoir):
+                for s in held:
+                    s.extend(ids, w, more)
+            elif more is None:
+                points = list(zip(ids.tolist(), w.tolist()))
+                for s in held:
+                    s.extend(points)
+            else:
+                for i, x, h in zip(ids.tolist(), w.tolist(), more.T.tolist()):
+                    for s in held:
+                        s.add(i, x, h)
+            if len(names.key) > 65_536 + 4 * sum(map(len, held)):
+                names.forget({key for s in held for key, _, _ in s.items()})
+
         for batch in batches:
             if not batch.num_rows:
                 continue
@@ -197,27 +224,25 @@ def reservoir_kernel(
                 at = (node, batch.column(group)[start].as_py() if group else -1)
                 if at != now:
                     if now is not None:
+                        take_in()
                         yield emit(*now, schema)
                     now, names = at, Keys()
                     kind = scheme(node)
                     held = [_reservoir(kind, capacity(node), len(secondary), seed, r, node) for r in numbers(at[1])]
-                own, inverse = np.unique(place[start:end], return_inverse=True)
-                ids = names.deal([found[i] for i in own.tolist()])[inverse]
-                w = weights[start:end]
-                if kind == "batch":
-                    for s in held:
-                        s.extend(ids, w, None if extra is None else extra[:, start:end])
-                elif extra is None:
-                    points = list(zip(ids.tolist(), w.tolist()))
-                    for s in held:
-                        s.extend(points)
-                else:
-                    for i, x, more in zip(ids.tolist(), w.tolist(), extra[:, start:end].T.tolist()):
-                        for s in held:
-                            s.add(i, x, more)
-                if len(names.key) > 65_536 + 4 * sum(map(len, held)):
-                    names.forget({key for s in held for key, _, _ in s.items()})
+                while start < end:
+                    stop = min(end, start + CHUNK - filled)
+                    own, first, inverse = np.unique(place[start:stop], return_index=True, return_inverse=True)
+                    # Numbers follow the order in which keys first come.
+                    rank = np.argsort(first)
+                    ids = np.empty(len(own), np.int64)
+                    ids[rank] = names.deal([found[i] for i in own[rank].tolist()])
+                    pending.append((ids[inverse], weights[start:stop], None if extra is None else extra[:, start:stop]))
+                    filled += stop - start
+                    start = stop
+                    if filled == CHUNK:
+                        take_in()
         if now is not None:
+            take_in()
             yield emit(*now, schema)
 
     return run

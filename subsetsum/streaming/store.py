@@ -11,18 +11,22 @@ from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQuery
 from pyspark.sql.streaming.state import GroupStateTimeout
 
-from subsetsum.kernels.reservoir import StreamReservoir, seeded
-from subsetsum.plans.engine import ADJUSTED, LARGE, NODE, RUN, TAU, leaf_summaries, reduce_level, summary_schema
+from subsetsum.kernels.reservoir import ExpiringReservoir, StreamReservoir, seeded
+from subsetsum.plans.engine import ADJUSTED, LARGE, NODE, RUN, TAU, check_names, leaf_summaries, reduce_level, summary_schema, usable
 
 
 class SummaryStore:
     """A summary of at most k keys, one written version per micro-batch; a replayed batch overwrites its own version.
 
-    Versions are folders ``batch=N``; a version is the merge of the one before and its batch, added up by key first, then reduced.
+    Versions are folders ``batch=N``; a version is the merge of the one before and its batch, added up by key first, then reduced. The last
+    ``keep`` versions stay, older ones are deleted once a newer one is whole.
     """
 
-    def __init__(self, path: str, keys: Sequence[str], k: int, weight: str = "weight", secondary: Sequence[str] = (), seed: object = 0):
-        self.path, self.keys, self.k, self.weight, self.secondary, self.seed = path.rstrip("/"), list(keys), k, weight, list(secondary), seed
+    def __init__(self, path: str, keys: Sequence[str], k: int, weight: str = "weight", secondary: Sequence[str] = (), seed: object = 0, keep: int = 10):
+        if keep < 2:
+            raise ValueError("a replayed batch needs the version before it: keep 2 or more")
+        check_names(keys, secondary)
+        self.path, self.keys, self.k, self.weight, self.secondary, self.seed, self.keep = path.rstrip("/"), list(keys), k, weight, list(secondary), seed, keep
 
     def version(self, spark: SparkSession, batch: int, schema: str) -> DataFrame:
         return spark.read.schema(schema).parquet(f"{self.path}/batch={batch}")
@@ -39,13 +43,17 @@ class SummaryStore:
     def update(self, batch: DataFrame, number: int) -> None:
         spark = batch.sparkSession
         schema = summary_schema(batch, self.keys, self.secondary)
-        totals = batch.where(F.col(self.weight) > 0).groupBy(*self.keys).agg(F.sum(self.weight).cast("double").alias(ADJUSTED), *[F.sum(s).cast("double").alias(s) for s in self.secondary])
+        totals = usable(batch, self.keys, self.weight, self.secondary).where(F.col(self.weight) > 0).groupBy(*self.keys).agg(F.sum(self.weight).cast("double").alias(ADJUSTED), *[F.sum(s).cast("double").alias(s) for s in self.secondary])
         rows = totals.select(F.lit("root").alias(NODE), F.lit(0).alias(RUN), *self.keys, ADJUSTED, *self.secondary, F.lit(True).alias(LARGE), F.lit(0.0).alias(TAU))
         before = [v for v in self.versions(spark) if v < number]
         if before:
             rows = rows.unionByName(self.version(spark, before[-1], schema))
         out = reduce_level(rows, F.lit("root"), self.keys, self.k, secondary=self.secondary, seed=self.seed, level=f"batch{number}")
         out.write.mode("overwrite").parquet(f"{self.path}/batch={number}")
+        done = [v for v in self.versions(spark) if v <= number]
+        for old in done[: -self.keep]:
+            target = spark._jvm.org.apache.hadoop.fs.Path(f"{self.path}/batch={old}")
+            target.getFileSystem(spark._jsc.hadoopConfiguration()).delete(target, True)
 
     def latest(self, spark: SparkSession, like: DataFrame) -> DataFrame:
         return self.version(spark, self.versions(spark)[-1], summary_schema(like, self.keys, self.secondary))
@@ -99,3 +107,48 @@ def stateful_summary(stream: DataFrame, shard: str, key: str, k: int, weight: st
         yield pd.DataFrame({shard: [own[0]] * len(rows), key: [x for x, _, _ in rows], "adjusted": [a for _, a, _ in rows], "tau": [float(r.tau)] * len(rows), "points": [int(r.points)] * len(rows)})
 
     return stream.select(shard, key, weight).groupBy(shard).applyInPandasWithState(update, out, "large string, small string, tau double, points long", "update", GroupStateTimeout.NoTimeout)
+
+
+def export_expired_stream(stream: DataFrame, shard: str, key: str, at: str, k: int, timeout: float, late: str, weight: str = "weight", seed: int = 0) -> DataFrame:
+    """Keys of each ``shard`` that had no point for over ``timeout`` seconds leave its reservoir with their adjusted weight, as they expire (append mode).
+
+    Returns shard, key, adjusted and last_at (seconds). Points of a trigger are taken in order of time; a timer on the watermark, which trails
+    by ``late``, lets keys go when no more points come. The state is the k kept keys with the time of their last point; what was sent and what the state
+    holds add up to all weight, and both are unbiased.
+    """
+    kind = stream.schema[key].dataType.simpleString()
+    out = f"`{shard}` {stream.schema[shard].dataType.simpleString()}, `{key}` {kind}, adjusted double, last_at double"
+
+    def update(own, batches, state):
+        held, points = json.loads(state.get[0]) if state.exists else None, state.get[1] if state.exists else 0
+        x = ExpiringReservoir(k, seeded(seed, "expire", *own, points), timeout)
+        r = x.inner
+        if held:
+            for k_, w, seen in held["large"]:
+                r._push(k_, w)
+                x.seen[k_] = seen
+            for k_, seen in held["small"]:
+                r.place[k_] = len(r.small)
+                r.small.append(k_)
+                x.seen[k_] = seen
+            r.tau, x.now = held["tau"], held["now"]
+        gone = []
+        if state.hasTimedOut:
+            gone += x.expire(state.getCurrentWatermarkMs() / 1000)
+        else:
+            rows = pd.concat([b[[key, weight, "_at"]] for b in batches], ignore_index=True).sort_values(["_at", key, weight])
+            for k_, w, t in zip(rows[key].tolist(), rows[weight].tolist(), rows["_at"].tolist()):
+                if k_ is not None and w is not None and w > 0:
+                    points += 1
+                    gone += x.add(k_, float(w), max(t, x.now))
+        if len(r):
+            now = x.now if x.now > float("-inf") else 0.0
+            state.update((json.dumps({"large": [(a, b, x.seen.get(a, now)) for a, b in r.large.items()], "small": [(a, x.seen.get(a, now)) for a in r.small], "tau": r.tau, "now": now}), int(points)))
+            first = min(x.seen.get(a, now) for a, _, _ in r.items())
+            state.setTimeoutTimestamp(int(max((first + timeout) * 1000 + 1, state.getCurrentWatermarkMs() + 1)))
+        elif state.exists:
+            state.remove()
+        yield pd.DataFrame({shard: [own[0]] * len(gone), key: [a for a, _, _ in gone], "adjusted": [float(b) for _, b, _ in gone], "last_at": [float(t) for *_, t in gone]})
+
+    marked = stream.withWatermark(at, late).select(shard, key, weight, at, F.col(at).cast("double").alias("_at"))
+    return marked.groupBy(shard).applyInPandasWithState(update, out, "held string, points long", "append", GroupStateTimeout.EventTimeTimeout)

@@ -168,3 +168,110 @@ def test_pareto_totals(spark):
         assert tables.pareto_weights(spark, alpha).agg(F.sum("weight")).first()[0] == total
     got = {r.k: r.normalized for r in optimal_sum_var(tables.pareto_weights(spark, 1.2), [100, 200]).collect()}
     assert got == {100: pytest.approx(0.00381314, rel=1e-4), 200: pytest.approx(0.0012289, rel=1e-4)}
+
+
+@pytest.mark.parametrize("scheme", ["stream", "batch"])
+def test_arrow_batches_do_not_matter(spark, scheme):
+    points = spark.range(40_000).select(F.col("id").alias("at"), F.concat(F.lit("k"), F.col("id") * F.col("id") % 4999).alias("k"), (1.0 + F.col("id") % 7).alias("weight"), F.when(F.col("id") % 3 == 0, "a").otherwise("b").alias("server"))
+    before, got = spark.conf.get("spark.sql.execution.arrow.maxRecordsPerBatch"), []
+    try:
+        for rows, parts in ((10_000, 8), (777, 1)):
+            spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", rows)
+            spark.conf.set("spark.sql.shuffle.partitions", parts)
+            got.append(sorted(map(tuple, engine.leaf_summaries(points, ["k"], 50, node="server", order=["at"], scheme=scheme).collect())))
+    finally:
+        spark.conf.set("spark.sql.execution.arrow.maxRecordsPerBatch", before)
+        spark.conf.set("spark.sql.shuffle.partitions", 8)
+    assert got[0] == got[1] and len(got[0]) == 100
+
+
+def kernels_planned(df):
+    return df._jdf.queryExecution().executedPlan().toString().count("MapInArrow")
+
+
+def test_tree_runs_one_kernel_a_level(spark, toy):
+    """The number of kernels is that of the levels, in balanced trees, paths and trees whose leaves lie at several heights."""
+    eight = toy.withColumn("leaf", F.col("at") % 8)
+    balanced = FlowTree.balanced([str(i) for i in range(8)], 2, [20, 15, 10])
+    assert kernels_planned(engine.run_tree(eight, ["k"], "leaf", balanced, order=["at"])) == len(balanced.levels()) == 4
+    parent = {"0": "x", "1": "x", "2": "y", "x": "y", "3": "z", "y": "z", "4": "z", "5": "z", "z": None}
+    uneven = FlowTree(parent, {n: 12 for n in parent})
+    got = engine.run_tree(toy, ["k"], "server", uneven, order=["at"])
+    assert kernels_planned(got) <= len(uneven.levels())
+    flags = check_summary(got, ["k"], 12, aggregate_view(toy, ["k"])).first()
+    assert all(flags[c] for c in flags.asDict())
+    path = FlowTree({"0": "a", "1": "a", "2": "b", "3": "c", "4": "c", "5": "c", "a": "b", "b": "c", "c": None}, {n: 10 for n in "012345abc"})
+    streams = engine.multi_stream_summary(toy, ["k"], "server", ["at"], 12, 10, 9, tree=path)
+    flags = check_summary(streams, ["k"], 9, aggregate_view(toy, ["k"])).first()
+    assert all(flags[c] for c in flags.asDict())
+
+
+def test_each_node_has_its_scheme(toy):
+    leaves = [str(i) for i in range(6)]
+    names = dict(zip(leaves, ("stream", "simple", "batch", "stream", "simple", "batch")))
+    tree = FlowTree({**dict.fromkeys(leaves, "root"), "root": None}, {**dict.fromkeys(leaves, 10), "root": 8}, {**names, "root": "stream"})
+    truth = aggregate_view(toy, ["k"])
+    flags = check_summary(engine.run_tree(toy, ["k"], "server", tree, order=["at"]), ["k"], 8, truth).first()
+    assert all(flags[c] for c in flags.asDict())
+    loose = FlowTree(tree.parent, tree.capacity, {**names, "root": "priority"})
+    assert engine.run_tree(toy, ["k"], "server", loose, order=["at"]).count() == 8
+    with pytest.raises(ValueError):
+        FlowTree(tree.parent, tree.capacity, {"root": "guess"})
+
+
+def test_unusable_points_and_names(spark, toy):
+    rows = [("a", 1.0), ("a", float("nan")), (None, 1.0), ("b", -2.0), ("b", None), ("c", 0.0), ("b", 4.0)]
+    points = spark.createDataFrame([(*r, i) for i, r in enumerate(rows)], "k string, weight double, at int")
+    for scheme in engine.SCHEMES:
+        assert as_dict(engine.leaf_summaries(points, ["k"], 5, node="k", order=["at"], scheme=scheme)) == {"a": 1.0, "b": 4.0}
+    with pytest.raises(Exception, match="null key|no weight|negative weight"):
+        engine.summarize_stream(points, ["k"], 5, ["at"], invalid="fail").count()
+    for name in ("node", "RUN", "tau", "adjusted", "is_large"):
+        with pytest.raises(ValueError):
+            engine.leaf_summaries(toy.withColumnRenamed("k", name), [name], 5)
+    with pytest.raises(ValueError):
+        engine.leaf_summaries(toy.withColumn("h", F.lit(1)), ["k"], 5, secondary=["k"])
+
+
+def test_many_runs_are_dealt_and_independent(toy):
+    truth = aggregate_view(toy, ["k"])
+    runs = engine.summarize_stream(toy, ["k"], 8, ["at"], runs=40).cache()
+    assert [r.n for r in runs.groupBy("run").agg(F.count("*").alias("n")).orderBy("run").collect()] == [8] * 40
+    assert quality.total_variance(runs).first()["var_sum"] == pytest.approx(0, abs=1e-6)
+    assert runs.select("run", "k").distinct().groupBy("k").count().where("count < 40").count() > 0
+    few = engine.summarize_stream(toy, ["k"], 8, ["at"], runs=13)
+    assert sorted(map(tuple, few.collect())) == sorted(map(tuple, runs.where("run < 13").collect()))
+    got = quality.subset_variance(runs, truth, ["k"], F.lit(True), 40).first()
+    assert got["variance"] == pytest.approx(0, abs=1e-3) and got["sum_of_variances"] > 0
+
+
+def test_contract_and_recipients(spark, toy, tmp_path):
+    from subsetsum.operators.algebra import send
+    from subsetsum.operators.summary import WeightSummary
+
+    s = engine.server_summary(toy, ["k"], "server", 8)
+    good = WeightSummary(s, ("k",), 8)
+    assert good.validate().count() == 0 and good.meta().first()["size"] == 8
+    assert good.estimate("k like 'k1%'").first()["estimate"] >= 0 and good.merge(good).agg(F.sum("adjusted")).first()[0] == pytest.approx(2 * s.agg(F.sum("adjusted")).first()[0])
+    assert {r.reason for r in WeightSummary(s.unionByName(s), ("k",), 8).validate().collect()} == {"key repeated"}
+    assert {r.reason for r in WeightSummary(s, ("k",), 7).validate().collect()} == {"too many keys"}
+    low = s.withColumn("adjusted", F.when(F.col("is_large"), F.col("adjusted")).otherwise(F.col("tau") / 2))
+    assert {r.reason for r in WeightSummary(low, ("k",), 8).validate().collect()} == {"weight below the threshold"}
+    folders = send(s, F.when(F.length("k") > 2, "long"), str(tmp_path / "out"))
+    back = [spark.read.parquet(f).count() for f in folders.values()]
+    assert sum(back) == 8 and len(folders) <= 2
+
+
+def test_joins(spark):
+    from subsetsum.operators.joins import as_of_join, drop_replays, pivoted, range_join
+
+    points = spark.createDataFrame([(i, i % 3, float(i * 7 % 23)) for i in range(60)], "at int, g int, x double")
+    versions = spark.createDataFrame([(i, i % 3) for i in range(0, 60, 4)], "version int, g int")
+    got = {r.at: r.version for r in as_of_join(points, versions, "at", "version", ["g"]).collect()}
+    assert got == {i: max((v for v in range(0, 60, 4) if v % 3 == i % 3 and v <= i), default=None) for i in range(60)}
+    spans = spark.createDataFrame([(j, j * 1.5, j * 1.5 + j % 4) for j in range(12)], "j int, low double, high double")
+    met = sorted((r.at, r.j) for r in range_join(points, spans, "x", "low", "high", 2.0).collect())
+    assert met == sorted((i, j) for i in range(60) for j in range(12) if j * 1.5 <= i * 7 % 23 < j * 1.5 + j % 4)
+    assert drop_replays(points.unionByName(points), ["at"]).count() == 60
+    wide = pivoted(points, ["g"], "at", ["0", "1"], F.sum("x")).collect()
+    assert {r.g: (r["0"], r["1"]) for r in wide} == {0: (0.0, None), 1: (None, 7.0), 2: (None, None)}

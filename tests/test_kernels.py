@@ -3,12 +3,15 @@ import random
 from collections import Counter
 from fractions import Fraction as Q
 
+import numpy as np
 import pytest
 from hypothesis import given, settings
 from hypothesis import strategies as st
 
 from subsetsum import exact
-from subsetsum.kernels.reservoir import ExpiringReservoir, SignedReservoir, SimpleReservoir, StreamReservoir, drop_one, pivotal, seeded, threshold
+from subsetsum.kernels import batch
+from subsetsum.kernels.batch import BatchReservoir
+from subsetsum.kernels.reservoir import ExpiringReservoir, PriorityReservoir, SignedReservoir, SimpleReservoir, StreamReservoir, drop_one, pivotal, seeded, threshold
 
 POINTS = [("a", 1), ("b", 1), ("a", 2), ("c", 1), ("b", 1)]
 REPEAT = [("c", 1), ("b", 1), ("a", 1), ("b", 1)]
@@ -166,3 +169,101 @@ def test_pivotal_size_and_probabilities():
         hits.update(kept)
     for i, w in enumerate(weights):
         assert hits[i] / 6000 == pytest.approx(min(1, w / tau), abs=0.03)
+
+
+def test_extend_equals_adding_one_by_one():
+    rng = random.Random(4)
+    points = [(rng.randrange(60) if rng.random() < 0.7 else rng.randrange(5), rng.choice([1, 1, 1, 7, 40])) for _ in range(4000)]
+    one, many = StreamReservoir(9, seeded("same")), StreamReservoir(9, seeded("same"))
+    for key, w in points:
+        one.add(key, w)
+    for at in range(0, 4000, 333):
+        many.extend(points[at : at + 333])
+    assert sorted(one.items()) == sorted(many.items()) and one.points == many.points == 4000 and one.total == pytest.approx(many.total)
+
+
+@settings(max_examples=100, deadline=None)
+@given(st.lists(st.tuples(st.integers(0, 12), st.floats(0.01, 1e6)), max_size=120), st.integers(1, 8), st.integers(0, 99), st.integers(1, 50))
+def test_batch_invariants(points, k, seed, step):
+    b = BatchReservoir(k, np.random.default_rng(seed), 1)
+    for at in range(0, len(points), step):
+        ids, w = (np.array(c) for c in zip(*points[at : at + step]))
+        b.extend(ids, w, 2 * w[None])
+    total = sum(w for _, w in points)
+    assert len(b) == min(k, len({key for key, _ in points}))
+    assert sum(a for _, a, _ in b.items()) == pytest.approx(total) and b.more.sum() == pytest.approx(2 * total)
+    assert all(a >= b.tau * (1 - 1e-9) for _, a, _ in b.items()) and np.allclose(b.more, 2 * b.weights)
+
+
+def test_batches_have_the_exact_distribution():
+    """One batch is an optimal sample; batches of one point are the stream method."""
+    code = {"a": 0, "b": 1, "c": 2}
+    n = 6000
+    for size, want in ((4, exact.enumerate_optimal({"a": 1, "b": 2, "c": 1}, 2)), (1, exact.enumerate_stream(REPEAT, 2))):
+        got = Counter()
+        for run in range(n):
+            b = BatchReservoir(2, np.random.default_rng([run, size]))
+            for at in range(0, 4, size):
+                part = REPEAT[at : at + size]
+                b.extend(np.array([code[x] for x, _ in part]), np.array([float(w) for _, w in part]))
+            got[tuple(("abc"[i], round(a, 9)) for i, a, _ in b.items())] += 1 / n
+        assert {o: pytest.approx(p, abs=0.03) for o, p in got.items()} == {tuple((k, round(float(v), 9)) for k, v in o): float(p) for o, p in want.items()}
+
+
+def test_batch_threshold_and_uniform_reservoir():
+    rng = np.random.default_rng(0)
+    for _ in range(200):
+        w = rng.random(40) ** -1.5
+        k = int(rng.integers(1, 40))
+        assert np.minimum(1, w / batch.threshold(w, k)).sum() == pytest.approx(k)
+    hits = np.zeros(30)
+    for run in range(3000):
+        b = BatchReservoir(6, np.random.default_rng(run))
+        b.extend(np.arange(30), np.ones(30))
+        assert len(b) == 6 and np.allclose(b.weights, 5)
+        hits[b.ids] += 1 / 3000
+    assert np.allclose(hits, 0.2, atol=0.04)
+
+
+def test_priority_is_unbiased():
+    mean = Counter()
+    for run in range(6000):
+        s = PriorityReservoir(2, seeded("priority", run))
+        s.extend([("a", 5), ("b", 2), ("c", 1), ("d", 1)])
+        assert len(s) == 2
+        for key, w, _ in s.items():
+            mean[key] += w / 6000
+    assert mean == {"a": pytest.approx(5, rel=0.08), "b": pytest.approx(2, rel=0.08), "c": pytest.approx(1, rel=0.15), "d": pytest.approx(1, rel=0.15)}
+
+
+def test_covariances_of_independent_summaries_add_up():
+    one, two = exact.enumerate_stream(REPEAT, 2), exact.enumerate_optimal({"a": 3, "b": 2, "c": 1}, 2)
+    merged = exact.independent(one, two)
+    parts = [exact.moments(d) for d in (one, two, merged)]
+    for a, b in itertools.product("abc", repeat=2):
+        assert parts[2][1][a, b] == parts[0][1][a, b] + parts[1][1][a, b]
+    assert parts[2][0] == {k: parts[0][0][k] + parts[1][0][k] for k in "abc"}
+    assert exact.sum_var(merged) == exact.sum_var(one) + exact.sum_var(two)
+    assert exact.subset_variance(merged, {"a", "b", "c"}) == 0 and exact.subset_variance(two, {"b"}) == 2
+
+
+def test_totals_and_signs_survive_composition():
+    """A stream sample of three keys reduced to two, and that to one: the total stays, no covariance is positive."""
+    three = exact.enumerate_stream([("a", 1), ("b", 3), ("c", 1), ("a", 1), ("d", 2), ("e", 1)], 3)
+    two = exact.then(three, lambda kept: exact.drop_outcomes(kept, 2))
+    one = exact.then(two, lambda kept: exact.drop_outcomes(kept, 1))
+    for dist in (three, two, one):
+        assert {sum(w for _, w in o) for o in dist} == {9}
+        mean, cov = exact.moments(dist)
+        assert mean == {"a": 2, "b": 3, "c": 1, "d": 2, "e": 1}
+        assert all(c <= 0 for (a, b), c in cov.items() if a != b)
+
+
+def test_secondary_covariances_are_not_positive():
+    """Secondary weights of one sign: ratios to the primary weight scale covariances, so none is positive; totals need not stay."""
+    dist = exact.enumerate_stream(REPEAT, 2)
+    ratio = {"a": Q(2), "b": Q(1, 3), "c": Q(5)}
+    _, cov = exact.moments(dist)
+    assert all(ratio[a] * ratio[b] * c <= 0 for (a, b), c in cov.items() if a != b)
+    totals = {sum(ratio[k] * w for k, w in o) for o in dist}
+    assert len(totals) > 1

@@ -9,7 +9,8 @@ import pytest
 from subsetsum.queries import QUERIES, SQL
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
-SLOW = {"compare_pareto", "compare_pareto_sizes", "compare_items", "compare_flows", "compare_tokens", "compare_subsets", "ablate_merge", "ablate_aggregation", "compare_granularities", "compare_flow_subsets", "compare_destination_subsets", "compare_years"}
+#: Grids that run again under the name of their claims, which have SQL.
+GRIDS = {name for name in QUERIES if name.startswith(("compare_", "ablate_")) and name.replace("compare_", "claims_").replace("ablate_", "claims_ablate_") in SQL}
 
 
 @pytest.fixture(scope="module")
@@ -47,7 +48,7 @@ def test_methods_rank_as_reported(spark, sf_dir):
     assert worst["huge 32", "hold"] > 3 * worst["huge 32", "optimum"]
 
 
-@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - SLOW))
+@pytest.mark.parametrize("name", sorted(set(QUERIES) - set(SQL) - GRIDS))
 def test_other_queries_run(spark, sf_dir, name):
     assert QUERIES[name](spark, sf_dir).count() > 0
 

@@ -45,3 +45,38 @@ def test_windows_and_periods(spark, folder):
     want = events.where("ts >= '2024-01-05' and ts < '2024-01-15'").groupBy("user_id").agg(F.sum("weight").alias("w")).where("w > 0")
     assert {r.user_id: r.adjusted for r in got.collect()} == {r.user_id: r.w for r in want.collect()}
     assert window_totals(events, ["user_id"], "ts", "1 day", "1 hour").agg(F.sum("weight")).first()[0] == events.agg(F.sum("weight")).first()[0]
+
+
+def test_store_keeps_the_last_versions(spark, tmp_path):
+    store = SummaryStore(str(tmp_path / "pruned"), ["k"], 5, keep=2)
+    for n in range(5):
+        store.update(spark.createDataFrame([(f"k{i % 9}", float(i + n)) for i in range(20)], "k string, weight double"), n)
+    assert store.versions(spark) == [3, 4]
+    again = spark.createDataFrame([(f"k{i % 9}", float(i + 4)) for i in range(20)], "k string, weight double")
+    before = sorted(map(tuple, store.latest(spark, again).collect()))
+    store.update(again, 4)
+    assert sorted(map(tuple, store.latest(spark, again).collect())) == before
+
+
+def test_expired_keys_are_exported_as_they_expire(spark, tmp_path):
+    """Everything expires once the clock has moved on: what was sent adds up to all weight of the shards that ended."""
+    import datetime
+
+    from subsetsum.streaming.store import export_expired_stream
+
+    start = datetime.datetime(2024, 1, 1)
+    schema = "s int, k string, ts timestamp, weight double"
+    for n in range(4):
+        rows = [(i % 2, f"k{(i * i + n) % 13}", start + datetime.timedelta(seconds=n * 100 + i), float(1 + i % 4)) for i in range(60)]
+        if n == 3:
+            rows = [(9, "tick", start + datetime.timedelta(days=2), 1.0)]
+        spark.createDataFrame(rows, schema).coalesce(1).write.mode("append").parquet(str(tmp_path / "in"))
+    stream = spark.readStream.schema(schema).option("maxFilesPerTrigger", 1).parquet(str(tmp_path / "in"))
+    out = export_expired_stream(stream, "s", "k", "ts", 6, 30.0, "10 seconds")
+    query = out.writeStream.format("parquet").option("path", str(tmp_path / "out")).option("checkpointLocation", str(tmp_path / "ck")).outputMode("append").trigger(availableNow=True).start()
+    query.awaitTermination()
+    got = spark.read.parquet(str(tmp_path / "out")).toPandas()
+    for shard in (0, 1):
+        want = 3 * sum(1 + i % 4 for i in range(60) if i % 2 == shard)
+        assert abs(got[got["s"] == shard]["adjusted"].sum() - want) < 1e-6
+    assert (got["s"] == 9).sum() == 0
