@@ -72,10 +72,10 @@ def hamming_top_k(codes: DataFrame, queries: DataFrame, k: int = 10, segments: i
         probes = active.select("query_id", "asked", "bound", F.posexplode(F.array(*[segment("asked", s) for s in range(segments)])).alias("segment", "own"))
         probes = probes.select("query_id", "asked", "bound", "segment", "own", flips.alias("flip"))
         probes = probes.select("query_id", "asked", "bound", "segment", F.col("own").bitwiseXOR(F.col("flip")).alias("value"))
-        # What is farther than the k-th so far is dropped inside the join.
+        # What is farther than the k-th so far is dropped inside the join. Probes are many more than their estimate says, so neither side is broadcast.
         distance = apart("asked", "code")
         met = (probes["segment"] == index["segment"]) & (probes["value"] == index["value"]) & (distance <= F.col("bound"))
-        seen = probes.join(index, met).select("query_id", "asked", "code").distinct()
+        seen = probes.hint("merge").join(index, met).select("query_id", "asked", "code").distinct()
         hits = seen.join(entries, "code").select("query_id", "asked", apart("asked", "code").alias("distance"), F.explode("ids").alias("id"))
         if best is not None:
             hits = hits.unionByName(best.join(active.select("query_id"), "query_id", "left_semi")).distinct()
