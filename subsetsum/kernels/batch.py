@@ -85,7 +85,7 @@ class BatchReservoir:
         if last >= 0 and self.rng.random() < chance:
             stays[small[last]] = True
         lift = np.maximum(self.weights, tau) / self.weights
-        self.ids, self.weights, self.more, self.tau = self.ids[stays], (self.weights * lift)[stays], (self.more * lift)[:, stays], tau
+        self.ids, self.weights, self.more, self.tau = self.ids[stays], np.maximum(self.weights, tau)[stays], (self.more * lift)[:, stays], tau
 
     def items(self) -> list[tuple[int, float, bool]]:
         return [(int(i), float(w), bool(w > self.tau)) for i, w in zip(self.ids, self.weights)]
