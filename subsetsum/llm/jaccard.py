@@ -259,6 +259,9 @@ def join_sets(docs: DataFrame, words: int = WORDS, percent: int = PERCENT, heavy
 
 
 def drop_near_duplicates(docs: DataFrame, **options) -> DataFrame:
-    """One document of each group of linked ones: that with the smallest doc_id. All columns stay; rows with a null doc_id stay."""
+    """One document of each group of linked ones: that with the smallest doc_id. All columns stay, whatever their names; rows with a null doc_id stay.
+
+    Null, empty and blank texts link with nothing and stay; rows that repeat a kept doc_id stay repeated; of ties the smallest doc_id stays; an empty table gives an empty one; long texts are read whole.
+    """
     kept = join_sets(docs, **options).where("doc_id = component_id").select("doc_id").distinct()
     return docs.join(kept, "doc_id", "left_semi").select(*docs.columns).unionByName(docs.where("doc_id is null"))

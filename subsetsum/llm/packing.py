@@ -119,6 +119,7 @@ def place_pieces(spark: SparkSession, pieces: DataFrame, capacity: int = CAPACIT
 
     The driver gets one count for each length (``capacity`` of them at most). A piece's number within its length is
     the sum of the counts of earlier buckets of documents plus its place in its own bucket, so no task holds a length.
+    Lengths are 1 to ``capacity``; a null doc_id, ties and repeated rows are placed like any other, each row once; an empty table gives an empty result; other columns stay.
     """
     runs = plan_bins({r["length"]: r["n"] for r in pieces.groupBy("length").agg(F.count("*").alias("n")).collect()}, capacity)
     first: Counter[int] = Counter()

@@ -265,7 +265,10 @@ def mask(text: str) -> str:
 
 
 def redact(docs: DataFrame) -> DataFrame:
-    """``docs`` with personal data in ``text`` masked; rows and other columns stay, n_chars (if there) follows the new text."""
+    """``docs`` with personal data in ``text`` masked; rows and other columns stay, n_chars (if there) follows the new text.
+
+    Null text stays null and empty text empty; null ids, repeated rows and columns of any name stay as they are; an empty table gives an empty one; long texts are read whole.
+    """
 
     def kernel(batch: pa.RecordBatch) -> pa.RecordBatch:
         texts = pa.array([None if t is None else mask(t) for t in (v.as_py() for v in batch.column("text"))], pa.string())
