@@ -37,7 +37,7 @@ def summaries(points: DataFrame, truth: DataFrame, keys: Sequence[str], k: int,
     return out.select("run", *keys, "adjusted")
 
 
-def _side_by_side(jobs: Sequence[Callable[[], object]], at_once: int = 4) -> list:
+def side_by_side(jobs: Sequence[Callable[[], object]], at_once: int = 4) -> list:
     """Results of independent jobs, some of them at the same time: small jobs leave most of a cluster idle."""
     with ThreadPoolExecutor(at_once) as pool:
         return list(pool.map(lambda job: job(), jobs))
@@ -61,7 +61,7 @@ def compare(spark: SparkSession, dataset: str, points: DataFrame, keys: Sequence
         least = best[k]["sum_var"]
         return (dataset, method, k, runs, facts["n"], facts["total"], best[k]["normalized"], kept, error["sum_var"], error["normalized"], error["sum_var"] / least if least else None, time.perf_counter() - start)
 
-    rows = _side_by_side([lambda k=k, m=m: measure(k, m) for k in ks for m in methods])
+    rows = side_by_side([lambda k=k, m=m: measure(k, m) for k in ks for m in methods])
     discard(points, truth)
     return spark.createDataFrame(rows, QUALITY)
 
@@ -93,7 +93,7 @@ def compare_subsets(spark: SparkSession, dataset: str, points: DataFrame, keys:
         discard(got)
         return rows
 
-    rows = [r for part in _side_by_side([lambda m=m: measure(m) for m in methods]) for r in part]
+    rows = [r for part in side_by_side([lambda m=m: measure(m) for m in methods]) for r in part]
     discard(points, truth)
     return spark.createDataFrame(rows, SUBSETS)
 

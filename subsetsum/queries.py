@@ -213,11 +213,10 @@ SETS = {
 @register(" union all ".join(_optimum_sql(n, d, k) for n, d in SETS.items() for k in SWEEP))
 def optimal_sumvar_sweep(spark: SparkSession, sf_dir: str) -> DataFrame:
     sets = {"parts": agg_parts, "users": lambda s, d: aggregate_view(src.user_points(s, d), ["user_id"]), "destinations": agg_destinations, "tokens": _tokens}
-    out = None
-    for name, view in sets.items():
-        got = sampling.optimal_sum_var(view(spark, sf_dir), SWEEP).select(F.lit(name).alias("dataset"), "k", F.round("normalized", 10).alias("normalized"))
-        out = got if out is None else out.unionByName(got)
-    return out
+    # Each set is one job of its own; they run at the same time.
+    parts = experiments.side_by_side([lambda n=n, v=v: [(n, r["k"], r["normalized"]) for r in sampling.optimal_sum_var(v(spark, sf_dir), SWEEP).collect()] for n, v in sets.items()])
+    rows = spark.createDataFrame([r for part in parts for r in part], "dataset string, k int, normalized double")
+    return _rounded(rows, "normalized", digits=10)
 
 
 @register(
