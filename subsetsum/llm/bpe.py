@@ -63,7 +63,7 @@ class TrieEncoder:
     Words met before are kept in tables of about ``cache_words`` entries: memory is bounded and results don't depend on it.
     """
 
-    def __init__(self, path: str, cache_words: int = 400_000):
+    def __init__(self, path: str, cache_words: int = 200_000):
         with open(path, encoding="utf-8") as f:
             spec = json.load(f)
         model = spec["model"]
