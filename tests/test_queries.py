@@ -60,3 +60,30 @@ def test_asof_covers_every_event(spark, sf_dir):
     starts = sorted(set(got["summary_start"]))
     rows = events.merge(got, on="event_id")
     assert all(start == max(s for s in starts if s <= ts) for ts, start in zip(rows["ts"], rows["summary_start"]))
+
+
+@pytest.fixture(scope="module")
+def many_parts(spark, tmp_path_factory):
+    """More parts than the 100,000 that the exact summaries once had room for."""
+    path = str(tmp_path_factory.mktemp("many"))
+    lines = spark.range(103_100).selectExpr(
+        "id % 103000 l_partkey", "id l_orderkey", "cast(1 as int) l_linenumber", "id % 7 l_suppkey", "cast(1 + id % 50 as double) l_quantity", "cast(1 + id % 90 as double) l_extendedprice",
+        "case when id % 50 = 0 then 'R' else 'A' end l_returnflag", "timestamp_ntz'1996-01-01 00:00:00' l_shipdate",
+    )
+    lines.write.parquet(f"{path}/lineitem.parquet")
+    spark.range(103_100).selectExpr("id o_orderkey", "id % 11 o_custkey").write.parquet(f"{path}/orders.parquet")
+    return path
+
+
+ROOMY = ["stream_exact_when_roomy"]
+
+
+@pytest.mark.parametrize("name", ROOMY)
+def test_roomy_queries_have_room_for_every_key(spark, many_parts, name):
+    con = duckdb.connect()
+    for t in ("lineitem", "orders"):
+        con.sql(f"create view {t} as select * from '{many_parts}/{t}.parquet/*.parquet'")
+    got, want = QUERIES[name](spark, many_parts), con.sql(SQL[name])
+    order = ", ".join(f'"{c}"' for c in got.columns)
+    a, b = ([tuple(map(plain, r)) for r in rows] for rows in (got.collect(), want.project(order).fetchall()))
+    assert len(a) == len(b) and sorted(a) == [pytest.approx(y) for y in sorted(b)]
