@@ -75,7 +75,7 @@ def many_parts(spark, tmp_path_factory):
     return path
 
 
-ROOMY = ["stream_exact_when_roomy", "servers_exact_when_roomy", "secondary_exact_when_roomy", "signed_exact_when_roomy", "deletions_exact_when_roomy"]
+ROOMY = ["stream_exact_when_roomy", "servers_exact_when_roomy", "secondary_exact_when_roomy", "signed_exact_when_roomy", "deletions_exact_when_roomy", "signed_split_totals"]
 
 
 @pytest.mark.parametrize("name", ROOMY)
