@@ -117,3 +117,14 @@ def test_one_hot_length(spark):
     assert len(rows) == 5000
     total = sum(r.length for r in rows)
     assert check_packing(rows, 2048) == max(-(-1667 // 2), -(-total // 2048))
+
+
+def test_packing_encodes_without_the_tables_of_the_trie():
+    from subsetsum.llm.bpe import LibraryEncoder
+
+    texts = ["", "It's 12,5 Ünïcode… naïve élan. co-op <|endoftext|> x\x1fy 中文字 𝔘 ..., end.", "ab" * 3000 + " " + "word, " * 50, "ÀÉÎ straße ﬁn é", "​퟿ ok"]
+    plain, trie = LibraryEncoder(default_vocabulary(), 10), TrieEncoder(default_vocabulary())
+    for _ in range(2):
+        assert [b"".join(p) for p in plain.encode_slices(texts)] == [b"".join(p) for p in trie.encode_slices(texts)]
+    assert plain.decode(plain.encode(texts[1])) == trie.decode(trie.encode(texts[1]))
+    assert not hasattr(plain, "goto") and not plain.names.keys() - plain.special.values()
