@@ -128,3 +128,13 @@ def test_packing_encodes_without_the_tables_of_the_trie():
         assert [b"".join(p) for p in plain.encode_slices(texts)] == [b"".join(p) for p in trie.encode_slices(texts)]
     assert plain.decode(plain.encode(texts[1])) == trie.decode(trie.encode(texts[1]))
     assert not hasattr(plain, "goto") and not plain.names.keys() - plain.special.values()
+
+
+def test_packing_leaves_no_words_in_an_idle_worker():
+    from subsetsum.llm.bpe import LibraryEncoder, encoder, rest
+
+    enc = encoder(default_vocabulary(), LibraryEncoder)
+    first = enc.encode("some words, and more words")
+    assert enc.ids and enc.known
+    rest()
+    assert not (enc.ids or enc.older or enc.known) and enc.encode("some words, and more words") == first
