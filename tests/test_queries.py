@@ -87,3 +87,30 @@ def test_roomy_queries_have_room_for_every_key(spark, many_parts, name):
     order = ", ".join(f'"{c}"' for c in got.columns)
     a, b = ([tuple(map(plain, r)) for r in rows] for rows in (got.collect(), want.project(order).fetchall()))
     assert len(a) == len(b) and sorted(a) == [pytest.approx(y) for y in sorted(b)]
+
+
+#: Queries that enumerate exact distributions: once of made-up points, now of what lineitem holds.
+SMALL = ["fig2_moments"]
+
+
+@pytest.fixture(scope="module", params=["skewed", "one flag missing", "one line", "nothing"])
+def few_lines(request, spark, tmp_path_factory):
+    n = {"skewed": 40, "one flag missing": 9, "one line": 1, "nothing": 0}[request.param]
+    path = str(tmp_path_factory.mktemp("few"))
+    flags = "'R'" if n == 1 else "elt(1 + id % 2, 'A', 'N')" if n == 9 else "case when id < 25 then 'R' when id < 36 then 'N' when id < 38 then null else 'A' end"
+    lines = spark.range(n).selectExpr("nullif(id * id % 11, 9) l_orderkey", "nullif(id % 13, 5) l_partkey", f"{flags} l_returnflag", "case when id % 3 = 0 then 'O' else 'F' end l_linestatus")
+    lines.coalesce(1).write.parquet(f"{path}/lineitem.parquet")
+    return path
+
+
+@pytest.mark.parametrize("name", SMALL)
+def test_small_distributions_follow_the_table(spark, few_lines, name):
+    con = duckdb.connect()
+    con.sql(f"create view lineitem as select * from '{few_lines}/lineitem.parquet/*.parquet'")
+    got, want = QUERIES[name](spark, few_lines), con.sql(SQL[name])
+    assert sorted(got.columns) == sorted(want.columns)
+    order = ", ".join(f'"{c}"' for c in got.columns)
+    a, b = (sorted((tuple(map(plain, r)) for r in rows), key=str) for rows in (got.collect(), want.project(order).fetchall()))
+    assert len(a) == len(b)
+    for x, y in zip(a, b):
+        assert all(p == q or (isinstance(p, float) and math.isclose(p, q, rel_tol=1e-9, abs_tol=1e-9)) for p, q in zip(x, y)), (x, y)
