@@ -90,7 +90,7 @@ def test_roomy_queries_have_room_for_every_key(spark, many_parts, name):
 
 
 #: Queries that enumerate exact distributions: once of made-up points, now of what lineitem holds.
-SMALL = ["fig2_moments", "subset_variances", "independent_sums", "aggregated_stream_is_optimal", "fig3_sumvar", "fig3_distribution", "repeat_family", "competitive_ratio", "order_pair_gap"]
+SMALL = ["fig2_moments", "subset_variances", "independent_sums", "aggregated_stream_is_optimal", "fig3_sumvar", "fig3_distribution", "repeat_family", "competitive_ratio", "order_pair_gap", "pareto_weights"]
 
 
 @pytest.fixture(scope="module", params=["skewed", "one flag missing", "one line", "nothing"])
