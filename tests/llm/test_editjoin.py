@@ -169,3 +169,12 @@ def test_columns_of_the_operator_s_own_names(spark):
     docs = spark.createDataFrame([(1, f"{line}\nx", "p", 1), (2, f"{line}\ny", "q", 2)], "doc_id long, text string, _doc string, _CUT int")
     got = sorted(map(tuple, drop_repeated_lines(docs).collect()))
     assert got == [(1, f"{line}\nx", "p", 1), (2, "y", "q", 2)]
+
+
+def test_places_of_lines_are_kept_without_their_keys(spark):
+    from subsetsum.llm.editjoin import line_classes
+
+    docs = spark.createDataFrame([(i, "\n".join(f"line {i % 7} of a text that is long enough, {k}" for k in range(4))) for i in range(20)], "doc_id long, text string")
+    lines, classes = line_classes(docs)
+    assert spark.read.parquet(lines.inputFiles()[0].rsplit("/", 1)[0]).columns == ["doc_id", "line", "digest"]
+    assert lines.count() == 80 and lines.join(classes, "digest").count() == 80
